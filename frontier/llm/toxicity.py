@@ -37,7 +37,7 @@ SAMPLE = 12_000
 THRESHOLD = 0.3
 WINDOW = 4
 LEAST_ODDS = 3.5
-LEAST_TEXTS = 4
+LEAST_TEXTS = 3
 TERMS = 3_000
 
 # Verbs of reporting and forms of address in the four languages.
@@ -237,7 +237,7 @@ def fit_logistic(x: np.ndarray, y: np.ndarray, ridge: float = 1.0, steps: int =
 
 def train(docs: DataFrame, labels: DataFrame, label: str = "toxic", sample: int = SAMPLE) -> ToxicityModel:
     """Lexicon, term weights and logistic model of the rows not held out."""
-    rows = cut(labelled_sample(docs, labels, label, crc_text(F.col("doc_id")) % 4 != 2, sample))
+    rows = cut(labelled_sample(docs, labels, label, crc_text(F.col("doc_id")) % 4 != 2, sample).dropDuplicates(["text", "label"]))
     sizes = {r["label"]: r["n"] for r in rows.groupBy("label").agg(F.count("*").alias("n")).collect()}
     n_toxic, n_clean = sizes.get(1, 0), sizes.get(0, 0)
     share = (n_toxic + 1) / (n_toxic + n_clean + 2)
