@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from frontier.llm import quality, secrets, toxicity
+from frontier.llm import media, packing, quality, quality_rules, secrets, sentencepiece_codec, sstable, toxicity
 from frontier.llm.common import read
 
 
@@ -18,12 +18,35 @@ def op2_quality_classifier(spark: SparkSession, sf_dir: str) -> DataFrame:
     return quality.classify(read(spark, sf_dir, "documents", "doc_id", "text"), read(spark, sf_dir, "labels"))
 
 
+def op3_sentencepiece(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return sentencepiece_codec.coded(read(spark, sf_dir, "documents", "doc_id", "text"))
+
+
+def op4_token_shards(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return sstable.round_trip(read(spark, sf_dir, "documents", "doc_id", "text"))
+
+
+def op6_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return quality_rules.apply_rules(read(spark, sf_dir, "documents", "doc_id", "text"), read(spark, sf_dir, "labels"))
+
+
+def op7_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return packing.pack(read(spark, sf_dir, "documents", "doc_id", "text"))
+
+
 def op8_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
     return toxicity.classify(read(spark, sf_dir, "documents", "doc_id", "text"), read(spark, sf_dir, "labels"))
 
 
+def op9_media_columns(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return media.features(media.store(read(spark, sf_dir, "documents", "doc_id", "text")))
+
+
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {f.__name__: f for f in (op1_secret_scan, op2_quality_classifier, op8_toxicity)}
+    return {f.__name__: f for f in (
+        op1_secret_scan, op2_quality_classifier, op3_sentencepiece, op4_token_shards, op6_quality_rules, op7_packing, op8_toxicity,
+        op9_media_columns,
+    )}
 
 
 def oracle_sql() -> dict[str, str]:
