@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from frontier.llm import media, packing, quality, quality_rules, secrets, sentencepiece_codec, sstable, toxicity
+from frontier.llm import html_extract, media, packing, quality, quality_rules, secrets, sentencepiece_codec, sstable, toxicity
 from frontier.llm.common import read
 
 
@@ -42,10 +42,14 @@ def op9_media_columns(spark: SparkSession, sf_dir: str) -> DataFrame:
     return media.features(media.store(read(spark, sf_dir, "documents", "doc_id", "text")))
 
 
+def op10_html_extraction(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return html_extract.extract(read(spark, sf_dir, "pages", "page_id", "url", "html"))
+
+
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
     return {f.__name__: f for f in (
         op1_secret_scan, op2_quality_classifier, op3_sentencepiece, op4_token_shards, op6_quality_rules, op7_packing, op8_toxicity,
-        op9_media_columns,
+        op9_media_columns, op10_html_extraction,
     )}
 
 
