@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from frontier.llm import html_extract, media, packing, quality, quality_rules, secrets, sentencepiece_codec, sstable, toxicity
+from frontier.llm import html_extract, jaccard, media, packing, quality, quality_rules, secrets, sentencepiece_codec, sstable, toxicity
 from frontier.llm.common import read
 
 
@@ -26,6 +26,10 @@ def op4_token_shards(spark: SparkSession, sf_dir: str) -> DataFrame:
     return sstable.round_trip(read(spark, sf_dir, "documents", "doc_id", "text"))
 
 
+def op5_ngram_jaccard(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return jaccard.components(read(spark, sf_dir, "documents", "doc_id", "text"))
+
+
 def op6_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
     return quality_rules.apply_rules(read(spark, sf_dir, "documents", "doc_id", "text"), read(spark, sf_dir, "labels"))
 
@@ -48,7 +52,7 @@ def op10_html_extraction(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
     return {f.__name__: f for f in (
-        op1_secret_scan, op2_quality_classifier, op3_sentencepiece, op4_token_shards, op6_quality_rules, op7_packing, op8_toxicity,
+        op1_secret_scan, op2_quality_classifier, op3_sentencepiece, op4_token_shards, op5_ngram_jaccard, op6_quality_rules, op7_packing, op8_toxicity,
         op9_media_columns, op10_html_extraction,
     )}
 
