@@ -1,9 +1,17 @@
 """All registered graph queries with their SQL."""
 
+from __future__ import annotations
 
-def queries():
-    return {}
+from collections.abc import Callable
 
+from pyspark.sql import DataFrame, SparkSession
 
-def oracle_sql():
-    return {}
+from frontier.plans import searches
+
+
+def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
+    return dict(searches.QUERIES)
+
+
+def oracle_sql() -> dict[str, str]:
+    return dict(searches.SQL)
