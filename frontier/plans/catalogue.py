@@ -6,12 +6,12 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from frontier.plans import searches
+from frontier.plans import relational, searches
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return dict(searches.QUERIES)
+    return searches.QUERIES | relational.QUERIES
 
 
 def oracle_sql() -> dict[str, str]:
-    return dict(searches.SQL)
+    return searches.SQL | relational.SQL
