@@ -6,12 +6,15 @@ import numpy as np
 import pandas as pd
 from pyspark.sql import SparkSession
 from pyspark.sql import functions as F
-from pyspark.sql.types import Row
+from pyspark.sql.types import DoubleType, IntegerType, LongType, Row, StructField, StructType
 
 from frontier.operators.methods import kernel
 
 
-@F.udtf(returnType="graph_id long, v long, level int, parent long")
+TREE = StructType([StructField("graph_id", LongType()), StructField("v", LongType()), StructField("level", IntegerType()), StructField("parent", LongType())])
+
+
+@F.udtf(returnType=TREE)
 class SearchEachGraph:
     """A search per partition of a table (graph_id, src, dst) from its smallest
     vertex: ``bfs_tvf(TABLE(edges) PARTITION BY graph_id)``."""
@@ -31,7 +34,7 @@ class SearchEachGraph:
                 yield self.graph, int(v), int(level), None if parent < 0 else int(parent)
 
 
-@F.pandas_udf("double")
+@F.pandas_udf(DoubleType())
 def damped(level: pd.Series) -> pd.Series:
     """A weight that halves with each level, for users' own predicates."""
     return 0.5 ** level.astype(float)

@@ -32,6 +32,7 @@ from frontier.plans.session import loop_settings, partitions
 from frontier.schema import BadGraph, as_edges
 
 COMPACT_EVERY = 12
+MERGE_EVERY = 4
 PARENT_RULES = ("min", "max", "any", "local_first")
 METHODS = ("plain", "bitmap", "owner")
 
@@ -137,7 +138,7 @@ def _search(edges: DataFrame, roots: DataFrame | int, o: Options, n: int) -> Bfs
     packed, wide = None, False
     if o.method != "plain":
         wide = o.bitmap == "broadcast" or o.bitmap == "auto" and bits.working_set(n)["bitmap_bytes"] < bits.BROADCAST_BYTES
-        packed = bits.build(frontier).checkpoint()
+        packed = bits.build(frontier)
     observed = []
     while claims[-1] and (o.max_level is None or len(claims) <= o.max_level):
         if o.target is not None and len(levels) > 1 and levels[-1].where(F.col("v") == o.target).limit(1).count():
@@ -191,7 +192,8 @@ def _search(edges: DataFrame, roots: DataFrame | int, o: Options, n: int) -> Bfs
         if len(levels) > COMPACT_EVERY:
             levels = [reduce(DataFrame.unionByName, levels).checkpoint()]
         if packed is not None:
-            packed = bits.merge(packed, bits.build(frontier)).checkpoint()
+            packed = bits.merge(packed, bits.build(frontier))
+            packed = packed.checkpoint() if len(claims) % MERGE_EVERY == 0 else packed
     claims = claims if claims[-1] else claims[:-1]
     tree = reduce(DataFrame.unionByName, levels)
     tree = tree.select("graph_id", "v", F.col("level").cast("int").alias("level"), "parent", *(["root"] if o.track_root else []))

@@ -15,8 +15,6 @@ def feed(spark, sf, tmp_path_factory):
     """The events as six files in the order of their times."""
     path = str(tmp_path_factory.mktemp("feed"))
     events = windows.events(spark, sf)
-    edges = events.approxQuantile("event_id", [0.0], 0)
-    assert edges
     places = [r["at"] for r in events.select("at").orderBy("at").collect()]
     cuts = [places[len(places) * i // 6] for i in range(1, 6)]
     low = None
@@ -37,16 +35,15 @@ def test_windows_stream_as_they_batch(spark, feed, tmp_path):
     path, events = feed
     stream = growing.late_dropped(growing.event_stream(spark, path, events.schema, 2), "400 days")
     for name, f in (("tumbling", windows.tumbling), ("sliding", windows.sliding), ("sessions", windows.sessions)):
-        out = f(stream).writeStream.format("memory").queryName(name).outputMode("complete" if name != "sessions" else "complete").option("checkpointLocation", f"{tmp_path}/{name}").start()
+        out = f(stream).writeStream.format("memory").queryName(name).outputMode("complete").option("checkpointLocation", f"{tmp_path}/{name}").start()
         drained(out)
         assert spark.table(name).exceptAll(f(events)).isEmpty() and f(events).exceptAll(spark.table(name)).isEmpty()
 
 
 def test_late_rows_are_dropped(spark, tmp_path):
-    schema = "event_id long, user_id long, event_type string, k long, at timestamp"
     rows = lambda ids, day: spark.createDataFrame([(i, 1, "x", 1, day) for i in ids], "event_id long, user_id long, event_type string, k long, at string").withColumn("at", F.to_timestamp("at"))
     path = f"{tmp_path}/late"
-    out = windows.tumbling(growing.late_dropped(spark.readStream.schema(schema).parquet(path) if False else growing.event_stream(spark, _made(path, rows([1, 2], "2024-01-10 00:00:00")), rows([1], "2024-01-10").schema), "1 day"))
+    out = windows.tumbling(growing.late_dropped(growing.event_stream(spark, _made(path, rows([1, 2], "2024-01-10 00:00:00")), rows([1], "2024-01-10").schema), "1 day"))
     query = out.writeStream.format("memory").queryName("late").outputMode("update").option("checkpointLocation", f"{tmp_path}/c").start()
     query.processAllAvailable()
     rows([3], "2024-01-20 00:00:00").write.mode("append").parquet(path)
