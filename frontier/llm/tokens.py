@@ -1,12 +1,14 @@
 """Token ids by the tokenizers library, with a bounded memory of chunks.
 
-The byte-level vocabulary splits a text before every single blank that follows
-one non-blank and precedes another, so a text is the concatenation of its
-blank-separated chunks, each encoded with its leading blank. Chunks repeat far
-more often than texts; each worker keeps the ids of those it has met (up to
-``MEMORY`` of them) and has the library encode only new ones. Texts with a run
-of white space around a blank, where that split doesn't hold, go to the library
-whole.
+The byte-level vocabulary splits a text at every single line end between
+characters that aren't white space, and before every single blank between such.
+So a text is the concatenation of its lines' blank-separated chunks, each encoded
+with its leading blank, and each worker keeps the ids of chunks it has met: two
+generations of up to ``MEMORY`` of them. New chunks go to the library many at a
+time, joined by what separates them; the ids of the joined text are cut again
+where a token begins with a blank, or is a line end. A word of letters with a
+full stop or comma is the word's ids and the mark's. Texts with white space of
+any other form go to the library whole.
 """
 
 from __future__ import annotations
@@ -15,7 +17,8 @@ import os
 
 import numpy as np
 
-MEMORY = 500_000
+MEMORY = 300_000
+JOINED = 1_000
 END = 0
 
 
@@ -25,8 +28,22 @@ def vocabulary_path(name: str = "byte_bpe_50k.json") -> str:
     return _tokenizer_assets.path(name)
 
 
-class ChunkMemory(dict):
-    """Chunk to the bytes of its ids. A missing chunk raises KeyError."""
+class Generations:
+    """Chunk to bytes of ids; the older half goes when the younger is full."""
+
+    def __init__(self) -> None:
+        self.young: dict[str, bytes] = {}
+        self.old: dict[str, bytes] = {}
+
+    def missing(self, chunks: set[str]) -> set[str]:
+        """Of these chunks the unknown ones; the known ones are young now."""
+        absent = chunks - self.young.keys()
+        if len(self.young) + len(absent) > MEMORY and self.young:
+            self.old, self.young = self.young, {}
+            absent = chunks
+        known = absent & self.old.keys()
+        self.young.update((c, self.old[c]) for c in known)
+        return absent - known
 
 
 class Encoder:
@@ -38,41 +55,81 @@ class Encoder:
 
         self.library = Tokenizer.from_file(path)
         self.library.encode_special_tokens = True
-        self.type = "<u2" if self.library.get_vocab_size() <= 1 << 16 else "<u4"
+        size = self.library.get_vocab_size()
+        self.type = "<u2" if size <= 1 << 16 else "<u4"
         self.width = int(self.type[-1])
-        self.first, self.later = ChunkMemory(), ChunkMemory()
-
-    def _library(self, texts: list[str]) -> list[bytes]:
+        self.blank_first = np.zeros(size, bool)
+        for token, i in self.library.get_vocab().items():
+            self.blank_first[i] = token.startswith("Ġ")
+        self.line_end = self._library(["\n"])[0]
+        self.marks = {mark: self._library([mark])[0].tobytes() for mark in ".,"}
+        self.first, self.later = Generations(), Generations()
+
+    def _library(self, texts: list[str]) -> list[np.ndarray]:
         found = self.library.encode_batch_fast(texts, add_special_tokens=False)
-        return [np.array(e.ids, self.type).tobytes() for e in found]
+        return [np.array(e.ids, self.type) for e in found]
+
+    def _learn_later(self, chunks: set[str]) -> None:
+        new = [c for c in self.later.missing(chunks) if c.split() == [c]]
+        marked = [c for c in new if c[-1] in ".," and c[:-1].isalpha()]
+        stems = self.later.missing({c[:-1] for c in marked} - set(new))
+        plain = [*(set(new) - set(marked)), *stems]
+        groups = [plain[a : a + JOINED] for a in range(0, len(plain), JOINED)]
+        known = self.later.young
+        for group, ids in zip(groups, self._library(["".join(" " + c for c in g) for g in groups])):
+            starts = np.flatnonzero(self.blank_first[ids])
+            if len(starts) == len(group):
+                data, bounds = ids.tobytes(), (self.width * np.append(starts, len(ids))).tolist()
+                known.update(zip(group, (data[a:b] for a, b in zip(bounds, bounds[1:]))))
+            else:
+                known.update(zip(group, (x.tobytes() for x in self._library([" " + c for c in group]))))
+        for c in marked:
+            stem = known.get(c[:-1])
+            known[c] = stem + self.marks[c[-1]] if stem is not None else self._library([" " + c])[0].tobytes()
+
+    def _learn_first(self, chunks: set[str]) -> None:
+        new = [c for c in self.first.missing(chunks) if c.split() == [c]]
+        groups = [new[a : a + JOINED] for a in range(0, len(new), JOINED)]
+        known = self.first.young
+        for group, ids in zip(groups, self._library(["\n".join(g) for g in groups])):
+            ends = np.flatnonzero(ids == self.line_end[0])
+            if len(self.line_end) == 1 and len(ends) == len(group) - 1:
+                data, bounds = ids.tobytes(), (self.width * np.concatenate([[-1], ends, [len(ids)]])).tolist()
+                known.update(zip(group, (data[a + self.width : b] for a, b in zip(bounds, bounds[1:]))))
+            else:
+                known.update(zip(group, (x.tobytes() for x in self._library(group))))
 
     def encode(self, texts: list[str | None]) -> list[bytes]:
         """The ids of each text; a null text is empty."""
-        split = [(text or "").split(" ") for text in texts]
+        split = [[line.split(" ") for line in (text or "").split("\n")] for text in texts]
         later: set[str] = set()
-        for chunks in split:
-            later.update(chunks[1:])
-        if len(self.later) + len(later) > MEMORY:
-            self.later.clear()
-        new = [c for c in later - self.later.keys() if c and not c[0].isspace()]
-        self.later.update(zip(new, self._library([" " + c for c in new])))
-        firsts = {chunks[0] for chunks in split}
-        if len(self.first) + len(firsts) > MEMORY:
-            self.first.clear()
-        new = [c for c in firsts - self.first.keys()]
-        self.first.update(zip(new, self._library(new)))
+        first: set[str] = set()
+        for lines in split:
+            for chunks in lines:
+                first.add(chunks[0])
+                later.update(chunks[1:])
+        self._learn_later(later)
+        self._learn_first(first)
         out, whole = [], []
-        for i, chunks in enumerate(split):
+        of_first, of_later, end = self.first.young, self.later.young.__getitem__, self.line_end.tobytes()
+        for i, lines in enumerate(split):
             try:
-                out.append(b"".join([self.first[chunks[0]], *map(self.later.__getitem__, chunks[1:])]))
+                parts: list[bytes] = []
+                for chunks in lines:
+                    parts.append(of_first[chunks[0]])
+                    parts += map(of_later, chunks[1:])
+                    parts.append(end)
+                parts.pop()
+                out.append(b"".join(parts))
             except KeyError:
                 out.append(b"")
-                whole.append(i)
+                if texts[i]:
+                    whole.append(i)
         for i, ids in zip(whole, self._library([texts[i] for i in whole])):
-            out[i] = ids
+            out[i] = ids.tobytes()
         return out
 
-    def encode_ended(self, texts: list[str | None], at_once: int = 512) -> list[bytes]:
+    def encode_ended(self, texts: list[str | None], at_once: int = 1024) -> list[bytes]:
         """With the end id behind each text."""
         end = np.array([END], self.type).tobytes()
         return [ids + end for a in range(0, len(texts), at_once) for ids in self.encode(texts[a : a + at_once])]
