@@ -7,8 +7,8 @@ class is valid when at least two tokens share it and it covers at least half of
 the host's pages; classes nest by the paths of their tokens: the class that
 holds the longest proper beginning of a path is the parent. What stands between
 a class's tokens are slots. The template's main slot is that of the article (or
-main) token in a class found once a page, else of the container whose slot holds
-the most text outside of menus, footers and the like. A page's text is what
+main) token in a class found once a page, else of the innermost container that
+holds at least 0.7 of the most text any has outside of menus and footers. A page's text is what
 stands in that slot, without the slots of boilerplate tokens.
 
 Occurrence vectors are never gathered: a page adds a random number of its id,
@@ -41,6 +41,7 @@ from frontier.llm.common import cut
 
 BROADCAST_ROWS = 50_000
 COVERAGE = 0.5
+INNERMOST_SHARE = 0.7
 
 TOKEN = re.compile(r"<!--|<(/?)([a-zA-Z][a-zA-Z0-9:-]*)((?:[^>\"']|\"[^\"]*\"|'[^']*')*)>|<[!?/][^>]*>")
 # Kinds of elements.
@@ -225,8 +226,7 @@ def nested(found: list[dict]) -> list[tuple[int, int]]:
 
 def main_slot(found: list[dict]) -> str | None:
     """The opening token of the template's main slot; None without one."""
-    best: tuple[int, int, str] | None = None
-    parents = dict(nested(found))
+    parents, candidates = dict(nested(found)), []
     for i, c in enumerate(found):
         if not c["once"]:
             continue
@@ -234,14 +234,16 @@ def main_slot(found: list[dict]) -> str | None:
         while parents[at] >= 0 and depth < len(found):
             at, depth = parents[at], depth + 1
         for t in c["tokens"]:
-            last = t["token"].rpartition("/")[2]
-            tag, _, name = last.partition(".")
-            if not tag or tag not in STRUCTURE or tag in BOILERPLATE or not t["chars"]:
-                continue
-            kind = 2 if tag == "article" else 1 if tag == "main" else 0
-            rank = (kind, t["chars"], f"{depth:03d}{t['token']}")
-            best = rank if best is None or rank > best else best
-    return best[2][3:] if best else None
+            tag = t["token"].rpartition("/")[2].partition(".")[0]
+            if tag in STRUCTURE and tag not in BOILERPLATE and t["chars"]:
+                kind = 2 if tag == "article" else 1 if tag == "main" else 0
+                candidates.append((kind, t["chars"], depth, t["token"].count("/"), t["token"]))
+    if not candidates:
+        return None
+    kind = max(c[0] for c in candidates)
+    most = max(c[1] for c in candidates if c[0] == kind)
+    share = 1.0 if kind else INNERMOST_SHARE
+    return max(c[2:] for c in candidates if c[0] == kind and c[1] >= share * most)[-1]
 
 
 def templates(pages: DataFrame) -> DataFrame:

@@ -102,7 +102,7 @@ def test_randomness_battery_finds_keys_and_leaves_words():
     keys = ["".join(r.choice(letters) for _ in range(40)) for _ in range(100)]
     found = sum(any(k == 3 for _, k, _ in secrets.scan(f"see {key} there")[1]) for key in keys)
     assert found >= 95
-    prose = "internationalization-of-the-representation antidisestablishmentarianism " + "path/to/some/directory/with/many/parts aaaaaaaaaaaaaaaaaaaaaaaaaaaaaa"
+    prose = "internationalization-of-the-representation antidisestablishmentarianism " + "path/to/some/directory/with/many/parts zzzzzzzzzzzzzzzzzzzzzzzzzzzzzz"
     assert secrets.scan(prose)[1] == []
     assert secrets.ordinary_p("short") == 1.0
 
