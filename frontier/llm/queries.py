@@ -57,5 +57,24 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
     )}
 
 
+UPPER, LOWER = "ABCDEFGHIJKLMNOPQRSTUVWXYZ", "abcdefghijklmnopqrstuvwxyz"
+NGRAM_JACCARD = rf"""
+WITH RECURSIVE d AS (
+    SELECT doc_id, list_filter(string_split_regex(translate(coalesce(text, ''), '{UPPER}', '{LOWER}'), '[\x20\x09-\x0D]+'), lambda x: x <> '') AS w FROM documents),
+  s AS (
+    SELECT doc_id, list_distinct(CASE WHEN len(w) = 0 THEN []::VARCHAR[] WHEN len(w) < 5 THEN [array_to_string(w, ' ')]
+      ELSE list_transform(range(1, len(w) - 3), lambda i: array_to_string(w[i:i + 4], ' ')) END) AS grams FROM d),
+  n AS (SELECT doc_id, len(grams)::BIGINT AS n FROM s),
+  u AS (SELECT doc_id, unnest(grams) AS gram FROM s),
+  p AS (SELECT a.doc_id AS x, b.doc_id AS y, count(*) AS overlap FROM u a JOIN u b ON a.gram = b.gram AND a.doc_id <> b.doc_id GROUP BY 1, 2),
+  l AS (SELECT x, y FROM p JOIN n nx ON nx.doc_id = x JOIN n ny ON ny.doc_id = y WHERE 100 * overlap >= 75 * (nx.n + ny.n - overlap)),
+  c(v, component) USING KEY (v) AS (
+    SELECT doc_id, doc_id FROM n
+    UNION
+    SELECT l.y, min(c.component) FROM c JOIN l ON l.x = c.v JOIN recurring.c o ON o.v = l.y WHERE c.component < o.component GROUP BY l.y)
+SELECT n.doc_id, n.n AS n_shingles, c.component AS component_id FROM n JOIN c ON c.v = n.doc_id
+"""
+
+
 def oracle_sql() -> dict[str, str]:
-    return {}
+    return {"op5_ngram_jaccard": NGRAM_JACCARD}
