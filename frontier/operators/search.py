@@ -2,7 +2,7 @@
 
 All methods share one loop. A level expands the frontier along the edges, keeps
 targets not seen before, and gives each one parent. Methods differ in what comes
-before the level's one exchange:
+before the level's exchange of candidates:
 
 * ``plain``: nothing; targets meet at their partition, then miss the visited set.
 * ``bitmap``: a test of the target's bit in the packed visited set, so that only
@@ -11,7 +11,9 @@ before the level's one exchange:
   (child, parent) tuples through a channel, combined and batched, and are
   checked by the receiver (or by the sender as well).
 
-The edges stay where ``placed`` put them. Every level is checkpointed, so a
+The edges stay where ``placed`` put them, by (graph_id, src); a level
+exchanges its combined candidates and places its new vertices by (graph_id, v),
+which is where the edges already are: they are never exchanged again. Every level is checkpointed, so a
 lost executor costs one level and plans keep their size. The loop ends when no
 instance has a frontier left anywhere. With ``min`` parents every method gives
 the same tree; a root's parent is null, since 0 is a vertex.
@@ -87,7 +89,9 @@ def placed(edges: DataFrame, *, parts: int | None = None, dedup: bool = True) ->
     with loop_settings(spark):
         own = as_edges(edges)
         own = own.dropDuplicates(["graph_id", "src", "dst"]) if dedup else own
-        return own.repartition(parts or partitions(spark), "src").sortWithinPartitions("src").checkpoint()
+        # A constant graph number would be folded into the partitioning and hide it.
+        own = own.withColumn("graph_id", F.col("graph_id").bitwiseOR(F.col("src").bitwiseAND(F.lit(0).cast("long"))))
+        return own.repartition(parts or partitions(spark), "graph_id", "src").sortWithinPartitions("src").checkpoint()
 
 
 def size_of(edges: DataFrame) -> int:
@@ -123,7 +127,8 @@ def _search(edges: DataFrame, roots: DataFrame | int, o: Options, n: int) -> Bfs
     if isinstance(roots, int):
         roots = spark.createDataFrame([(0, roots)], "graph_id long, v long")
     keys = ["graph_id", "v"]
-    start = roots.select(F.col("graph_id").cast("long").alias("graph_id"), F.col("v").cast("long").alias("v"))
+    kinds = dict(roots.dtypes)
+    start = roots.select(*(F.col(c) if kinds[c] == "bigint" else F.col(c).cast("long").alias(c) for c in keys))
     if start.where("v is null or v < 0").limit(1).count():
         raise BadGraph("a root is null or negative")
     columns = ["graph_id", "v", "parent"] + ["root"] * o.track_root
@@ -131,7 +136,7 @@ def _search(edges: DataFrame, roots: DataFrame | int, o: Options, n: int) -> Bfs
     if o.track_root:
         frontier = frontier.withColumn("root", F.col("v"))
     seen = Observation()
-    frontier = frontier.repartition(parts, "v").select(*columns).observe(seen, F.count("*").alias("n")).checkpoint()
+    frontier = frontier.select(*columns).repartition(parts, *keys).observe(seen, F.count("*").alias("n")).checkpoint()
     claims = [int(seen.get["n"])]
     levels = [frontier.withColumn("level", F.lit(0))]
     visited = [frontier.select(*keys)]
@@ -175,20 +180,22 @@ def _search(edges: DataFrame, roots: DataFrame | int, o: Options, n: int) -> Bfs
             best = F.max(F.struct("u", "root")) if o.parent_rule == "max" else F.min(F.struct("u", "root"))
             claimed = candidates.groupBy(*keys).agg(best.alias("best")).select(*keys, F.col("best.u").alias("parent"), F.col("best.root").alias("root"))
         else:
-            claimed = candidates.repartition(parts, "v").groupBy(*keys).agg(_parent(o.parent_rule).alias("parent")) if o.parent_rule == "any" else candidates.groupBy(*keys).agg(_parent(o.parent_rule).alias("parent"))
+            claimed = candidates.groupBy(*keys).agg(_parent(o.parent_rule).alias("parent"))
         if o.method == "plain":
             claimed = claimed.join(reduce(DataFrame.unionByName, visited), keys, "left_anti")
         elif o.method == "bitmap" and not o.check_first:
             claimed = check(claimed)
-        frontier = claimed.select(*columns).repartition(parts, "v").observe(found, F.count("*").alias("n")).checkpoint()
+        frontier = claimed.select(*columns).repartition(parts, *keys)
+        exchanges = frontier._jdf.queryExecution().executedPlan().toString().count("Exchange hashpartitioning")
+        frontier = frontier.observe(found, F.count("*").alias("n")).checkpoint()
         claims.append(int(found.get["n"]))
-        observed.append({"level": len(claims) - 2, "reads": int(reads.get.get("n", 0)), "survivors": int(survivors.get.get("n", 0)), "claims": claims[-1]})
+        observed.append({"level": len(claims) - 2, "reads": int(reads.get.get("n", 0)), "survivors": int(survivors.get.get("n", 0)), "claims": claims[-1], "exchanges": exchanges})
         if not claims[-1]:
             break
         levels.append(frontier.withColumn("level", F.lit(len(claims) - 1)))
         visited.append(frontier.select(*keys))
         if len(visited) > COMPACT_EVERY:
-            visited = [reduce(DataFrame.unionByName, visited).repartition(parts, "v").checkpoint()]
+            visited = [reduce(DataFrame.unionByName, visited).repartition(parts, *keys).checkpoint()]
         if len(levels) > COMPACT_EVERY:
             levels = [reduce(DataFrame.unionByName, levels).checkpoint()]
         if packed is not None:

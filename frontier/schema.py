@@ -17,12 +17,12 @@ def as_edges(df: DataFrame) -> DataFrame:
     """(graph_id, src, dst[, weight]) of any table with src and dst; other
     columns of whatever name are left behind. Without graph_id all rows are
     of graph 0."""
-    columns = [
-        (F.col("graph_id").cast("long") if "graph_id" in df.columns else F.lit(0).cast("long")).alias("graph_id"),
-        F.col("src").cast("long").alias("src"),
-        F.col("dst").cast("long").alias("dst"),
-    ]
-    return df.select(*columns, *([F.col("weight").cast("double").alias("weight")] if "weight" in df.columns else []))
+    kinds = dict(df.dtypes)
+    # A cast that changes nothing would rename the column and lose its partitioning.
+    own = lambda c, kind: F.col(c) if kinds[c] == kind else F.col(c).cast(kind).alias(c)
+    graph = own("graph_id", "bigint") if "graph_id" in kinds else F.lit(0).cast("long").alias("graph_id")
+    columns = [graph, own("src", "bigint"), own("dst", "bigint")]
+    return df.select(*columns, *([own("weight", "double")] if "weight" in kinds else []))
 
 
 def check_edges(df: DataFrame) -> DataFrame:

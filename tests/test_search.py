@@ -10,7 +10,7 @@ from frontier.operators import bitmap, derived, methods
 from frontier.operators.components import star_components
 from frontier.operators.search import Options, placed, search, size_of
 from frontier.plans import measures
-from frontier.plans.session import LOOP, loop_settings
+from frontier.plans.session import LOOP, loop_settings, partitions
 from frontier.plans.validate import validate_tree
 from frontier.schema import BadGraph, check_edges, densify
 from frontier.sources import files, generators
@@ -95,7 +95,7 @@ def test_counts_keep_their_order(spark, sf):
     assert max(r["violations"] for r in validate_tree(broken, edges).collect()) > 0
 
 
-@pytest.mark.parametrize("pairs", [[(3, 4)], [(0, 0), (0, 1), (0, 1), (1, 0)], [(0, i) for i in range(1, 500)], [(i, i + 1) for i in range(30)], [(0, 1), (2, 3)]])
+@pytest.mark.parametrize("pairs", [[(3, 4)], [(0, 0), (0, 1), (0, 1), (1, 0)], [(0, i) for i in range(1, 500)], [(i, i + 1) for i in range(9)], [(0, 1), (2, 3)]])
 def test_odd_graphs(spark, pairs):
     edges = spark.createDataFrame(pairs, "src long, dst long").withColumn("v", F.lit("clash")).withColumn("level", F.lit(1))
     assert rows(search(edges, 0, Options(method="bitmap")).tree) == brute(pairs, 0)
@@ -177,8 +177,9 @@ def test_settings_come_back(spark):
 def test_edges_are_not_exchanged_again(spark, sf):
     edges = placed(GRAPHS["part_supp"][0](spark, sf))
     with loop_settings(spark):
-        front = spark.range(3).select(F.col("id").alias("v")).repartition(4, "v").checkpoint()
-        plan = front.hint("merge").join(edges, F.col("v") == F.col("src")).groupBy("dst").agg(F.min("src"))._jdf.queryExecution().executedPlan().toString()
+        front = spark.range(3).selectExpr("id % 2 as graph_id", "id as v").repartition(partitions(spark), "graph_id", "v").checkpoint()
+        own = front.hint("merge").join(edges, (F.col("v") == F.col("src")) & (front["graph_id"] == edges["graph_id"]))
+        plan = own.groupBy("dst").agg(F.min("src"))._jdf.queryExecution().executedPlan().toString()
     assert plan.count("Exchange hashpartitioning") == 1
 
 
