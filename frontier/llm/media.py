@@ -32,7 +32,7 @@ RATE = 8000
 ORDER = 4
 PRECISION, SHIFT = 12, 9
 PARTITION_ORDER = 2
-FRAMES_AT_ONCE = 3072
+FRAMES_AT_ONCE = 2048
 
 
 def _table(bits: int, polynomial: int) -> np.ndarray:
@@ -193,6 +193,8 @@ def encode_frames(x: np.ndarray, numbers: list[int]) -> tuple[np.ndarray, np.nda
 
 def encode(payloads: list[bytes]) -> list[bytes]:
     """Each payload (a positive multiple of 576 bytes) as one FLAC stream."""
+    if not payloads:
+        return []
     counts = [len(p) // BLOCK for p in payloads]
     samples = (np.frombuffer(b"".join(payloads), np.uint8).astype(np.int16) - 128).astype(np.int8)
     frames = samples.reshape(-1, BLOCK)
@@ -436,8 +438,15 @@ def store(docs: DataFrame) -> DataFrame:
     """(doc_id, n_bytes, media): each text's payload as a FLAC stream."""
 
     def work(batch: dict[str, list]) -> dict[str, list]:
-        both = [payload(text) for text in batch["text"]]
-        return {"doc_id": batch["doc_id"], "n_bytes": [n for _, n in both], "media": encode([p for p, _ in both])}
+        both = [payload(text) for text in batch.pop("text")]
+        media, group, held = [], [], 0
+        for data, _ in both:
+            group.append(data)
+            held += len(data)
+            if held >= FRAMES_AT_ONCE * BLOCK:
+                media += encode(group)
+                group, held = [], 0
+        return {"doc_id": batch["doc_id"], "n_bytes": [n for _, n in both], "media": media + encode(group)}
 
     return map_columns(docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text"), "doc_id long, n_bytes long, media binary", work)
 
