@@ -13,7 +13,9 @@ never made in full:
   column gives its pairs; in a long one each row is paired with a pivot of its
   size, the one with the most possible overlap left. Columns of widely shared
   passages are dealt over several tasks, whose pivots meet once more.
-* Pairs are counted exactly on whole sets. Linked rows are merged into
+* A pair's overlap is at most the sum of the smaller counts over slices of the
+  hash range; pairs whose slices (128, or about a quarter of the set's size)
+  can't reach the least overlap fall away before any set travels. The others are counted exactly on whole sets. Linked rows are merged into
   components; only then do long columns give their remaining pairs, those of
   rows in different components, in blocks of bounded size, and these are
   counted as well. So no link between different components is lost, and no
@@ -35,6 +37,7 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.pandas.types import to_arrow_schema
@@ -54,6 +57,7 @@ COLUMN_BLOCKS = 1024
 FLUSH_ENTRIES = 4_000_000
 BLOOM_MOST_BITS = 1 << 25
 BROADCAST_ROWS = 2_000_000
+SLICE_BITS = 7
 
 _MULTIPLIERS = [np.uint64(x) for x in (0x9E3779B97F4A7C15, 0xC2B2AE3D27D4EB4F, 0x165667B19E3779F9, 0xD6E8FEB86659FD93, 0xA0761D6478BD642F)]
 
@@ -112,6 +116,13 @@ def may_link(left_a, size_a, left_b, size_b):
     return np.minimum(left_a, left_b) * (100 + THRESHOLD) >= THRESHOLD * (size_a + size_b)
 
 
+def slice_counts(hashes: np.ndarray) -> bytes | None:
+    """How many hashes fall into each slice, a byte each; None beyond a byte."""
+    bits = max(SLICE_BITS, (len(hashes) - 1).bit_length() - 2)
+    counts = np.bincount((hashes >> np.uint64(64 - bits)).astype(np.int64), minlength=1 << bits)
+    return counts.astype(np.uint8).tobytes() if counts.max() < 256 else None
+
+
 def _row_key() -> Column:
     return F.xxhash64("doc_id", "text")
 
@@ -135,12 +146,13 @@ def hot_columns(docs: DataFrame, sample: int = SAMPLE) -> np.ndarray:
     return np.sort(np.ascontiguousarray(top).view(np.uint64))
 
 
-# Rows of the packed stage: entries of a column block, or facts about a document.
+# Rows of the packed stage: entries of a column block, or facts about a document
+# (with its slice counts in place of entries).
 PACKED = "block int, entries binary, row long, doc_id long, n int, digest long"
-#: kind 0 documents (a digest, b doc_id, h row key); 1 pairs (a, b); 2 members of
+#: kind 0 documents (a digest, b doc_id, h row key, slices); 1 pairs (a, b); 2 members of
 #: long columns (h, a, n, room); 3 pivots of dealt columns (h, a, n, room).
-FACTS = "kind int, h long, a long, b long, n int, room int"
-_FACTS_ARROW = pa.schema([("kind", pa.int32()), ("h", pa.int64()), ("a", pa.int64()), ("b", pa.int64()), ("n", pa.int32()), ("room", pa.int32())])
+FACTS = "kind int, h long, a long, b long, n int, room int, slices binary"
+_FACTS_ARROW = pa.schema([("kind", pa.int32()), ("h", pa.int64()), ("a", pa.int64()), ("b", pa.int64()), ("n", pa.int32()), ("room", pa.int32()), ("slices", pa.binary())])
 _ENTRY = np.dtype([("h", "<u8"), ("a", "<i8"), ("n", "<u4"), ("room", "<u4")])
 
 
@@ -179,11 +191,12 @@ def _pack(docs: DataFrame, hot: np.ndarray, deals: int) -> DataFrame:
             if not batch.num_rows:
                 continue
             rows, ids, texts = (c.to_pylist() for c in batch.columns)
-            sizes, digests = [], []
+            sizes, digests, slices = [], [], []
             for text in texts:
                 own = shingles(text)
                 n = len(own)
                 sizes.append(n)
+                slices.append(slice_counts(own) if n else None)
                 digests.append(digest(own) if n else None)
                 if not n or digests[-1] in seen:
                     continue
@@ -198,8 +211,7 @@ def _pack(docs: DataFrame, hot: np.ndarray, deals: int) -> DataFrame:
                 held += k
             if len(seen) > 1_000_000:
                 seen.clear()
-            none = [None] * len(ids)
-            yield facts([[r % COLUMN_BLOCKS for r in rows], none, rows, ids, sizes, digests])
+            yield facts([[r % COLUMN_BLOCKS for r in rows], slices, rows, ids, sizes, digests])
             if held >= FLUSH_ENTRIES:
                 yield from flush()
         yield from flush()
@@ -254,7 +266,7 @@ def _distinct_pairs(a: np.ndarray, b: np.ndarray) -> np.ndarray:
 def _fact_batches(kind: int, h, a, b, n, room, at_once: int = 20_000) -> Iterator[pa.RecordBatch]:
     arrow = _FACTS_ARROW
     size = len(a)
-    columns = [np.full(size, kind, np.int32), h, a, b, n, room]
+    columns = [np.full(size, kind, np.int32), h, a, b, n, room, None]
     for s in range(0, size, at_once):
         some = [pa.nulls(min(at_once, size - s), t) if c is None else pa.array(np.ascontiguousarray(c[s : s + at_once]), t) for c, t in zip(columns, arrow.types)]
         yield pa.RecordBatch.from_arrays(some, schema=arrow)
@@ -264,13 +276,12 @@ def _multiply(packed: DataFrame, hot: np.ndarray, partitions: int) -> DataFrame:
     def work(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         parts = []
         for batch in batches:
-            data = batch.column(1)
-            parts += [np.frombuffer(x.as_buffer(), _ENTRY) for x in data if x.is_valid]
-            facts = batch.filter(batch.column(2).is_valid())
+            about = batch.column(2).is_valid()
+            parts += [np.frombuffer(x.as_buffer(), _ENTRY) for x in batch.column(1).filter(pc.invert(about))]
+            facts = batch.filter(about)
             if facts.num_rows:
-                yield pa.RecordBatch.from_arrays(
-                    [pa.array(np.zeros(facts.num_rows, np.int32)), facts.column(2), facts.column(5), facts.column(3), facts.column(4), pa.nulls(facts.num_rows, pa.int32())], schema=_FACTS_ARROW
-                )
+                kind, room = pa.array(np.zeros(facts.num_rows, np.int32)), pa.nulls(facts.num_rows, pa.int32())
+                yield pa.RecordBatch.from_arrays([kind, facts.column(2), facts.column(5), facts.column(3), facts.column(4), room, facts.column(1)], schema=_FACTS_ARROW)
         if not parts:
             return
         e = np.concatenate(parts)
@@ -389,6 +400,39 @@ def _unpacked(data: bytes) -> np.ndarray:
     return wide.view("<u8").ravel()
 
 
+def _possible(pairs: DataFrame, classes: DataFrame) -> DataFrame:
+    """The pairs (a, b) whose slice counts allow a link."""
+    left = classes.select(F.col("digest").alias("a"), F.col("n").alias("n_a"), F.col("slices").alias("of_a"))
+    right = classes.select(F.col("digest").alias("b"), F.col("n").alias("n_b"), F.col("slices").alias("of_b"))
+    both = pairs.join(left.hint("merge"), "a").join(right.hint("merge"), "b").select("a", "b", "n_a", "n_b", "of_a", "of_b")
+
+    def work(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            known = pc.and_(batch.column(4).is_valid(), batch.column(5).is_valid()).to_numpy(zero_copy_only=False)
+            keep = ~known
+            sizes = batch.column(2).to_numpy().astype(np.int64) + batch.column(3).to_numpy()
+            lengths = [pc.fill_null(pc.binary_length(batch.column(i)), 0).to_numpy() for i in (4, 5)]
+            for shape in set(zip(lengths[0][known].tolist(), lengths[1][known].tolist())):
+                at = np.flatnonzero(known & (lengths[0] == shape[0]) & (lengths[1] == shape[1]))
+                own = [np.frombuffer(b"".join(batch.column(i).take(pa.array(at)).to_pylist()), np.uint8).astype(np.int32) for i in (4, 5)]
+                x, y = (v.reshape(len(at), min(shape), -1).sum(2) for v in own)
+                keep[at] = np.minimum(x, y).sum(1) * (100 + THRESHOLD) >= THRESHOLD * sizes[at]
+            chosen = pa.array(np.flatnonzero(keep))
+            yield pa.RecordBatch.from_arrays([batch.column(0).take(chosen), batch.column(1).take(chosen)], names=["a", "b"])
+
+    return both.mapInArrow(work, "a long, b long")
+
+
+def _counted(docs: DataFrame, pairs: DataFrame, classes: DataFrame) -> DataFrame:
+    """(a, b) of the pairs that link: slices first, then whole sets."""
+    possible = cut(_possible(pairs, classes))
+    ends = possible.select(F.col("a").alias("digest")).union(possible.select("b")).distinct()
+    sets = cut(_sets_of(docs, classes.join(ends, "digest").select("row")))
+    links = cut(_links(possible, sets))
+    _release(links)
+    return links
+
+
 def _links(pairs: DataFrame, sets: DataFrame) -> DataFrame:
     """(a, b) of the pairs whose exact overlap suffices."""
     left = sets.select(F.col("digest").alias("a"), F.col("hashes").alias("of_a"))
@@ -429,20 +473,18 @@ def linked(docs: DataFrame) -> DataFrame:
     hot = hot_columns(own)
     facts = cut(_multiply(_pack(own, hot, min(64, partitions)), hot, partitions))
     _release(facts)
-    documents = facts.where("kind = 0").select(F.col("h").alias("row"), F.col("b").alias("doc_id"), "n", F.col("a").alias("digest"))
+    documents = facts.where("kind = 0").select(F.col("h").alias("row"), F.col("b").alias("doc_id"), "n", F.col("a").alias("digest"), "slices")
     members = facts.where("kind = 2").select("h", "a", "n", "room").distinct()
     pairs = facts.where("kind = 1").select("a", "b").union(_pivot_pairs(facts.where("kind = 3"), partitions)).distinct()
     pairs = cut(pairs)
-    touched = pairs.select(F.col("a").alias("digest")).union(pairs.select("b")).union(facts.where("kind = 2").select("a")).distinct()
-    classes = documents.where("digest is not null").groupBy("digest").agg(F.min("row").alias("row"))
-    sets = cut(_sets_of(own, classes.join(touched, "digest").select("row")))
-    links = cut(_links(pairs, sets))
+    known = documents.where("digest is not null").groupBy("digest")
+    classes = cut(known.agg(F.min("row").alias("row"), F.any_value("n").alias("n"), F.any_value("slices").alias("slices")))
     _release(facts)
+    links = _counted(own, pairs, classes)
     labels = star_components(links.select(F.col("a").alias("src"), F.col("b").alias("dst")), cut)
     more = cut(_cross_pairs(members, labels, partitions).join(pairs, ["a", "b"], "left_anti"))
     if not more.isEmpty():
-        late = cut(_links(more, sets))
-        _release(facts)
+        late = _counted(own, more, classes)
         merged = labels.select(F.col("component").alias("src"), F.col("v").alias("dst")).union(late.select("a", "b"))
         labels = star_components(merged, cut)
     roots = documents.join(labels.select(F.col("v").alias("digest"), "component"), "digest", "left")
