@@ -12,7 +12,9 @@ never made in full:
 * Entries are packed per block of columns and multiplied block by block. A short
   column gives its pairs; in a long one each row is paired with a pivot of its
   size, the one with the most possible overlap left. Columns of widely shared
-  passages are dealt over several tasks, whose pivots meet once more.
+  passages are dealt over several tasks, whose pivots meet once more; as no task
+  knows the smallest set of such a column, all its members stay until the least
+  size over all tasks is known.
 * A pair's overlap is at most the sum of the smaller counts over slices of the
   hash range; pairs whose slices (128, or about a quarter of the set's size)
   can't reach the least overlap fall away before any set travels. The others are counted exactly on whole sets. Linked rows are merged into
@@ -150,7 +152,8 @@ def hot_columns(docs: DataFrame, sample: int = SAMPLE) -> np.ndarray:
 # (with its slice counts in place of entries).
 PACKED = "block int, entries binary, row long, doc_id long, n int, digest long"
 #: kind 0 documents (a digest, b doc_id, h row key, slices); 1 pairs (a, b); 2 members of
-#: long columns (h, a, n, room); 3 pivots of dealt columns (h, a, n, room).
+#: long columns (h, a, n, room); 3 pivots of dealt columns (h, a, n, room); 4 members of
+#: dealt columns (h, a, n, room).
 FACTS = "kind int, h long, a long, b long, n int, room int, slices binary"
 _FACTS_ARROW = pa.schema([("kind", pa.int32()), ("h", pa.int64()), ("a", pa.int64()), ("b", pa.int64()), ("n", pa.int32()), ("room", pa.int32()), ("slices", pa.binary())])
 _ENTRY = np.dtype([("h", "<u8"), ("a", "<i8"), ("n", "<u4"), ("room", "<u4")])
@@ -220,9 +223,10 @@ def _pack(docs: DataFrame, hot: np.ndarray, deals: int) -> DataFrame:
 
 
 def column_pairs(h: np.ndarray, a: np.ndarray, n: np.ndarray, room: np.ndarray, dealt: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-    """Multiply columns: (pairs as places, members of long columns, pivots of
-    dealt columns). Places refer to the given arrays; equal rows of a column
-    must have been merged."""
+    """Multiply columns: (pairs as places, members of long and of dealt columns,
+    pivots of dealt columns). Places refer to the given arrays; equal rows of a
+    column must have been merged. Of a dealt column every row is a member, as the
+    partners of a row may all be elsewhere."""
     order = np.lexsort((a, -room.astype(np.int64), h))
     hs = h[order]
     starts = np.flatnonzero(np.concatenate([[True], hs[1:] != hs[:-1]])) if len(hs) else np.zeros(0, np.int64)
@@ -238,8 +242,8 @@ def column_pairs(h: np.ndarray, a: np.ndarray, n: np.ndarray, room: np.ndarray,
             first.append(own[i])
             second.append(own[j])
             continue
-        reach = may_link(room[own], n[own], room[own], n[own].min())
-        own = own[reach]
+        whole = own
+        own = own[may_link(room[own], n[own], room[own], n[own].min())]
         left = own
         while len(left):
             pivot, rest = left[0], left[1:]
@@ -248,7 +252,7 @@ def column_pairs(h: np.ndarray, a: np.ndarray, n: np.ndarray, room: np.ndarray,
             first.append(np.full(int(with_pivot.sum()), pivot))
             second.append(own[with_pivot])
             left = rest[~may_link(room[pivot], n[pivot], room[rest], n[rest])]
-        members.append(own)
+        members.append(whole if dealt[whole[0]] else own)
     i, j = np.concatenate(first), np.concatenate(second)
     fits = may_link(room[i], n[i], room[j], n[j])
     pairs = np.stack([i[fits], j[fits]], 1)
@@ -299,7 +303,7 @@ def _multiply(packed: DataFrame, hot: np.ndarray, partitions: int) -> DataFrame:
         pairs, members, ends = column_pairs(h, a, n, room, dealt)
         found = _distinct_pairs(a[pairs[:, 0]], a[pairs[:, 1]])
         yield from _fact_batches(1, None, found[:, 0], found[:, 1], None, None)
-        for kind, own in ((2, members), (3, ends)):
+        for kind, own in ((2, members[~dealt[members]]), (3, ends), (4, members[dealt[members]])):
             yield from _fact_batches(kind, h[own].view(np.int64), a[own], None, n[own].astype(np.int32), room[own].astype(np.int32))
 
     return packed.repartition(partitions, "block").select("block", "entries", "row", "doc_id", "n", "digest").mapInArrow(work, FACTS)
@@ -320,6 +324,15 @@ def _pivot_pairs(pivots: DataFrame, partitions: int) -> DataFrame:
     return pivots.select("h", "a", "n", "room").distinct().repartition(partitions, "h").mapInArrow(work, "a long, b long")
 
 
+def _members(facts: DataFrame) -> DataFrame:
+    """(h, a, n, room): members of long columns. Those of dealt columns, at most
+    ``HOT_MOST``, stay where they reach the smallest set of the whole column."""
+    whole, dealt = (facts.where(F.col("kind") == kind).select("h", "a", "n", "room").distinct() for kind in (2, 4))
+    least = dealt.groupBy("h").agg(F.min("n").alias("least"))
+    reaching = F.col("room").cast("long") * (100 + THRESHOLD) >= (F.col("n").cast("long") + F.col("least")) * THRESHOLD
+    return whole.union(dealt.join(F.broadcast(least), "h").where(reaching).select("h", "a", "n", "room"))
+
+
 def _cross_pairs(members: DataFrame, labels: DataFrame, partitions: int) -> DataFrame:
     """Pairs of long columns whose rows are in different components, in blocks."""
     rows = members.join(labels.select(F.col("v").alias("a"), "component"), "a", "left").withColumn("component", F.coalesce("component", "a"))
@@ -474,7 +487,7 @@ def linked(docs: DataFrame) -> DataFrame:
     facts = cut(_multiply(_pack(own, hot, min(64, partitions)), hot, partitions))
     _release(facts)
     documents = facts.where("kind = 0").select(F.col("h").alias("row"), F.col("b").alias("doc_id"), "n", F.col("a").alias("digest"), "slices")
-    members = facts.where("kind = 2").select("h", "a", "n", "room").distinct()
+    members = _members(facts)
     pairs = facts.where("kind = 1").select("a", "b").union(_pivot_pairs(facts.where("kind = 3"), partitions)).distinct()
     pairs = cut(pairs)
     known = documents.where("digest is not null").groupBy("digest")

@@ -448,6 +448,29 @@ def test_blocks_of_long_columns_lose_nothing(spark, monkeypatch):
     assert collections.Counter(tuple(r) for r in jaccard.components(df).collect()) == brute_components(rows)
 
 
+def test_dealt_columns_keep_the_only_bond(spark):
+    """A short text in many longer ones that link through it alone, in more tasks
+    than the short one can be in."""
+    shared = [f"s{i}" for i in range(84)]
+    rows = [(0, " ".join(shared))] + [(i, " ".join(shared + [f"o{i}x{k}" for k in range(20)])) for i in range(1, 301)]
+    before = spark.conf.get("spark.sql.shuffle.partitions")
+    spark.conf.set("spark.sql.shuffle.partitions", "16")
+    try:
+        got = jaccard.components(spark.createDataFrame(rows, "doc_id long, text string")).collect()
+    finally:
+        spark.conf.set("spark.sql.shuffle.partitions", before)
+    assert collections.Counter(tuple(r) for r in got) == brute_components(rows)
+
+
+def test_members_of_dealt_columns_outlive_their_task():
+    h, a = np.zeros(3, np.uint64), np.arange(3)
+    n, room = np.full(3, 100), np.full(3, 80)
+    short = jaccard.SHORT_COLUMN
+    h, a, n, room = (np.repeat(x, short) if x is not a else np.arange(3 * short) for x in (h, a, n, room))
+    assert sorted(jaccard.column_pairs(h, a, n, room, np.ones(len(h), bool))[1]) == list(range(len(h)))
+    assert not len(jaccard.column_pairs(h, a, n, room, np.zeros(len(h), bool))[1])
+
+
 # Media
 
 
