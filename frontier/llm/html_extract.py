@@ -7,9 +7,12 @@ class is valid when at least two tokens share it and it covers at least half of
 the host's pages; classes nest by the paths of their tokens: the class that
 holds the longest proper beginning of a path is the parent. What stands between
 a class's tokens are slots. The template's main slot is that of the article (or
-main) token in a class found once a page, else of the innermost container that
-holds at least 0.7 of the most text any has outside of menus and footers. A page's text is what
-stands in that slot, without the slots of boilerplate tokens.
+main) token in a class found once a page, else of the innermost container
+outside of which nothing but boilerplate and repeated text stands: text found at the
+same path on more than half of the host's pages. One page with text of its own
+outside keeps the outer container; without any that holds all, the host has no main
+slot. A page's text is what stands in that slot, without the slots of boilerplate
+tokens.
 
 Occurrence vectors are never gathered: a page adds a random number of its id,
 times its count, to the token's sum, and equal sums mean equal vectors but for a
@@ -41,7 +44,6 @@ from frontier.llm.common import cut
 
 BROADCAST_ROWS = 50_000
 COVERAGE = 0.5
-INNERMOST_SHARE = 0.7
 
 TOKEN = re.compile(r"<!--|<(/?)([a-zA-Z][a-zA-Z0-9:-]*)((?:[^>\"']|\"[^\"]*\"|'[^']*')*)>|<[!?/][^>]*>")
 # Kinds of elements.
@@ -135,6 +137,18 @@ def page_counts(page: str) -> dict[str, list[int]]:
     return found
 
 
+def page_fragments(page: str) -> dict[tuple[str, int], int]:
+    """(path, hash of the text) to characters, of the page's texts outside of
+    boilerplate."""
+    from xxhash import xxh64_intdigest
+
+    found: dict[tuple[str, int], int] = defaultdict(int)
+    for kind, _, token, bad, text in tokens(page):
+        if kind == "text" and not bad and not text.isspace():
+            found[token, xxh64_intdigest(" ".join(text.split()).encode("utf-8", "surrogatepass")) - (1 << 63)] += len(text)
+    return found
+
+
 def text_of(page: str | None, main: str | None) -> str:
     """The text of the main slot: ``main`` where the page has it, else that of
     an article or main element, else all that is not boilerplate."""
@@ -224,8 +238,9 @@ def nested(found: list[dict]) -> list[tuple[int, int]]:
     return out
 
 
-def main_slot(found: list[dict]) -> str | None:
-    """The opening token of the template's main slot; None without one."""
+def slots(found: list[dict]) -> list[tuple[int, int, int, int, str]]:
+    """Possible main slots: (2 article, 1 main, 0 others; characters, depth of the
+    class, depth of the token, token)."""
     parents, candidates = dict(nested(found)), []
     for i, c in enumerate(found):
         if not c["once"]:
@@ -238,27 +253,79 @@ def main_slot(found: list[dict]) -> str | None:
             if tag in STRUCTURE and tag not in BOILERPLATE and t["chars"]:
                 kind = 2 if tag == "article" else 1 if tag == "main" else 0
                 candidates.append((kind, t["chars"], depth, t["token"].count("/"), t["token"]))
-    if not candidates:
-        return None
-    kind = max(c[0] for c in candidates)
-    most = max(c[1] for c in candidates if c[0] == kind)
-    share = 1.0 if kind else INNERMOST_SHARE
-    return max(c[2:] for c in candidates if c[0] == kind and c[1] >= share * most)[-1]
+    return candidates
+
+
+def main_slot(found: list[dict], texts: list[dict] | None = None) -> str | None:
+    """The opening token of the template's main slot; None without one. ``texts``
+    (path, fresh and all characters) are needed where no article or main is."""
+    candidates = slots(found)
+    kind = max((c[0] for c in candidates), default=0)
+    if kind:
+        most = max(c[1] for c in candidates if c[0] == kind)
+        return max(c[2:] for c in candidates if c[0] == kind and c[1] == most)[-1]
+    of_path = {t["path"]: t["fresh"] for t in texts or []}
+    if not any(of_path.values()):
+        of_path = {t["path"]: t["chars"] for t in texts or []}
+    outside = [p for p, n in of_path.items() if n]
+    whole = [c[2:] for c in candidates if all(p == c[4] or p.startswith(c[4] + "/") for p in outside)]
+    return max(whole)[-1] if whole else None
+
+
+def slot_texts(pages: DataFrame) -> DataFrame:
+    """(host, texts): by path, the characters of fresh and of all texts. Fresh is
+    what stands there on no more than half of the host's pages."""
+    schema = StructType.fromDDL("host string, path string, hash long, pages long, chars long")
+
+    def work(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        arrow = to_arrow_schema(schema)
+        for batch in batches:
+            sums: dict[tuple[str, str, int], list[int]] = defaultdict(lambda: [0, 0])
+            for own, page in zip(*(c.to_pylist() for c in batch.columns)):
+                for key, chars in page_fragments(page or "").items():
+                    s = sums[own, *key]
+                    s[0] += 1
+                    s[1] += chars
+            if sums:
+                columns = [*zip(*sums), *zip(*sums.values())]
+                yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(columns, arrow.types)], schema=arrow)
+
+    size = pages.groupBy("host").agg(F.count("*").alias("host_pages"))
+    parts = pages.select("host", "html").mapInArrow(work, schema).groupBy("host", "path", "hash").agg(F.sum("pages").alias("pages"), F.sum("chars").alias("chars"))
+    repeated = (F.col("pages") >= 2) & (F.col("pages") > COVERAGE * F.col("host_pages"))
+    fresh = F.when(repeated, 0).otherwise(F.col("chars"))
+    by_path = parts.join(size, "host").groupBy("host", "path").agg(F.sum(fresh).alias("fresh"), F.sum("chars").alias("chars"))
+    return by_path.groupBy("host").agg(F.collect_list(F.struct("path", "fresh", "chars")).alias("texts"))
 
 
 def templates(pages: DataFrame) -> DataFrame:
-    """(host, classes, main): one row per host with a valid class."""
-    grouped = classes(occurrences(pages)).groupBy("host").agg(F.sort_array(F.collect_list(F.struct("vector", "tokens", "pages", "once"))).alias("classes"))
+    """(host, n_classes, main): one row per host with a valid class."""
+    grouped = cut(
+        classes(cut(occurrences(pages))).groupBy("host").agg(F.sort_array(F.collect_list(F.struct("vector", "tokens", "pages", "once"))).alias("classes"))
+    )
 
-    def work(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    def named(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             every = batch.column(1).to_pylist()
+            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array([not any(s[0] for s in slots(c)) for c in every], pa.bool_())], names=["host", "nameless"])
+
+    def work(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            every, texts = batch.column(1).to_pylist(), batch.column(2).to_pylist()
             yield pa.RecordBatch.from_arrays(
-                [batch.column(0), pa.array([len(c) for c in every], pa.int32()), pa.array([main_slot(c) for c in every], pa.string())],
+                [batch.column(0), pa.array([len(c) for c in every], pa.int32()), pa.array(map(main_slot, every, texts), pa.string())],
                 names=["host", "n_classes", "main"],
             )
 
-    return grouped.mapInArrow(work, "host string, n_classes int, main string")
+    nameless = cut(grouped.mapInArrow(named, "host string, nameless boolean").where("nameless").select("host"))
+    few = nameless.count()
+    if few:
+        rows = pages.select(host(F.col("url")).alias("host"), "html")
+        own = slot_texts(rows.join(F.broadcast(nameless) if few <= BROADCAST_ROWS else nameless, "host", "left_semi"))
+        grouped = grouped.join(own, "host", "left")
+    else:
+        grouped = grouped.withColumn("texts", F.lit(None).cast("array<struct<path: string, fresh: long, chars: long>>"))
+    return grouped.select("host", "classes", "texts").mapInArrow(work, "host string, n_classes int, main string")
 
 
 def extract(pages: DataFrame) -> DataFrame:

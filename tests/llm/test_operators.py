@@ -545,3 +545,15 @@ def test_template_classes(spark):
     assert any(all("/li" in t["token"] for t in c["tokens"]) for c in found if not c["once"])
     got = {(r["page_id"], r["text"]) for r in html_extract.extract(pages).collect()}
     assert (9, "") in got and (3, " ".join(["word"] * 150)) in got
+
+
+def test_slot_without_article_loses_no_text_of_its_own(spark):
+    made = lambda i: (
+        f"<html><body><div class='top'>Shop news</div><div class='content'><div class='lead'>lead {i} opens</div>"
+        f"<div class='body'>{f'text{i} ' * 20}</div></div></body></html>"
+    )
+    pages = spark.createDataFrame([(i, f"http://h.example/{i}", made(i)) for i in range(6)], "page_id long, url string, html string")
+    got = {r["page_id"]: r["text"] for r in html_extract.extract(pages).collect()}
+    assert got == {i: f"lead {i} opens\n\n" + " ".join([f"text{i}"] * 20) for i in range(6)}
+    same = pages.select("page_id", "url", F.lit(made(0)).alias("html"))
+    assert {r["text"] for r in html_extract.extract(same).collect()} == {"Shop news\n\nlead 0 opens\n\n" + " ".join(["text0"] * 20)}
