@@ -8,7 +8,8 @@ generations of up to ``MEMORY`` of them. New chunks go to the library many at a
 time, joined by what separates them; the ids of the joined text are cut again
 where a token begins with a blank, or is a line end. A word of letters with a
 full stop or comma is the word's ids and the mark's. Texts with white space of
-any other form go to the library whole.
+any other form go to the library whole, as do texts that hold one of the
+vocabulary's added tokens: the library finds those before it splits.
 """
 
 from __future__ import annotations
@@ -54,7 +55,7 @@ class Encoder:
         from tokenizers import Tokenizer
 
         self.library = Tokenizer.from_file(path)
-        self.library.encode_special_tokens = True
+        self.added = [t.content for t in self.library.get_added_tokens_decoder().values()]
         size = self.library.get_vocab_size()
         self.type = "<u2" if size <= 1 << 16 else "<u4"
         self.width = int(self.type[-1])
@@ -101,7 +102,8 @@ class Encoder:
 
     def encode(self, texts: list[str | None]) -> list[bytes]:
         """The ids of each text; a null text is empty."""
-        split = [[line.split(" ") for line in (text or "").split("\n")] for text in texts]
+        special = [any(token in text for token in self.added) if text else False for text in texts]
+        split = [[] if whole else [line.split(" ") for line in (text or "").split("\n")] for text, whole in zip(texts, special)]
         later: set[str] = set()
         first: set[str] = set()
         for lines in split:
@@ -113,6 +115,10 @@ class Encoder:
         out, whole = [], []
         of_first, of_later, end = self.first.young, self.later.young.__getitem__, self.line_end.tobytes()
         for i, lines in enumerate(split):
+            if special[i]:
+                out.append(b"")
+                whole.append(i)
+                continue
             try:
                 parts: list[bytes] = []
                 for chunks in lines:

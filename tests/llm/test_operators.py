@@ -255,7 +255,6 @@ def library(all_texts):
     from tokenizers import Tokenizer
 
     t = Tokenizer.from_file(tokens.vocabulary_path())
-    t.encode_special_tokens = True
     return [e.ids for e in t.encode_batch([x or "" for x in all_texts], add_special_tokens=False)]
 
 
@@ -267,6 +266,13 @@ def test_chunks_give_the_library_ids():
     assert [np.frombuffer(x, "<u2").tolist() for x in got] == library(made)
 
 
+def test_added_tokens_are_what_the_library_makes_of_them():
+    made = ["a<|endoftext|>b", "<|endoftext|>", " <|endoftext|> <|endoftext|>\n", "plain text, no token", "<|endoftext|", "x\n<|endoftext|>\n\ny" * 50]
+    got = tokens.Encoder(tokens.vocabulary_path()).encode(made)
+    assert np.frombuffer(got[0], "<u2").tolist() == [64, 50256, 65]
+    assert [np.frombuffer(x, "<u2").tolist() for x in got] == library(made)
+
+
 def shard_truth(rows):
     out, start = [], 0
     for (doc_id, _), ids in zip(rows, library([t for _, t in rows])):
