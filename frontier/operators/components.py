@@ -7,6 +7,8 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from frontier.operators.joins import spread_join
+
 
 def _state(edges: DataFrame) -> tuple:
     code = F.xxhash64("v", "u").bitwiseAND((1 << 40) - 1)
@@ -19,11 +21,13 @@ def star_components(edges: DataFrame, cut: Callable[[DataFrame], DataFrame], max
 
     Alternates two steps until the edges are stars around the smallest vertices:
     every vertex ties its larger neighbours to its smallest one, then its
-    smaller neighbours. Both are a partial minimum and a join; ``cut`` ends the
-    lineage of a round. Self loops and repeated edges don't matter; an empty
-    table gives an empty result.
+    smaller neighbours. Both are a partial minimum and a join whose hot keys, the
+    centres of large stars, are split; ``cut`` ends the lineage of a round. Self
+    loops and repeated edges don't matter, edges with a null end are left out; an
+    empty table gives an empty result.
     """
     pair = lambda x, y: (F.least(x, y).alias("u"), F.greatest(x, y).alias("v"))
+    edges = edges.where("src is not null and dst is not null")
     vertices = edges.select(F.col("src").alias("v")).union(edges.select("dst")).distinct()
     now = cut(edges.where("src <> dst").select(*pair("src", "dst")).distinct())
     before = None
@@ -34,9 +38,9 @@ def star_components(edges: DataFrame, cut: Callable[[DataFrame], DataFrame], max
         before = state
         both = now.select(F.col("u").alias("x"), F.col("v").alias("y")).union(now.select("v", "u"))
         least = both.groupBy("x").agg(F.min("y").alias("m")).select("x", F.least("x", "m").alias("m"))
-        large = both.join(least, "x").where("y > x").select(*pair("m", "y")).where("u < v").distinct()
+        large = cut(spread_join(both.where("y > x"), least, "x", rows=state[0]).select(*pair("m", "y")).where("u < v").distinct())
         small_least = large.groupBy("v").agg(F.min("u").alias("m"))
-        small = large.join(small_least, "v").select(*pair("u", "m")).where("u < v")
+        small = spread_join(large, small_least, "v").select(*pair("u", "m")).where("u < v")
         now = cut(small.union(small_least.select(*pair("m", "v"))).distinct())
     else:
         raise RuntimeError("components did not settle")
