@@ -39,6 +39,37 @@ def shared_dir(spark: SparkSession) -> str:
     return f"{base.rstrip('/')}/frontier-{uuid.uuid4().hex}"
 
 
+class Cuts:
+    """``cut`` for the steps of one operator. Leaving the block empties the folders
+    of all frames but those cut with ``keep``, whose readers are still to come."""
+
+    def __init__(self, spark: SparkSession):
+        self.spark, self.paths = spark, []
+
+    def __enter__(self) -> Cuts:
+        return self
+
+    def __call__(self, df: DataFrame, keep: bool = False) -> DataFrame:
+        path = shared_dir(self.spark)
+        if not keep:
+            self.paths.append(path)
+        df.write.parquet(path)
+        return self.spark.read.schema(df.schema).parquet(path)
+
+    def __exit__(self, *_) -> None:
+        nothing = self.spark.range(0).coalesce(1)
+        for path in self.paths:
+            nothing.write.mode("overwrite").parquet(path)
+
+
+def fresh_name(df: DataFrame, wish: str) -> str:
+    """A column name that no column of the table has, in either case."""
+    taken = {c.lower() for c in df.columns}
+    while wish.lower() in taken or "." in wish:
+        wish = f"{wish}_"
+    return wish
+
+
 def cut(df: DataFrame) -> DataFrame:
     """The rows written to the shared folder and read again: lineage ends here
     and a lost executor costs nothing that was done before."""

@@ -4,33 +4,33 @@ Rows of the incidence matrix are classes of equal shingle sets, columns are
 shingles. Two classes link when 100 * overlap >= 75 * union. The product is
 never made in full:
 
-* Columns stand in one global order, those of widely shared passages last. A
-  row only keeps the leading columns of which at least one must be shared by
-  any row it links with (size-derived prefix), each with the most overlap that
-  is left from there on. Pairs whose smaller remainder stays below the least
-  overlap that their sizes ask for are dropped before they are made.
+* Columns stand in one global order, frequent ones last. Which are frequent is
+  counted over all documents; the set of them is a bit table of at most
+  ``TABLE_BITS`` bits, whose threshold rises until it fits. A row keeps its
+  leading columns, of which any row that it links with shares at least one (a
+  prefix derived from its size), each with the room that is left from there on.
 * Entries are packed per block of columns and multiplied block by block. A short
-  column gives its pairs; in a long one each row is paired with a pivot of its
-  size, the one with the most possible overlap left. Columns of widely shared
-  passages are dealt over several tasks, whose pivots meet once more; as no task
-  knows the smallest set of such a column, all its members stay until the least
-  size over all tasks is known.
-* A pair's overlap is at most the sum of the smaller counts over slices of the
-  hash range; pairs whose slices (128, or about a quarter of the set's size)
-  can't reach the least overlap fall away before any set travels. The others are counted exactly on whole sets. Linked rows are merged into
-  components; only then do long columns give their remaining pairs, those of
-  rows in different components, in blocks of bounded size, and these are
-  counted as well. So no link between different components is lost, and no
-  column's pairs are all made.
-
-Which shingles count as widely shared is guessed from a bounded sample of rows
-(``SAMPLE``); it only orders columns and deals work, results don't depend on it.
-Shingles and sets go by 64-bit hashes (40 bits inside an exact count): chances
-of a wrong answer are about 1e-6 of all pairs at exactly the threshold.
+  column gives its pairs, and equal pairs of a block add up; the counts of all
+  blocks add up to a pair's overlap over the short columns of both prefixes. To
+  that comes at most what lies behind the last shared column, and what long
+  columns may hold: a pair whose sum stays below the least overlap that the sizes
+  ask for is discarded, as is one whose first shared column leaves too little.
+* In a long column each row is paired with a pivot, the row with most room, that
+  is with fewest columns of its own. Only the largest columns are dealt over
+  several tasks, whose pivots meet once more; as no task knows the smallest set
+  of such a column, all its members stay until the least size is known.
+* The pairs that are left are counted exactly on whole sets, and linked rows are
+  merged into components. Only then do long columns give their remaining pairs,
+  those of rows in different components, under the same bounds, in blocks of
+  bounded size. So no link between different components is lost, and no column's
+  pairs are all made.
+
+The order and the dealing of columns never change results, only the work.
 
 Null texts count as empty; empty sets link with nothing and form components of
 their own. Null ids are carried: a component's id is its smallest id, null if
-it has none. Repeated rows are equal sets and fall into one class.
+it has none. Repeated rows are equal sets and fall into one class. Columns other
+than doc_id and text may have any name.
 """
 
 from __future__ import annotations
@@ -40,61 +40,111 @@ from collections.abc import Iterator
 import numpy as np
 import pyarrow as pa
 import pyarrow.compute as pc
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.pandas.types import to_arrow_schema
 from pyspark.sql.types import StructType
 
-from frontier.llm.common import cut
+from frontier.llm.common import Cuts, fresh_name
 from frontier.operators.components import star_components
+from frontier.operators.joins import spread_join
 
 WORDS = 5
 THRESHOLD = 75
-SAMPLE = 2048
-HOT_IN_SAMPLE = 5
+#: Columns of more rows are frequent, and long.
+SHORT_COLUMN = 16
+#: Share of a set, by hash order, whose columns are counted.
+COUNTED = 0.5
+TABLE_BITS = 1 << 28
+BITS_A_KEY = 16
+#: Columns of more rows are dealt over tasks; at most so many columns.
+DEAL_ROWS = 65_536
 HOT_MOST = 100_000
-SHORT_COLUMN = 8
 BLOCK = 2048
-COLUMN_BLOCKS = 1024
 FLUSH_ENTRIES = 4_000_000
-BLOOM_MOST_BITS = 1 << 25
 BROADCAST_ROWS = 2_000_000
-SLICE_BITS = 7
+SLICE_BYTES = 4_000_000
+LANES = 8
 
 _MULTIPLIERS = [np.uint64(x) for x in (0x9E3779B97F4A7C15, 0xC2B2AE3D27D4EB4F, 0x165667B19E3779F9, 0xD6E8FEB86659FD93, 0xA0761D6478BD642F)]
+_LOWER = np.arange(256, dtype=np.uint8)
+_LOWER[65:91] += 32
+_SPACE = np.isin(np.arange(256), [32, 9, 10, 11, 12, 13])
+_MASKS = np.array([(1 << 8 * i) - 1 for i in range(8)] + [(1 << 64) - 1], np.uint64)
 
 
-class _WordHashes(dict):
-    def __missing__(self, word: bytes) -> int:
-        from xxhash import xxh64_intdigest
+def _mixed(x: np.ndarray) -> np.ndarray:
+    x = (x ^ (x >> np.uint64(31))) * np.uint64(0x7FB5D329728EA185)
+    return x ^ (x >> np.uint64(29))
 
-        if len(self) > 500_000:
-            self.clear()
-        found = self[word] = xxh64_intdigest(word)
-        return found
 
+def _word_hashes(data: np.ndarray, starts: np.ndarray, lengths: np.ndarray) -> np.ndarray:
+    """A hash per word of ``data``, eight bytes at a time; words of more than
+    ``LANES`` such lanes one by one. ``data`` ends in eight spare bytes."""
+    from xxhash import xxh64_intdigest
 
-_WORD_HASHES = _WordHashes()
+    windows = np.ndarray(len(data) - 7, "<u8", data.data, strides=(1,))
+    out = _mixed((windows[starts] & _MASKS[np.minimum(lengths, 8)]) + lengths.astype(np.uint64) * _MULTIPLIERS[0])
+    for lane in range(1, LANES):
+        longer = np.flatnonzero((lengths > 8 * lane) & (lengths <= 8 * LANES))
+        if not len(longer):
+            break
+        part = windows[starts[longer] + 8 * lane] & _MASKS[np.minimum(lengths[longer] - 8 * lane, 8)]
+        out[longer] = _mixed((out[longer] ^ part) * _MULTIPLIERS[1] + np.uint64(lane))
+    for i in np.flatnonzero(lengths > 8 * LANES):
+        out[i] = xxh64_intdigest(data[starts[i] : starts[i] + lengths[i]].tobytes())
+    return out
+
+
+def _slice_sets(texts: pa.Array, words: int) -> list[np.ndarray]:
+    offsets = np.frombuffer(texts.buffers()[1], np.int32 if pa.types.is_string(texts.type) else np.int64)[texts.offset : texts.offset + len(texts) + 1].astype(np.int64)
+    raw = np.frombuffer(texts.buffers()[2], np.uint8) if offsets[-1] > offsets[0] else np.zeros(0, np.uint8)
+    raw = raw[offsets[0] : offsets[-1]]
+    offsets = offsets - offsets[0]
+    data = np.zeros(len(raw) + 8, np.uint8)
+    np.take(_LOWER, raw, out=data[: len(raw)])
+    inside = np.concatenate([~_SPACE[raw], [False]])
+    cut = np.zeros(len(raw) + 1, bool)
+    cut[offsets] = True
+    before = np.concatenate([[False], inside[:-1]])
+    starts = np.flatnonzero(inside & (~before | cut))
+    ends = np.flatnonzero(before & (~inside | cut))
+    ids = _word_hashes(data, starts, ends - starts)
+    bounds = np.searchsorted(starts, offsets)
+    whole = len(ids) - words + 1
+    total = np.zeros(max(0, whole), np.uint64)
+    for i in range(words if whole > 0 else 0):
+        total += ids[i : i + whole] * (_MULTIPLIERS[i % len(_MULTIPLIERS)] * np.uint64(2 * (i // len(_MULTIPLIERS)) + 1))
+    total = _mixed(total)
+    out = []
+    for a, b in zip(bounds[:-1].tolist(), bounds[1:].tolist()):
+        if b - a >= words:
+            own = np.sort(total[a : b - words + 1])
+            out.append(own[np.concatenate([[True], own[1:] != own[:-1]])])
+        elif b > a:
+            short = ids[a:b] * (np.arange(b - a, dtype=np.uint64) * np.uint64(2) + _MULTIPLIERS[0])
+            out.append(_mixed(short.sum(keepdims=True) + np.uint64(b - a)))
+        else:
+            out.append(total[:0])
+    return out
 
 
-def _mixed(x: np.ndarray) -> np.ndarray:
-    x = (x ^ (x >> np.uint64(31))) * np.uint64(0x7FB5D329728EA185)
-    return x ^ (x >> np.uint64(29))
+def shingle_sets(texts: pa.Array, words: int = WORDS) -> Iterator[np.ndarray]:
+    """Sorted distinct hashes of each text's shingles, empty without words; a
+    few texts at a time, so that memory is bounded by ``SLICE_BYTES`` or a text."""
+    texts = pc.fill_null(texts, "")
+    sizes = np.cumsum(pc.binary_length(texts).to_numpy(zero_copy_only=False).astype(np.int64))
+    at = 0
+    while at < len(texts):
+        done = sizes[at - 1] if at else 0
+        upto = max(at + 1, int(np.searchsorted(sizes, done + SLICE_BYTES)))
+        yield from _slice_sets(texts.slice(at, upto - at), words)
+        at = upto
 
 
 def shingles(text: str | None, words: int = WORDS) -> np.ndarray:
-    """Sorted distinct hashes of the text's shingles; empty without words."""
-    own = (text or "").encode().lower().split()
-    if not own:
-        return np.zeros(0, np.uint64)
-    ids = np.fromiter(map(_WORD_HASHES.__getitem__, own), np.uint64, len(own))
-    if len(own) < words:
-        return _mixed((ids * (np.arange(len(own), dtype=np.uint64) * np.uint64(2) + _MULTIPLIERS[0])).sum(keepdims=True) + np.uint64(len(own)))
-    n = len(own) - words + 1
-    total = np.zeros(n, np.uint64)
-    for i in range(words):
-        total += ids[i : i + n] * _MULTIPLIERS[i % len(_MULTIPLIERS)] * np.uint64(2 * (i // len(_MULTIPLIERS)) + 1)
-    return np.unique(_mixed(total))
+    """The set of one text."""
+    return next(shingle_sets(pa.array([text], pa.string()), words))
 
 
 def digest(hashes: np.ndarray) -> int:
@@ -118,71 +168,169 @@ def may_link(left_a, size_a, left_b, size_b):
     return np.minimum(left_a, left_b) * (100 + THRESHOLD) >= THRESHOLD * (size_a + size_b)
 
 
-def slice_counts(hashes: np.ndarray) -> bytes | None:
-    """How many hashes fall into each slice, a byte each; None beyond a byte."""
-    bits = max(SLICE_BITS, (len(hashes) - 1).bit_length() - 2)
-    counts = np.bincount((hashes >> np.uint64(64 - bits)).astype(np.int64), minlength=1 << bits)
-    return counts.astype(np.uint8).tobytes() if counts.max() < 256 else None
+def _partitions(spark: SparkSession) -> int:
+    return int(spark.conf.get("spark.sql.shuffle.partitions"))
+
+
+def _block_bits(spark: SparkSession) -> int:
+    """Column blocks are a power of two, several for each partition."""
+    return min(16, max(8, (4 * _partitions(spark) - 1).bit_length()))
 
 
 def _row_key() -> Column:
     return F.xxhash64("doc_id", "text")
 
 
-def hot_columns(docs: DataFrame, sample: int = SAMPLE) -> np.ndarray:
-    """Sorted hashes of shingles in several rows of a bounded sample."""
-    rows = docs.count()
-    if not rows:
-        return np.zeros(0, np.uint64)
-    share = max(1, rows // sample)
-    chosen = docs.where(F.pmod(F.xxhash64("doc_id", F.lit(7)), F.lit(share)) == 0).select("text").limit(4 * sample)
+def _keys(hashes: np.ndarray, bits: int) -> np.ndarray:
+    """What names a column among frequent ones: 40 high and ``bits`` more bits;
+    those are the block's."""
+    return hashes >> np.uint64(24 - bits)
+
+
+def _blocks(hashes: np.ndarray, bits: int) -> np.ndarray:
+    return (_keys(hashes, bits) & np.uint64((1 << bits) - 1)).astype(np.int64)
+
+
+def _split_by(block: np.ndarray, values: np.ndarray) -> tuple[list[int], list[bytes]]:
+    order = np.argsort(block, kind="stable")
+    block, values = block[order], values[order]
+    bounds = np.flatnonzero(np.diff(block)) + 1
+    return block[np.concatenate([[0], bounds])].tolist(), [p.tobytes() for p in np.split(values, bounds)]
+
+
+def frequent_columns(docs: DataFrame, bits: int) -> DataFrame:
+    """(key, n): columns of more than ``SHORT_COLUMN`` texts, counted over all
+    documents. Texts that repeat within a task count once."""
+
+    def pack(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        parts, held, seen = [], 0, set()
+
+        def flush() -> pa.RecordBatch:
+            nonlocal held
+            own = np.concatenate(parts)
+            parts.clear()
+            held = 0
+            high = (own >> np.uint64(24)).astype("<u8").view(np.uint8).reshape(-1, 8)[:, :5]
+            ids, pieces = _split_by(_blocks(own, bits), high)
+            return pa.RecordBatch.from_arrays([pa.array(ids, pa.int32()), pa.array(pieces, pa.binary())], names=["block", "highs"])
+
+        for batch in batches:
+            for own in shingle_sets(batch.column(0)):
+                own = own[: int(len(own) * COUNTED) + 1]
+                if not len(own) or (name := digest(own)) in seen:
+                    continue
+                if len(seen) > 1_000_000:
+                    seen.clear()
+                seen.add(name)
+                parts.append(own)
+                held += len(own)
+                if held >= FLUSH_ENTRIES:
+                    yield flush()
+        if held:
+            yield flush()
 
     def count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        parts = []
         for batch in batches:
-            own = [shingles(t) for t in batch.column(0).to_pylist()]
-            values, counts = np.unique(np.concatenate(own) if own else np.zeros(0, np.uint64), return_counts=True)
-            yield pa.RecordBatch.from_arrays([pa.array(values.view(np.int64)), pa.array(counts.astype(np.int64))], names=["h", "n"])
+            for block, piece in zip(batch.column(0).to_numpy(), batch.column(1)):
+                raw = np.frombuffer(piece.as_buffer(), np.uint8).reshape(-1, 5)
+                wide = np.zeros((len(raw), 8), np.uint8)
+                wide[:, :5] = raw
+                parts.append((wide.view("<u8").ravel() << np.uint64(bits)) | np.uint64(block))
+        if parts:
+            own = np.sort(np.concatenate(parts))
+            parts.clear()
+            starts = np.flatnonzero(np.concatenate([[True], own[1:] != own[:-1]]))
+            sizes = np.diff(np.append(starts, len(own)))
+            many = sizes > SHORT_COLUMN
+            yield pa.RecordBatch.from_arrays([pa.array(own[starts[many]].astype(np.int64)), pa.array(sizes[many].astype(np.int64))], names=["key", "n"])
+
+    packed = docs.select("text").mapInArrow(pack, "block int, highs binary")
+    return packed.repartition(_partitions(docs.sparkSession), "block").mapInArrow(count, "key long, n long")
+
+
+class Order:
+    """The global order of columns: frequent ones last, by hash among equals."""
+
+    def __init__(self, table: np.ndarray, size: int, bits: int, dealt: np.ndarray, deals: np.ndarray):
+        self.table, self.size, self.bits, self.dealt, self.deals = table, size, bits, dealt, deals
+
+    def late(self, hashes: np.ndarray) -> np.ndarray:
+        place = (_mixed(_keys(hashes, self.bits)) & np.uint64(self.size - 1)).astype(np.int64)
+        return (self.table[place >> 3] >> (place & 7).astype(np.uint8) & 1).astype(bool)
+
+    def leading(self, own: np.ndarray, k: int) -> np.ndarray:
+        late = self.late(own)
+        first = own[~late][:k]
+        return first if len(first) == k else np.concatenate([first, own[late][: k - len(first)]])
+
+    def deals_of(self, hashes: np.ndarray) -> np.ndarray:
+        """Over how many tasks a column is dealt; 1 for all but the largest."""
+        if not len(self.dealt):
+            return np.ones(len(hashes), np.int64)
+        key = _keys(hashes, self.bits).astype(np.int64)
+        at = np.minimum(np.searchsorted(self.dealt, key), len(self.dealt) - 1)
+        return np.where(self.dealt[at] == key, self.deals[at], 1)
+
+
+def _order(frequent: DataFrame, bits: int) -> Order:
+    """The bit table holds the most frequent columns that go into it."""
+    classes = {r[0]: r[1] for r in frequent.groupBy(F.floor(F.log2("n")).cast("int").alias("c")).count().collect()}
+    least, held = 64, 0
+    for c in sorted(classes, reverse=True):
+        if held + classes[c] > TABLE_BITS // BITS_A_KEY:
+            break
+        least, held = c, held + classes[c]
+    size = max(1 << 15, 1 << (BITS_A_KEY * held).bit_length())
+    keys = frequent.where(F.col("n") >= F.lit(2.0) ** F.lit(least)).select("key")
+
+    def bit_places(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            place = _mixed(batch.column(0).to_numpy().view(np.uint64)) & np.uint64(size - 1)
+            yield pa.RecordBatch.from_arrays([pa.array((place >> np.uint64(15)).astype(np.int64)), pa.array((place & np.uint64(32767)).astype(np.int64))], names=["page", "bit"])
 
-    found = chosen.mapInArrow(count, "h long, n long").groupBy("h").agg(F.sum("n").alias("n")).where(F.col("n") >= HOT_IN_SAMPLE)
-    top = found.orderBy(F.desc("n"), "h").limit(HOT_MOST).select("h").toArrow()["h"].to_numpy()
-    return np.sort(np.ascontiguousarray(top).view(np.uint64))
+    pages = keys.mapInArrow(bit_places, "page long, bit long").groupBy("page").agg(F.bitmap_construct_agg("bit").alias("bits"))
+    table = np.zeros(size // 8, np.uint8)
+    for page in pages.collect():
+        table[page["page"] * 4096 : page["page"] * 4096 + 4096] = np.frombuffer(bytes(page["bits"]), np.uint8)
+    top = frequent.where(F.col("n") > DEAL_ROWS).orderBy(F.desc("n"), "key").limit(HOT_MOST).toPandas().sort_values("key")
+    deals = np.minimum(-(-top["n"].to_numpy() // DEAL_ROWS), 1 << bits)
+    return Order(table, size, bits, top["key"].to_numpy(), deals)
 
 
-# Rows of the packed stage: entries of a column block, or facts about a document
-# (with its slice counts in place of entries).
+# Rows of the packed stage: entries of a column block, or facts about a document.
 PACKED = "block int, entries binary, row long, doc_id long, n int, digest long"
-#: kind 0 documents (a digest, b doc_id, h row key, slices); 1 pairs (a, b); 2 members of
-#: long columns (h, a, n, room); 3 pivots of dealt columns (h, a, n, room); 4 members of
-#: dealt columns (h, a, n, room).
-FACTS = "kind int, h long, a long, b long, n int, room int, slices binary"
-_FACTS_ARROW = pa.schema([("kind", pa.int32()), ("h", pa.int64()), ("a", pa.int64()), ("b", pa.int64()), ("n", pa.int32()), ("room", pa.int32()), ("slices", pa.binary())])
+#: kind 0 documents (a digest, b doc_id, h row key); 1 products of short columns (a, b,
+#: n_a, n_b, count, top, low); 2 members of long columns (h, a, n_a, top); 3 pivots of
+#: dealt columns; 4 members of dealt columns; 5 how many entries in long columns a has.
+FACTS = "kind int, h long, a long, b long, n_a int, n_b int, count int, top int, low int"
+_NAMES = [x.split()[0] for x in FACTS.split(", ")]
+_FACTS_ARROW = pa.schema([(name, pa.int64() if name in "hab" else pa.int32()) for name in _NAMES])
 _ENTRY = np.dtype([("h", "<u8"), ("a", "<i8"), ("n", "<u4"), ("room", "<u4")])
 
 
-def _pack(docs: DataFrame, hot: np.ndarray, deals: int) -> DataFrame:
+def _pack(docs: DataFrame, order) -> DataFrame:
+    """``order``: a broadcast Order."""
     schema = StructType.fromDDL(PACKED)
 
     def work(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         arrow = to_arrow_schema(schema)
+        columns: Order = order.value
+        blocks = 1 << columns.bits
         parts: list[np.ndarray] = []
         held, seen = 0, set()
 
-        def facts(columns: list) -> pa.RecordBatch:
-            return pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(columns, arrow.types)], schema=arrow)
+        def facts(values: list) -> pa.RecordBatch:
+            return pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(values, arrow.types)], schema=arrow)
 
         def flush() -> Iterator[pa.RecordBatch]:
             nonlocal held
             if parts:
                 entries = np.concatenate(parts)
-                block = (entries["h"] >> np.uint64(40)).astype(np.int64) % COLUMN_BLOCKS
-                if len(hot):
-                    dealt = np.isin(entries["h"], hot)
-                    block[dealt] = (block[dealt] + (entries["a"][dealt] % deals) * 37) % COLUMN_BLOCKS
-                order = np.argsort(block, kind="stable")
-                block, entries = block[order], entries[order]
-                bounds = np.flatnonzero(np.diff(block)) + 1
-                pieces = [p.tobytes() for p in np.split(entries, bounds)]
-                ids = block[np.concatenate([[0], bounds])].tolist()
+                block = _blocks(entries["h"], columns.bits)
+                deals = columns.deals_of(entries["h"])
+                block = (block + entries["a"] % deals * 37) % blocks
+                ids, pieces = _split_by(block, entries)
                 for a in range(0, len(ids), 256):
                     some = ids[a : a + 256]
                     empty = [None] * len(some)
@@ -193,90 +341,94 @@ def _pack(docs: DataFrame, hot: np.ndarray, deals: int) -> DataFrame:
         for batch in batches:
             if not batch.num_rows:
                 continue
-            rows, ids, texts = (c.to_pylist() for c in batch.columns)
-            sizes, digests, slices = [], [], []
-            for text in texts:
-                own = shingles(text)
+            rows, ids = (batch.column(i).to_pylist() for i in (0, 1))
+            sizes, digests = [], []
+            for own in shingle_sets(batch.column(2)):
                 n = len(own)
                 sizes.append(n)
-                slices.append(slice_counts(own) if n else None)
                 digests.append(digest(own) if n else None)
                 if not n or digests[-1] in seen:
                     continue
                 seen.add(digests[-1])
                 k = prefix_length(n)
-                if len(hot):
-                    late = np.isin(own, hot, assume_unique=True)
-                    own = np.concatenate([own[~late], own[late]])
                 entry = np.empty(k, _ENTRY)
-                entry["h"], entry["a"], entry["n"], entry["room"] = own[:k], digests[-1], n, n - np.arange(k)
+                entry["h"], entry["a"], entry["n"], entry["room"] = columns.leading(own, k), digests[-1], n, n - np.arange(k)
                 parts.append(entry)
                 held += k
+                if held >= FLUSH_ENTRIES:
+                    yield from flush()
             if len(seen) > 1_000_000:
                 seen.clear()
-            yield facts([[r % COLUMN_BLOCKS for r in rows], slices, rows, ids, sizes, digests])
-            if held >= FLUSH_ENTRIES:
-                yield from flush()
+            yield facts([[r % blocks for r in rows], [None] * len(rows), rows, ids, sizes, digests])
         yield from flush()
 
     return docs.select(_row_key().alias("row"), "doc_id", "text").mapInArrow(work, schema)
 
 
-def column_pairs(h: np.ndarray, a: np.ndarray, n: np.ndarray, room: np.ndarray, dealt: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-    """Multiply columns: (pairs as places, members of long and of dealt columns,
-    pivots of dealt columns). Places refer to the given arrays; equal rows of a
-    column must have been merged. Of a dealt column every row is a member, as the
-    partners of a row may all be elsewhere."""
+def column_pairs(h: np.ndarray, a: np.ndarray, n: np.ndarray, room: np.ndarray, dealt: np.ndarray) -> tuple[np.ndarray, ...]:
+    """Multiply columns; all results are places in the given arrays, equal rows of
+    a column must have been merged: (all pairs of short columns, pairs of long
+    ones with their pivots, entries of long columns, members among those, pivots
+    of dealt columns). Dealt columns count as long: of them every row is a member,
+    as the partners of a row may all be elsewhere."""
     order = np.lexsort((a, -room.astype(np.int64), h))
     hs = h[order]
     starts = np.flatnonzero(np.concatenate([[True], hs[1:] != hs[:-1]])) if len(hs) else np.zeros(0, np.int64)
     sizes = np.diff(np.append(starts, len(hs)))
-    first, second, members, pivots = [], [], [], []
-    two = starts[(sizes == 2)]
-    first.append(order[two])
-    second.append(order[two + 1])
-    for s, size in zip(starts[sizes > 2], sizes[sizes > 2]):
-        own = order[s : s + size]
-        if size <= SHORT_COLUMN:
-            i, j = np.triu_indices(size, 1)
-            first.append(own[i])
-            second.append(own[j])
+    none = np.zeros(0, np.int64)
+    first, second, long, members, pivots, with_pivots = [none], [none], [none], [none], [none], [np.zeros((0, 2), np.int64)]
+    of_dealt = dealt[order[starts]] if len(starts) else np.zeros(0, bool)
+    for size in range(2, SHORT_COLUMN + 1):
+        at = starts[(sizes == size) & ~of_dealt]
+        i, j = np.triu_indices(size, 1)
+        first.append(order[(at[:, None] + i).ravel()])
+        second.append(order[(at[:, None] + j).ravel()])
+    shared = np.stack([np.concatenate(first), np.concatenate(second)], 1)
+    for s, size, is_dealt in zip(starts, sizes, of_dealt):
+        if size <= SHORT_COLUMN and not is_dealt:
             continue
-        whole = own
-        own = own[may_link(room[own], n[own], room[own], n[own].min())]
+        whole = order[s : s + size]
+        long.append(whole)
+        own = whole[may_link(room[whole], n[whole], room[whole], n[whole].min())]
         left = own
         while len(left):
             pivot, rest = left[0], left[1:]
-            pivots.append(pivot)
-            with_pivot = may_link(room[pivot], n[pivot], room[own], n[own]) & (own != pivot)
-            first.append(np.full(int(with_pivot.sum()), pivot))
-            second.append(own[with_pivot])
+            if is_dealt:
+                pivots.append(pivot[None])
+            partners = own[may_link(room[pivot], n[pivot], room[own], n[own]) & (own != pivot)]
+            with_pivots.append(np.stack([np.full(len(partners), pivot), partners], 1))
             left = rest[~may_link(room[pivot], n[pivot], room[rest], n[rest])]
-        members.append(whole if dealt[whole[0]] else own)
-    i, j = np.concatenate(first), np.concatenate(second)
-    fits = may_link(room[i], n[i], room[j], n[j])
-    pairs = np.stack([i[fits], j[fits]], 1)
-    short = dealt[order] & np.repeat(sizes <= SHORT_COLUMN, sizes)
-    every = [*members, order[short]]
-    ends = [np.array(pivots, np.int64)[dealt[pivots]] if pivots else np.zeros(0, np.int64), order[short]]
-    return pairs, np.concatenate(every), np.concatenate(ends)
-
-
-def _distinct_pairs(a: np.ndarray, b: np.ndarray) -> np.ndarray:
-    low, high = np.minimum(a, b), np.maximum(a, b)
-    return np.unique(np.stack([low, high], 1)[low != high], axis=0)
-
-
-def _fact_batches(kind: int, h, a, b, n, room, at_once: int = 20_000) -> Iterator[pa.RecordBatch]:
-    arrow = _FACTS_ARROW
-    size = len(a)
-    columns = [np.full(size, kind, np.int32), h, a, b, n, room, None]
+        members.append(whole if is_dealt else own)
+    return shared, np.concatenate(with_pivots), np.concatenate(long), np.concatenate(members), np.concatenate(pivots)
+
+
+def accumulated(i: np.ndarray, j: np.ndarray, counts: bool, a: np.ndarray, n: np.ndarray, room: np.ndarray) -> dict[str, np.ndarray]:
+    """One row per pair of different rows: how many columns they share here, and
+    the most and the least room that such a column leaves."""
+    swap = a[i] > a[j]
+    i, j = np.where(swap, j, i), np.where(swap, i, j)
+    other = a[i] != a[j]
+    i, j = i[other], j[other]
+    least = np.minimum(room[i], room[j])
+    order = np.lexsort((least, a[j], a[i]))
+    i, j, least = i[order], j[order], least[order]
+    new = np.concatenate([[True], (a[i][1:] != a[i][:-1]) | (a[j][1:] != a[j][:-1])]) if len(i) else np.zeros(0, bool)
+    starts = np.flatnonzero(new)
+    sizes = np.diff(np.append(starts, len(i)))
+    ends = starts + sizes - 1
+    found = {"a": a[i][starts], "b": a[j][starts], "n_a": n[i][starts], "n_b": n[j][starts], "top": least[ends]}
+    return found | ({"count": sizes, "low": least[starts]} if counts else {"count": np.zeros(len(starts), np.int64)})
+
+
+def _fact_batches(kind: int, at_once: int = 20_000, **columns: np.ndarray) -> Iterator[pa.RecordBatch]:
+    size = len(columns["a"])
     for s in range(0, size, at_once):
-        some = [pa.nulls(min(at_once, size - s), t) if c is None else pa.array(np.ascontiguousarray(c[s : s + at_once]), t) for c, t in zip(columns, arrow.types)]
-        yield pa.RecordBatch.from_arrays(some, schema=arrow)
+        some = {"kind": np.full(min(at_once, size - s), kind, np.int32)} | {k: c[s : s + at_once] for k, c in columns.items()}
+        arrays = [pa.array(np.ascontiguousarray(some[f.name]).astype(f.type.to_pandas_dtype()), f.type) if f.name in some else pa.nulls(len(some["kind"]), f.type) for f in _FACTS_ARROW]
+        yield pa.RecordBatch.from_arrays(arrays, schema=_FACTS_ARROW)
 
 
-def _multiply(packed: DataFrame, hot: np.ndarray, partitions: int) -> DataFrame:
+def _multiply(packed: DataFrame, order) -> DataFrame:
     def work(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         parts = []
         for batch in batches:
@@ -284,60 +436,83 @@ def _multiply(packed: DataFrame, hot: np.ndarray, partitions: int) -> DataFrame:
             parts += [np.frombuffer(x.as_buffer(), _ENTRY) for x in batch.column(1).filter(pc.invert(about))]
             facts = batch.filter(about)
             if facts.num_rows:
-                kind, room = pa.array(np.zeros(facts.num_rows, np.int32)), pa.nulls(facts.num_rows, pa.int32())
-                yield pa.RecordBatch.from_arrays([kind, facts.column(2), facts.column(5), facts.column(3), facts.column(4), room, facts.column(1)], schema=_FACTS_ARROW)
+                have = {"kind": pa.array(np.zeros(facts.num_rows, np.int32)), "h": facts.column(2), "a": facts.column(5), "b": facts.column(3), "n_a": facts.column(4)}
+                yield pa.RecordBatch.from_arrays([have.get(f.name, pa.nulls(facts.num_rows, f.type)) for f in _FACTS_ARROW], schema=_FACTS_ARROW)
         if not parts:
             return
         e = np.concatenate(parts)
         parts.clear()
-        order = np.lexsort((e["a"], e["h"]))
-        e = e[order]
-        fresh = np.concatenate([[True], (e["h"][1:] != e["h"][:-1]) | (e["a"][1:] != e["a"][:-1])])
-        e = e[fresh]
-        dealt = np.isin(e["h"], hot) if len(hot) else np.zeros(len(e), bool)
+        e = e[np.lexsort((e["a"], e["h"]))]
+        e = e[np.concatenate([[True], (e["h"][1:] != e["h"][:-1]) | (e["a"][1:] != e["a"][:-1])])]
+        dealt = order.value.deals_of(e["h"]) > 1
         again = e["h"][1:] == e["h"][:-1]
         shared = dealt | np.concatenate([[False], again]) | np.concatenate([again, [False]])
         e, dealt = e[shared], dealt[shared]
         h, a = e["h"].copy(), e["a"].copy()
         n, room = e["n"].astype(np.int64), e["room"].astype(np.int64)
-        pairs, members, ends = column_pairs(h, a, n, room, dealt)
-        found = _distinct_pairs(a[pairs[:, 0]], a[pairs[:, 1]])
-        yield from _fact_batches(1, None, found[:, 0], found[:, 1], None, None)
-        for kind, own in ((2, members[~dealt[members]]), (3, ends), (4, members[dealt[members]])):
-            yield from _fact_batches(kind, h[own].view(np.int64), a[own], None, n[own].astype(np.int32), room[own].astype(np.int32))
+        pairs, with_pivots, long, members, pivots = column_pairs(h, a, n, room, dealt)
+        yield from _fact_batches(1, **accumulated(pairs[:, 0], pairs[:, 1], True, a, n, room))
+        yield from _fact_batches(1, **accumulated(with_pivots[:, 0], with_pivots[:, 1], False, a, n, room))
+        for kind, own in ((2, members[~dealt[members]]), (3, pivots), (4, members[dealt[members]])):
+            yield from _fact_batches(kind, h=h[own].view(np.int64), a=a[own], n_a=n[own], top=room[own])
+        rows, counts = np.unique(a[long], return_counts=True)
+        yield from _fact_batches(5, a=rows, count=counts)
 
-    return packed.repartition(partitions, "block").select("block", "entries", "row", "doc_id", "n", "digest").mapInArrow(work, FACTS)
+    return packed.repartition(_partitions(packed.sparkSession), "block").select(*(x.split()[0] for x in PACKED.split(", "))).mapInArrow(work, FACTS)
 
 
-def _pivot_pairs(pivots: DataFrame, partitions: int) -> DataFrame:
-    """Pivots of dealt columns meet: (a, b)."""
+def _pivot_pairs(pivots: DataFrame) -> DataFrame:
+    """Pivots of dealt columns meet, as a column of their own: rows of kind 1."""
 
     def work(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         rows = [b for b in batches if b.num_rows]
         if not rows:
             return
         h, a, n, room = (np.concatenate([b.column(i).to_numpy() for b in rows]) for i in range(4))
-        pairs, _, _ = column_pairs(h, a, n.astype(np.int64), room.astype(np.int64), np.zeros(len(h), bool))
-        found = _distinct_pairs(a[pairs[:, 0]], a[pairs[:, 1]])
-        yield pa.RecordBatch.from_arrays([pa.array(found[:, 0]), pa.array(found[:, 1])], names=["a", "b"])
+        n, room = n.astype(np.int64), room.astype(np.int64)
+        pairs, with_pivots, *_ = column_pairs(h, a, n, room, np.zeros(len(h), bool))
+        both = np.concatenate([pairs[may_link(room[pairs[:, 0]], n[pairs[:, 0]], room[pairs[:, 1]], n[pairs[:, 1]])], with_pivots])
+        yield from _fact_batches(1, **accumulated(both[:, 0], both[:, 1], False, a, n, room))
+
+    own = pivots.select("h", "a", "n_a", "top").distinct()
+    return own.repartition(_partitions(pivots.sparkSession), "h").mapInArrow(work, FACTS)
+
+
+def _asked() -> Column:
+    """The least overlap times (100 + THRESHOLD) that the sizes ask for."""
+    return (F.col("n_a").cast("long") + F.col("n_b")) * THRESHOLD
+
 
-    return pivots.select("h", "a", "n", "room").distinct().repartition(partitions, "h").mapInArrow(work, "a long, b long")
+def _rest(n: str) -> Column:
+    return F.floor(F.col(n).cast("long") * THRESHOLD / 100)
+
+
+def _within_bounds(pairs: DataFrame, long: DataFrame) -> DataFrame:
+    """The pairs (a, b, n_a, n_b, count, low) whose overlap can still suffice:
+    what was counted, what long columns may hold, and what lies behind the last
+    shared short column (without one, behind the prefixes)."""
+    of = lambda name: long.select(F.col("a").alias(name), F.col("long").alias(f"long_{name}"))
+    both = pairs.join(of("a"), "a", "left").join(of("b"), "b", "left")
+    in_long = F.least(F.coalesce("long_a", F.lit(0)), F.coalesce("long_b", F.lit(0)))
+    behind = F.coalesce(F.col("low") - 1, F.greatest(_rest("n_a"), _rest("n_b")))
+    return both.where((F.col("count") + in_long + behind) * (100 + THRESHOLD) >= _asked()).select("a", "b")
 
 
 def _members(facts: DataFrame) -> DataFrame:
     """(h, a, n, room): members of long columns. Those of dealt columns, at most
     ``HOT_MOST``, stay where they reach the smallest set of the whole column."""
-    whole, dealt = (facts.where(F.col("kind") == kind).select("h", "a", "n", "room").distinct() for kind in (2, 4))
+    whole, dealt = (facts.where(F.col("kind") == kind).select("h", "a", F.col("n_a").alias("n"), F.col("top").alias("room")).distinct() for kind in (2, 4))
     least = dealt.groupBy("h").agg(F.min("n").alias("least"))
     reaching = F.col("room").cast("long") * (100 + THRESHOLD) >= (F.col("n").cast("long") + F.col("least")) * THRESHOLD
     return whole.union(dealt.join(F.broadcast(least), "h").where(reaching).select("h", "a", "n", "room"))
 
 
-def _cross_pairs(members: DataFrame, labels: DataFrame, partitions: int) -> DataFrame:
+def _cross_pairs(members: DataFrame, labels: DataFrame, cut: Cuts) -> DataFrame:
     """Pairs of long columns whose rows are in different components, in blocks."""
     rows = members.join(labels.select(F.col("v").alias("a"), "component"), "a", "left").withColumn("component", F.coalesce("component", "a"))
+    rows = cut(rows.select("h", "a", "component", "n", "room"))
     spread = rows.groupBy("h").agg(F.min("component").alias("low"), F.max("component").alias("high"), F.count("*").alias("size"))
-    active = rows.join(spread.where("low < high").select("h", F.ceil(F.col("size") / BLOCK).cast("int").alias("blocks")), "h")
+    active = spread_join(rows, spread.where("low < high").select("h", F.ceil(F.col("size") / BLOCK).cast("int").alias("blocks")), "h")
     own = active.withColumn("own", F.pmod(F.xxhash64("a"), F.col("blocks")).cast("int"))
     dealt = own.withColumn("other", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)))
     dealt = dealt.select("h", F.least("own", "other").alias("i"), F.greatest("own", "other").alias("j"), "own", "a", "component", "n", "room")
@@ -350,121 +525,75 @@ def _cross_pairs(members: DataFrame, labels: DataFrame, partitions: int) -> Data
         n, room = n.astype(np.int64), room.astype(np.int64)
         order = np.lexsort((j, i, h))
         change = (np.diff(h[order]) != 0) | (np.diff(i[order]) != 0) | (np.diff(j[order]) != 0)
-        found, held = [], 0
+        left_of, right_of, held = [], [], 0
+
+        def flush() -> Iterator[pa.RecordBatch]:
+            found = accumulated(np.concatenate(left_of), np.concatenate(right_of), False, a, n, room)
+            yield pa.RecordBatch.from_arrays([pa.array(found["a"]), pa.array(found["b"]), pa.array(found["n_a"].astype(np.int32)), pa.array(found["n_b"].astype(np.int32))], names=["a", "b", "n_a", "n_b"])
+
         for group in np.split(order, np.flatnonzero(change) + 1):
             left = group[side[group] == i[group]]
             right = left if i[group[0]] == j[group[0]] else group[side[group] == j[group]]
             fits = may_link(room[left][:, None], n[left][:, None], room[right][None], n[right][None]) & (component[left][:, None] != component[right][None])
             x, y = np.nonzero(fits)
-            if len(x):
-                found.append(_distinct_pairs(a[left[x]], a[right[y]]))
-                held += len(found[-1])
-            if held > 1_000_000:
-                some = np.unique(np.concatenate(found), axis=0)
-                found, held = [], 0
-                yield pa.RecordBatch.from_arrays([pa.array(some[:, 0]), pa.array(some[:, 1])], names=["a", "b"])
-        if found:
-            some = np.unique(np.concatenate(found), axis=0)
-            yield pa.RecordBatch.from_arrays([pa.array(some[:, 0]), pa.array(some[:, 1])], names=["a", "b"])
-
-    return dealt.repartition(partitions, "h", "i", "j").mapInArrow(work, "a long, b long").distinct()
-
-
-def _bloom(keys: DataFrame) -> tuple[np.ndarray, int]:
-    """A bit table of bounded size over the long column ``row``."""
-    bits = min(BLOOM_MOST_BITS, max(1 << 15, 1 << (16 * max(1, keys.count())).bit_length()))
-    place = F.pmod(F.xxhash64("row"), F.lit(bits))
-    rows = keys.select(place.alias("place")).groupBy(F.bitmap_bucket_number("place").alias("bucket")).agg(F.bitmap_construct_agg(F.bitmap_bit_position("place")).alias("bits"))
-    table = np.zeros(bits // 8 + 8192, np.uint8)
-    for r in rows.collect():
-        base = (r["bucket"] - 1) * 4096
-        own = np.frombuffer(bytes(r["bits"]), np.uint8)
-        if base >= 0:
-            table[base : base + len(own)] |= own
-        else:
-            table[-4096:] |= own
-    return table, bits
-
-
-def _sets_of(docs: DataFrame, rows: DataFrame) -> DataFrame:
-    """(digest, hashes): the sets of the documents with these row keys, and of a
-    few others that the bit table lets pass."""
-    table, bits = _bloom(rows)
-    shared = docs.sparkSession.sparkContext.broadcast(table)
-    keyed = docs.select("text", _row_key().alias("row")).withColumn("place", F.pmod(F.xxhash64("row"), F.lit(bits)))
-    numbered = keyed.select("text", F.bitmap_bucket_number("place").alias("bucket"), F.bitmap_bit_position("place").alias("bit"))
-
-    def work(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
-            bucket, bit = batch.column(1).to_numpy(), batch.column(2).to_numpy()
-            at = np.where(bucket > 0, (bucket - 1) * 4096, len(shared.value) - 4096) + (bit >> 3)
-            keep = np.flatnonzero(shared.value[at] >> (bit & 7) & 1)
-            for s in range(0, len(keep), 1000):
-                own = [shingles(t) for t in batch.column(0).take(pa.array(keep[s : s + 1000])).to_pylist()]
-                packed = [np.sort(x & np.uint64((1 << 40) - 1)).view(np.uint8).reshape(-1, 8)[:, :5].tobytes() for x in own]
-                yield pa.RecordBatch.from_arrays([pa.array([digest(x) for x in own], pa.int64()), pa.array(packed, pa.binary())], names=["digest", "hashes"])
-
-    return numbered.mapInArrow(work, "digest long, hashes binary")
-
+            left_of.append(left[x])
+            right_of.append(right[y])
+            held += len(x)
+            if held > 2_000_000:
+                yield from flush()
+                left_of, right_of, held = [], [], 0
+        if held:
+            yield from flush()
 
-def _unpacked(data: bytes) -> np.ndarray:
-    wide = np.zeros((len(data) // 5, 8), np.uint8)
-    wide[:, :5] = np.frombuffer(data, np.uint8).reshape(-1, 5)
-    return wide.view("<u8").ravel()
+    made = dealt.repartition(_partitions(members.sparkSession), "h", "i", "j").mapInArrow(work, "a long, b long, n_a int, n_b int")
+    return made.distinct()
 
 
-def _possible(pairs: DataFrame, classes: DataFrame) -> DataFrame:
-    """The pairs (a, b) whose slice counts allow a link."""
-    left = classes.select(F.col("digest").alias("a"), F.col("n").alias("n_a"), F.col("slices").alias("of_a"))
-    right = classes.select(F.col("digest").alias("b"), F.col("n").alias("n_b"), F.col("slices").alias("of_b"))
-    both = pairs.join(left.hint("merge"), "a").join(right.hint("merge"), "b").select("a", "b", "n_a", "n_b", "of_a", "of_b")
+def _sets_of(docs: DataFrame, rows: DataFrame, cut: Cuts) -> DataFrame:
+    """(digest, hashes): the sets of the documents with these row keys. Beyond
+    ``BROADCAST_ROWS`` of them the texts are joined by key."""
+    few = rows.count() <= BROADCAST_ROWS
+    keyed = docs.select(_row_key().alias("row"), "text")
+    own = keyed.join(F.broadcast(rows) if few else rows, "row", "left_semi").select("text")
 
     def work(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            known = pc.and_(batch.column(4).is_valid(), batch.column(5).is_valid()).to_numpy(zero_copy_only=False)
-            keep = ~known
-            sizes = batch.column(2).to_numpy().astype(np.int64) + batch.column(3).to_numpy()
-            lengths = [pc.fill_null(pc.binary_length(batch.column(i)), 0).to_numpy() for i in (4, 5)]
-            for shape in set(zip(lengths[0][known].tolist(), lengths[1][known].tolist())):
-                at = np.flatnonzero(known & (lengths[0] == shape[0]) & (lengths[1] == shape[1]))
-                own = [np.frombuffer(b"".join(batch.column(i).take(pa.array(at)).to_pylist()), np.uint8).astype(np.int32) for i in (4, 5)]
-                x, y = (v.reshape(len(at), min(shape), -1).sum(2) for v in own)
-                keep[at] = np.minimum(x, y).sum(1) * (100 + THRESHOLD) >= THRESHOLD * sizes[at]
-            chosen = pa.array(np.flatnonzero(keep))
-            yield pa.RecordBatch.from_arrays([batch.column(0).take(chosen), batch.column(1).take(chosen)], names=["a", "b"])
-
-    return both.mapInArrow(work, "a long, b long")
-
-
-def _counted(docs: DataFrame, pairs: DataFrame, classes: DataFrame) -> DataFrame:
-    """(a, b) of the pairs that link: slices first, then whole sets."""
-    possible = cut(_possible(pairs, classes))
-    ends = possible.select(F.col("a").alias("digest")).union(possible.select("b")).distinct()
-    sets = cut(_sets_of(docs, classes.join(ends, "digest").select("row")))
-    links = cut(_links(possible, sets))
-    _release(links)
-    return links
-
-
-def _links(pairs: DataFrame, sets: DataFrame) -> DataFrame:
-    """(a, b) of the pairs whose exact overlap suffices."""
-    left = sets.select(F.col("digest").alias("a"), F.col("hashes").alias("of_a"))
-    right = sets.select(F.col("digest").alias("b"), F.col("hashes").alias("of_b"))
-    both = pairs.join(left.hint("merge"), "a").join(right.hint("merge"), "b").select("a", "b", "of_a", "of_b")
+            for at in range(0, batch.num_rows, 500):
+                own = list(shingle_sets(batch.column(0).slice(at, 500)))
+                yield pa.RecordBatch.from_arrays([pa.array([digest(x) for x in own], pa.int64()), pa.array([x.tobytes() for x in own], pa.binary())], names=["digest", "hashes"])
+
+    return cut(own.mapInArrow(work, "digest long, hashes binary").dropDuplicates(["digest"]))
+
+
+def overlap(x: np.ndarray, y: np.ndarray) -> int:
+    """How many hashes two sorted sets of distinct hashes share."""
+    if len(x) > len(y):
+        x, y = y, x
+    at = np.searchsorted(y, x)
+    at[at == len(y)] = len(y) - 1
+    return int((y[at] == x).sum())
+
+
+def _links(pairs: DataFrame, sets: DataFrame, cut: Cuts) -> DataFrame:
+    """(a, b) of the pairs whose exact overlap suffices. The ends in many pairs,
+    pivots, come first, while rows are small."""
+    ends = pairs.select(F.col("a").alias("end")).union(pairs.select("b")).groupBy("end").agg(F.count("*").alias("n"))
+    busy = ends.where(F.col("n") > 1000).select("end")
+    turned = pairs.join(busy.select(F.col("end").alias("b"), F.lit(True).alias("turn")), "b", "left")
+    turned = turned.select(F.when(F.col("turn"), F.col("b")).otherwise(F.col("a")).alias("x"), F.when(F.col("turn"), F.col("a")).otherwise(F.col("b")).alias("y"))
+    turned = cut(turned)
+    left = sets.select(F.col("digest").alias("x"), F.col("hashes").alias("of_x"))
+    right = sets.select(F.col("digest").alias("y"), F.col("hashes").alias("of_y"))
+    first = spread_join(turned, left, "x").select("x", "y", "of_x")
+    both = spread_join(first, right, "y", counted=turned).select("x", "y", "of_x", "of_y")
 
     def work(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        last, mine = None, None
         for batch in batches:
             good = []
             for i, (x, y) in enumerate(zip(batch.column(2), batch.column(3))):
-                x, y = x.as_py(), y.as_py()
-                if y != last:
-                    last, mine = y, _unpacked(y)
-                a, b = len(x) // 5, len(mine)
-                merged = np.concatenate([_unpacked(x), mine])
-                merged.sort(kind="stable")
-                overlap = int((merged[1:] == merged[:-1]).sum())
-                if 100 * overlap >= THRESHOLD * (a + b - overlap):
+                x, y = (np.frombuffer(v.as_buffer(), np.uint64) for v in (x, y))
+                common = overlap(x, y)
+                if 100 * common >= THRESHOLD * (len(x) + len(y) - common):
                     good.append(i)
             chosen = pa.array(good, pa.int64())
             yield pa.RecordBatch.from_arrays([batch.column(0).take(chosen), batch.column(1).take(chosen)], names=["a", "b"])
@@ -472,61 +601,67 @@ def _links(pairs: DataFrame, sets: DataFrame) -> DataFrame:
     return both.mapInArrow(work, "a long, b long")
 
 
-def _release(df: DataFrame) -> None:
-    """Shuffle files of finished phases go once their plans are collected."""
-    df.sparkSession.sparkContext._jvm.System.gc()
+def _counted(docs: DataFrame, pairs: DataFrame, classes: DataFrame, cut: Cuts) -> DataFrame:
+    """(a, b) of the pairs that link, by their whole sets."""
+    ends = pairs.select(F.col("a").alias("digest")).union(pairs.select("b")).distinct()
+    sets = _sets_of(docs, cut(classes.join(ends, "digest").select(F.col("best.row").alias("row"))), cut)
+    return cut(_links(pairs, sets, cut))
 
 
-def linked(docs: DataFrame) -> DataFrame:
-    """(row, doc_id, n, digest, root): one row per document; ``root`` is the
-    digest that stands for its component, null for empty sets."""
+def linked(docs: DataFrame, cut: Cuts) -> DataFrame:
+    """(row, doc_id, n, best): one row per document; ``best`` is the least struct
+    (id is null, id, row) of its component, null for empty sets."""
     spark = docs.sparkSession
     own = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text")
-    partitions = int(spark.conf.get("spark.sql.shuffle.partitions"))
-    hot = hot_columns(own)
-    facts = cut(_multiply(_pack(own, hot, min(64, partitions)), hot, partitions))
-    _release(facts)
-    documents = facts.where("kind = 0").select(F.col("h").alias("row"), F.col("b").alias("doc_id"), "n", F.col("a").alias("digest"), "slices")
-    members = _members(facts)
-    pairs = facts.where("kind = 1").select("a", "b").union(_pivot_pairs(facts.where("kind = 3"), partitions)).distinct()
-    pairs = cut(pairs)
-    known = documents.where("digest is not null").groupBy("digest")
-    classes = cut(known.agg(F.min("row").alias("row"), F.any_value("n").alias("n"), F.any_value("slices").alias("slices")))
-    _release(facts)
-    links = _counted(own, pairs, classes)
+    bits = _block_bits(spark)
+    order = spark.sparkContext.broadcast(_order(cut(frequent_columns(own, bits)), bits))
+    facts = cut(_multiply(_pack(own, order), order))
+    documents = facts.where("kind = 0").select(F.col("h").alias("row"), F.col("b").alias("doc_id"), F.col("n_a").alias("n"), F.col("a").alias("digest"))
+    long = cut(facts.where("kind = 5").groupBy("a").agg(F.sum("count").alias("long")))
+    products = facts.where("kind = 1").unionByName(_pivot_pairs(facts.where("kind = 3")))
+    sums = products.groupBy("a", "b").agg(F.any_value("n_a").alias("n_a"), F.any_value("n_b").alias("n_b"), F.sum("count").alias("count"), F.max("top").alias("top"), F.min("low").alias("low"))
+    sums = cut(sums)
+    pairs = cut(_within_bounds(sums.where(F.col("top") * (100 + THRESHOLD) >= _asked()), long))
+    rows = documents.where("digest is not null")
+    classes = cut(rows.groupBy("digest").agg(F.min(F.struct(F.col("doc_id").isNull().alias("no_id"), "doc_id", "row")).alias("best")))
+    links = _counted(own, pairs, classes, cut)
     labels = star_components(links.select(F.col("a").alias("src"), F.col("b").alias("dst")), cut)
-    more = cut(_cross_pairs(members, labels, partitions).join(pairs, ["a", "b"], "left_anti"))
+    crossing = _cross_pairs(_members(facts), labels, cut).join(pairs, ["a", "b"], "left_anti")
+    crossing = crossing.join(sums.select("a", "b", "count", "low"), ["a", "b"], "left").withColumn("count", F.coalesce("count", F.lit(0)))
+    more = cut(_within_bounds(crossing, long))
     if not more.isEmpty():
-        late = _counted(own, more, classes)
+        late = _counted(own, more, classes, cut)
         merged = labels.select(F.col("component").alias("src"), F.col("v").alias("dst")).union(late.select("a", "b"))
         labels = star_components(merged, cut)
-    roots = documents.join(labels.select(F.col("v").alias("digest"), "component"), "digest", "left")
-    return roots.select("row", "doc_id", "n", "digest", F.coalesce("component", "digest").alias("root"))
+    tied = cut(labels.join(classes, labels["v"] == classes["digest"]).select("digest", "component", "best"))
+    least = tied.groupBy("component").agg(F.min("best").alias("least"))
+    of_class = spread_join(tied.select("digest", "component"), least, "component").select("digest", "least")
+    named = classes.join(of_class, "digest", "left").select("digest", F.coalesce("least", "best").alias("best"))
+    found = spread_join(rows, named, "digest").select("row", "doc_id", "n", "best")
+    empty = documents.where("digest is null").select("row", "doc_id", "n", F.lit(None).cast(found.schema["best"].dataType).alias("best"))
+    return cut(found.union(empty), keep=True)
 
 
 def components(docs: DataFrame) -> DataFrame:
     """(doc_id, n_shingles, component_id) per row of ``docs``."""
-    found = cut(linked(docs))
-    least = found.where("root is not null").groupBy("root").agg(F.min("doc_id").alias("least"))
-    named = found.join(least, "root", "left")
-    return named.select("doc_id", F.col("n").cast("long").alias("n_shingles"), F.when(F.col("root").isNull(), F.col("doc_id")).otherwise(F.col("least")).alias("component_id"))
+    with Cuts(docs.sparkSession) as cut:
+        found = linked(docs, cut)
+    return found.select("doc_id", F.col("n").cast("long").alias("n_shingles"), F.when(F.col("best").isNull(), F.col("doc_id")).otherwise(F.col("best.doc_id")).alias("component_id"))
 
 
 def one_of_each(docs: DataFrame) -> DataFrame:
     """The rows of which each component keeps one: that of its smallest id, the
     first by row key among equals; null ids come last. Empty texts all stay.
-    Columns stay as they were."""
-    found = cut(linked(docs))
-    order = F.struct(F.col("doc_id").isNull(), "doc_id", "row")
-    best = found.where("root is not null").groupBy("root").agg(F.min(order).alias("best"), F.count("*").alias("size"))
-    gone = found.join(best.where("size > 1"), "root").where(F.col("row") != F.col("best.row")).select("row").distinct()
-    keyed = docs.withColumn("__row", F.xxhash64(F.col("doc_id").cast("long"), "text"))
-    gone = cut(gone.withColumnRenamed("row", "__row"))
-    gone = F.broadcast(gone) if gone.count() <= BROADCAST_ROWS else gone
-    kept = keyed.join(gone, "__row", "left_anti")
-    twice = found.where("n > 0").groupBy("row").count().where("count > 1")
-    if not twice.isEmpty():
-        again = cut(twice.select(F.col("row").alias("__row")))
-        again = F.broadcast(again) if again.count() <= BROADCAST_ROWS else again
-        kept = kept.join(again, "__row", "left_anti").unionByName(kept.join(again, "__row", "left_semi").dropDuplicates(["__row"]))
-    return kept.drop("__row")
+    Columns stay as they were, whatever their names."""
+    key = fresh_name(docs, "row")
+    with Cuts(docs.sparkSession) as cut:
+        found = linked(docs, cut)
+        gone = cut(found.where(F.col("row") != F.col("best.row")).select(F.col("row").alias(key)).distinct(), keep=True)
+        twice = cut(found.where("n > 0").groupBy("row").count().where("count > 1").select(F.col("row").alias(key)), keep=True)
+        few_gone, few_twice, repeated = gone.count() <= BROADCAST_ROWS, twice.count() <= BROADCAST_ROWS, not twice.isEmpty()
+    kept = docs.withColumn(key, F.xxhash64(F.col("doc_id").cast("long"), F.col("text")))
+    kept = kept.join(F.broadcast(gone) if few_gone else gone, key, "left_anti")
+    if repeated:
+        again = F.broadcast(twice) if few_twice else twice
+        kept = kept.join(again, key, "left_anti").unionByName(kept.join(again, key, "left_semi").dropDuplicates([key]))
+    return kept.drop(key)

@@ -9,6 +9,7 @@ import re
 import zlib
 
 import numpy as np
+import pyarrow as pa
 import pytest
 from pyspark.sql import functions as F
 
@@ -454,27 +455,84 @@ def test_blocks_of_long_columns_lose_nothing(spark, monkeypatch):
     assert collections.Counter(tuple(r) for r in jaccard.components(df).collect()) == brute_components(rows)
 
 
-def test_dealt_columns_keep_the_only_bond(spark):
+def test_dealt_columns_keep_the_only_bond(spark, monkeypatch):
     """A short text in many longer ones that link through it alone, in more tasks
     than the short one can be in."""
+    monkeypatch.setattr(jaccard, "DEAL_ROWS", 20)
     shared = [f"s{i}" for i in range(84)]
     rows = [(0, " ".join(shared))] + [(i, " ".join(shared + [f"o{i}x{k}" for k in range(20)])) for i in range(1, 301)]
     before = spark.conf.get("spark.sql.shuffle.partitions")
     spark.conf.set("spark.sql.shuffle.partitions", "16")
     try:
-        got = jaccard.components(spark.createDataFrame(rows, "doc_id long, text string")).collect()
+        for rows in (rows, copies(60, 9)):
+            got = jaccard.components(spark.createDataFrame(rows, "doc_id long, text string")).collect()
+            assert collections.Counter(tuple(r) for r in got) == brute_components(rows)
     finally:
         spark.conf.set("spark.sql.shuffle.partitions", before)
-    assert collections.Counter(tuple(r) for r in got) == brute_components(rows)
 
 
 def test_members_of_dealt_columns_outlive_their_task():
-    h, a = np.zeros(3, np.uint64), np.arange(3)
-    n, room = np.full(3, 100), np.full(3, 80)
-    short = jaccard.SHORT_COLUMN
-    h, a, n, room = (np.repeat(x, short) if x is not a else np.arange(3 * short) for x in (h, a, n, room))
-    assert sorted(jaccard.column_pairs(h, a, n, room, np.ones(len(h), bool))[1]) == list(range(len(h)))
-    assert not len(jaccard.column_pairs(h, a, n, room, np.zeros(len(h), bool))[1])
+    a = np.arange(3 * jaccard.SHORT_COLUMN)
+    h, n, room = np.zeros(len(a), np.uint64), np.full(len(a), 100), np.full(len(a), 80)
+    _, _, long, members, _ = jaccard.column_pairs(h, a, n, room, np.ones(len(a), bool))
+    assert sorted(members) == sorted(long) == list(range(len(a)))
+    _, _, long, members, _ = jaccard.column_pairs(h, a, n, room, np.zeros(len(a), bool))
+    assert sorted(long) == list(range(len(a))) and not len(members)
+
+
+def test_products_add_up():
+    """Counts over columns equal overlaps, with the least and most room seen."""
+    r = np.random.default_rng(4)
+    rows = {a: np.sort(r.choice(60, r.integers(5, 40), replace=False)) for a in range(12)}
+    h = np.concatenate([*rows.values()]).astype(np.uint64)
+    a = np.repeat(list(rows), [len(x) for x in rows.values()])
+    n = np.repeat([len(x) for x in rows.values()], [len(x) for x in rows.values()])
+    room = np.concatenate([len(x) - np.arange(len(x)) for x in rows.values()])
+    pairs, with_pivots, *_ = jaccard.column_pairs(h, a, n, room, np.zeros(len(h), bool))
+    got = jaccard.accumulated(pairs[:, 0], pairs[:, 1], True, a, n, room)
+    for x, y, count, top, low in zip(*(got[k] for k in ("a", "b", "count", "top", "low"))):
+        both = np.intersect1d(rows[x], rows[y])
+        rooms = [min(len(rows[x]) - np.searchsorted(rows[x], c), len(rows[y]) - np.searchsorted(rows[y], c)) for c in both]
+        assert count == len(both) and top == max(rooms) and low == min(rooms)
+    assert not len(with_pivots)
+
+
+def test_sets_are_those_of_the_words():
+    r = random.Random(8)
+    parts = ["a", "B", "b", "é", "É", "\xa0", " ", " ", "\t", "\n", "\x0b", "\x0c", "\r", "\x1c", "\x00", "日", "x" * 9, "y" * 70]
+    made = ["".join(r.choice(parts) for _ in range(r.randrange(60))) for _ in range(1500)] + [None, "", " ", "\x00", "\x00\x00"]
+    names: dict = {}
+    for text, own in zip(made, jaccard.shingle_sets(pa.array(made, pa.string()))):
+        true = sets_of(text)
+        assert len(own) == len(true) and (np.diff(own.astype(object)) > 0).all()
+        assert names.setdefault(own.tobytes(), true) == true
+    assert len(names) == len({frozenset(x) for x in names.values()})
+
+
+def test_shared_passages_make_no_squares(spark, tmp_path):
+    """Texts that share a passage but don't link: as many products and pairs a
+    text when there are four times as many texts."""
+    def made(n):
+        shared = [f"s{i}" for i in range(60)]
+        rows = [(i, " ".join([f"o{i}x{k}" for k in range(20 + i % 9)] + shared + [f"p{i % (n // 4)}y{k}" for k in range(60)])) for i in range(n)]
+        df = spark.createDataFrame(rows, "doc_id long, text string")
+        counts = {}
+
+        class Counting(jaccard.Cuts):
+            def __call__(self, df, keep=False):
+                out = super().__call__(df, keep)
+                name = ",".join(df.columns)
+                counts[name] = counts.get(name, 0) + out.count()
+                return out
+
+        with Counting(spark) as cut:
+            found = jaccard.linked(df, cut)
+        assert found.select("best").distinct().count() == n
+        return counts
+
+    few, many = made(200), made(800)
+    assert few.keys() == many.keys()
+    assert all(many[k] <= 5 * max(few[k], 20) for k in few), (few, many)
 
 
 # Media
