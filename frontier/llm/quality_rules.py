@@ -8,8 +8,12 @@ Viterbi path labels every line; the share of word characters on content lines
 decides whether the text stays.
 
 The field is fitted by its exact log likelihood (forward-backward sums) to a
-bounded sample of labelled texts (``SAMPLE`` rows), whose lines take the text's
-quality label. Labelling covers every row and every line.
+bounded sample of labelled texts (``SAMPLE`` rows). Labels are given for whole
+texts, so the lines of a good text count as content and those of a bad one as
+boilerplate; for sequences whose labels change, runs of lines of good and bad texts
+are spliced in turn (``RUN`` lines on average), each run in its own order. The field
+learns from these mixed sequences and from the whole texts. Labelling covers every
+row and every line.
 
 Null texts count as empty; texts without words fail the base rules. With no
 labelled rows of either kind every line counts as content. Lines without a word
@@ -30,6 +34,7 @@ from frontier.llm.quality import labelled_sample
 
 SAMPLE = 4_000
 SEGMENT = 64
+RUN = 4
 CONTENT_SHARE = 0.5
 LEAST_WORDS = 10
 MOST_REPEATED = 20
@@ -109,7 +114,7 @@ def line_features(text: str) -> tuple[np.ndarray, np.ndarray]:
             sum(map(bytes.__eq__, words, words[1:])) / n, sum(w[-1] in b"#*$%&|<>!" for w in words) / n, line in seen,
         )
         seen.add(line)
-        weight[i] = size
+        weight[i] = size - np.count_nonzero(np.frombuffer(line, np.uint8) & 0xC0 == 0x80)
     bins = np.stack([np.searchsorted(e, out[:, j]) + _OFFSETS[j] for j, e in enumerate(_EDGES)], 1) if len(lines) else np.zeros((0, len(_BINS)), int)
     return bins, weight
 
@@ -144,21 +149,41 @@ class LineModel:
         return float(weight[self.label(bins) == 1].sum() / weight.sum()) if len(bins) else 0.0
 
 
-def fit(sequences: list[tuple[np.ndarray, int]], *, steps: int = 120, rate: float = 0.1, ridge: float = 1e-3) -> LineModel:
+def spliced(sequences: list[tuple[np.ndarray, int]], seed: int = 1) -> list[tuple[np.ndarray, np.ndarray]]:
+    """(features, label of each line): the texts themselves, and as many mixed ones
+    in which runs of lines of a good and of a bad text take turns."""
+    r = np.random.default_rng(seed)
+    of_label = [[b for b, y in sequences if y == c] for c in (0, 1)]
+    out = [(b, np.full(len(b), y)) for b, y in sequences]
+    if not all(of_label):
+        return out
+    for k in range(max(map(len, of_label))):
+        pair = [own[k % len(own)] for own in of_label]
+        at, turn, bins, gold = [0, 0], int(r.integers(2)), [], []
+        while at[turn] < len(pair[turn]):
+            upto = at[turn] + int(r.geometric(1 / RUN))
+            bins.append(pair[turn][at[turn] : upto])
+            gold.append(np.full(len(bins[-1]), turn))
+            at[turn], turn = upto, 1 - turn
+        out.append((np.concatenate(bins), np.concatenate(gold)))
+    return out
+
+
+def fit(sequences: list[tuple[np.ndarray, np.ndarray]], *, steps: int = 120, rate: float = 0.1, ridge: float = 1e-3) -> LineModel:
     """Gradient ascent on the log likelihood over segments of at most 64 lines,
     all segments at once."""
-    parts = [(b[a : a + SEGMENT], y) for b, y in sequences for a in range(0, len(b), SEGMENT)]
+    parts = [(b[a : a + SEGMENT], y[a : a + SEGMENT]) for b, y in sequences for a in range(0, len(b), SEGMENT)]
     model = LineModel(np.zeros(N_FEATURES), np.zeros(2), np.zeros((2, 2)))
-    if len({y for _, y in parts}) < 2:
+    if len(np.unique(np.concatenate([y for _, y in parts] or [np.zeros(0)]))) < 2:
         return model
     m, length = len(parts), max(len(b) for b, _ in parts)
     bins = np.zeros((m, length, len(_BINS)), np.int64)
     mask = np.zeros((m, length), bool)
     gold = np.zeros((m, length), np.int64)
     for i, (b, y) in enumerate(parts):
-        bins[i, : len(b)], mask[i, : len(b)], gold[i] = b, True, y
+        bins[i, : len(b)], mask[i, : len(b)], gold[i, : len(b)] = b, True, y
     of_class = np.array([(gold[:, 0] == c).sum() for c in (0, 1)])
-    weight = (m / (2 * of_class))[gold[:, 0]]
+    weight = (m / (2 * np.maximum(1, of_class)))[gold[:, 0]]
     flat = np.concatenate([model.weights, model.start, model.steps.ravel()])
     moment, square = np.zeros_like(flat), np.zeros_like(flat)
     for t in range(1, steps + 1):
@@ -203,7 +228,7 @@ def train(docs: DataFrame, labels: DataFrame, sample: int = SAMPLE) -> LineModel
         }
 
     got = map_columns(rows, "doc_id long, label int, bins array<int>", work).orderBy("doc_id", "bins").limit(sample).toArrow().to_pylist()
-    return fit([(np.array(r["bins"], int).reshape(-1, len(_BINS)), r["label"]) for r in got if r["bins"]])
+    return fit(spliced([(np.array(r["bins"], int).reshape(-1, len(_BINS)), r["label"]) for r in got if r["bins"]]))
 
 
 def apply_rules(docs: DataFrame, labels: DataFrame) -> DataFrame:

@@ -1,8 +1,10 @@
 """Secret scan: a battery of randomness tests over candidate strings.
 
 Base rules find assignments of secret-like names, access key ids and long
-hexadecimal runs. Beyond them, every other run of encoding letters is a
-candidate whose encoding is inferred (decimal, hexadecimal, base 32, letters of
+hexadecimal runs. Beyond them, every other run of encoding letters, ended by an
+equals sign that isn't padding, is a candidate, and so are its long parts between
+slashes, hyphens and underscores: names, paths and addresses stand around keys.
+A candidate's encoding is inferred (decimal, hexadecimal, base 32, letters of
 one case, base 62, base 64). Three tests look at the run's symbols as numbers
 of that alphabet:
 
@@ -15,7 +17,7 @@ distinguishable from ordinary writing: under the hypothesis "ordinary", the
 chi-squared statistic follows a non-central law whose non-centrality grows
 with the run's length, so a short run can never give a small p value. The
 Benjamini-Hochberg rule over all candidates of a text then bounds the share of
-false discoveries.
+false discoveries. Of a run and its parts, the run counts where it is found.
 
 Nulls count as empty texts; empty texts have no spans. Each input row gives one
 row, so repeated rows repeat. Positions are code points, ends exclusive.
@@ -41,7 +43,9 @@ KINDS = ("assign", "access", "hex", "random")
 ASSIGN_LEAST, ACCESS_LEAST = 12, 18
 NAMES = ("password", "passwd", "secret", "token", "apikey", "api_key")
 
-CANDIDATE = re.compile(r"[A-Za-z0-9+/_=-]{20,}")
+LEAST_CANDIDATE = 20
+RUN = re.compile(rf"[A-Za-z0-9+/_-]{{{LEAST_CANDIDATE},}}={{0,2}}")
+PARTS = [re.compile(rf"[A-Za-z0-9{more}]{{{LEAST_CANDIDATE},}}") for more in ("+/", "_-", "+")]
 FALSE_DISCOVERIES = 0.01
 LEAST_RANDOMNESS = 0.001
 
@@ -158,13 +162,32 @@ def base_spans(text: str) -> list[tuple[int, int, int]]:
     return sorted(spans)
 
 
+def candidates(text: str, base: list[tuple[int, int, int]]) -> list[tuple[int, int]]:
+    """(start, end) of runs that no base spans cover, each followed by its parts."""
+    found = []
+    for run in RUN.finditer(text):
+        at = run.start()
+        for start, _, end in base:
+            at = max(at, end) if start <= at else at
+        if at >= run.end():
+            continue
+        whole = (run.start(), run.start() + len(run[0].rstrip("=")))
+        parts = {p.span() for part in PARTS for p in part.finditer(text, *whole)} - {whole}
+        found += [run.span(), *sorted(parts, key=lambda p: (p[0], -p[1]))]
+    return found
+
+
 def scan(text: str | None) -> tuple[list[tuple[int, int, int]], list[tuple[int, int, int]]]:
     """Base spans and all spans of a text, each sorted by start, then kind."""
     text = text or ""
     base = base_spans(text)
-    runs = [m for m in CANDIDATE.finditer(text) if not any(s < m.end() and m.start() < e for s, _, e in base)]
-    keep = discoveries([ordinary_p(m[0]) for m in runs]) if runs else []
-    return base, sorted(base + [(m.start(), 3, m.end()) for m, kept in zip(runs, keep) if kept])
+    spans = candidates(text, base)
+    found, upto = [], -1
+    for (start, end), kept in zip(spans, discoveries([ordinary_p(text[a:b]) for a, b in spans])):
+        if kept and end > upto and not any(s <= start and end <= e for s, _, e in base):
+            found.append((start, KINDS.index("random"), end))
+            upto = end
+    return base, sorted(base + found)
 
 
 def joined(spans: list[tuple[int, int, int]]) -> str:

@@ -113,6 +113,28 @@ def test_false_discovery_rule():
     assert secrets.discoveries([]) == []
 
 
+def test_keys_are_found_where_they_stand():
+    """Behind names, in addresses, in paths: as often as between blanks."""
+    r = random.Random(5)
+    letters = "ABCDEFGHIJKLMNOPQRSTUVWXYZabcdefghijklmnopqrstuvwxyz0123456789"
+    forms = ["export DB_KEY=%s\n", "https://x.example/q?a=1&sig=%s&b=2", '{"key":"%s"}', "a/%s-x", "X=%s;", "https://x.example/files/%s/raw", "see %s here"]
+    for more in ("", "+/", "-_"):
+        for form in forms:
+            found = 0
+            for _ in range(60):
+                key = "".join(r.choice(letters + more) for _ in range(40))
+                text = "Some words before it. " + form % key + " and after."
+                at = text.index(key)
+                found += any(min(e, at + 40) - max(s, at) >= 30 for s, _, e in secrets.scan(text)[1])
+            assert found >= 53, (more, form, found)
+
+
+def test_a_key_around_a_base_span_is_still_tested():
+    key = "Zq7Rt0LmX9vB2cKp" + "0123456789abcdef0" + "Yw8NsJ4hGd3fUe6T"
+    text = f"so {key} it is"
+    assert any(s <= 3 and e >= 3 + len(key) for s, _, e in secrets.scan(text)[1])
+
+
 def test_secret_rows(odd):
     got = secrets.find_secrets(odd).collect()
     assert len(got) == odd.count()
@@ -243,6 +265,24 @@ def test_viterbi_is_the_best_of_all_paths():
         assert abs(score(model.label(bins).tolist()) - best) < 1e-9
 
 
+def test_line_labels_change_inside_a_text():
+    """The field learns from spliced texts and keeps the content part of a mixed one."""
+    r = random.Random(3)
+    prose = lambda: " ".join("".join(r.choice("abcdeiou") for _ in range(r.randrange(3, 9))) for _ in range(14)) + "."
+    menu = lambda: r.choice(["Home | News | $$$", "BUY NOW !!! ***", "Login | Cart | ###"])
+    texts_of = [("\n".join((prose if y else menu)() for _ in range(r.randrange(3, 12))), y) for y in (0, 1) * 60]
+    mixed = quality_rules.spliced([(quality_rules.line_features(t)[0], y) for t, y in texts_of])
+    assert sum(len(np.unique(y)) == 2 for _, y in mixed) >= 55
+    model = quality_rules.fit(mixed)
+    text = "\n".join([prose(), prose(), menu(), menu(), menu(), prose(), prose()])
+    assert model.label(quality_rules.line_features(text)[0]).tolist() == [1, 1, 0, 0, 0, 1, 1]
+
+
+def test_lines_weigh_their_code_points():
+    _, weight = quality_rules.line_features("ab cd\nдом é\n日本 語")
+    assert weight.tolist() == [4, 4, 3]
+
+
 def test_rules_take_odd_rows(odd, labels, docs):
     got = {(r["doc_id"], r["n_words"]): r for r in quality_rules.apply_rules(odd, labels).collect()}
     assert got[2, 0]["base_failed"] and not got[2, 0]["kept"] and got[6, 30_000]["base_failed"]
