@@ -6,6 +6,7 @@ import html
 import io
 import random
 import re
+import time
 import zlib
 
 import numpy as np
@@ -643,14 +644,44 @@ def test_boilerplate_goes():
 def test_template_classes(spark):
     made = lambda i: f"<html><body><div class='top'><ul>{'<li>x</li>' * i}</ul></div><div class='body'><p>{'word ' * 50 * i}</p></div></body></html>"
     pages = spark.createDataFrame([(i, f"http://h.example/{i}", made(i)) for i in range(1, 6)] + [(9, None, None), (9, None, None)], "page_id long, url string, html string")
-    found = html_extract.classes(html_extract.occurrences(pages)).where("host = 'h.example'").collect()
+    found = html_extract.classes(html_extract.markup(html_extract.occurrences(html_extract.with_weights(pages)))).where("host = 'h.example'").collect()
     once = {t["token"] for c in found if c["once"] for t in c["tokens"]}
-    assert "/html/body/div.body" in once and not any(t.endswith("/li") for t in once)
-    assert any(all("/li" in t["token"] for t in c["tokens"]) for c in found if not c["once"])
+    item = html_extract.path_id("html", "body", "div.top", "ul", "li")
+    assert html_extract.path_id("html", "body", "div.body") in once and item not in once
+    assert any(item in {t["token"] for t in c["tokens"]} for c in found if not c["once"])
     got = {(r["page_id"], r["text"]) for r in html_extract.extract(pages).collect()}
     assert (9, "") in got and (3, " ".join(["word"] * 150)) in got
 
 
+def test_template_is_deduced_without_telling_names(spark):
+    """Meaningless class names, no article; fixed text inside the main slot; and
+    copies of one page don't make its text a template."""
+    made = lambda i: (
+        f"<html><body><div class='x1'><a>Home</a> <a>Sport</a></div><div class='x2'><h1>Title {i}</h1><p>Share this now</p><p>{f'text{i} ' * 20}</p>"
+        f"<p>and more of {i}</p></div><div class='x3'>Subscribe to our letters</div><div class='x4'>Copyright, all rights</div></body></html>"
+    )
+    rows = [(i, f"http://h.example/{i}", made(i)) for i in range(8)] + [(100 + k, "http://h.example/0", made(0)) for k in range(30)]
+    inside = lambda i: f"<html><body><article class='side-effects'><p>Share this article now</p><section class='social-history'><p>own {i}</p></section></article></body></html>"
+    rows += [(200 + i, f"http://g.example/{i}", inside(i)) for i in range(8)]
+    got = {r["page_id"]: r["text"] for r in html_extract.extract(spark.createDataFrame(rows, "page_id long, url string, html string")).collect()}
+    for i in range(8):
+        assert got[i] == f"Title {i}\n\n" + " ".join([f"text{i}"] * 20) + f"\n\nand more of {i}"
+        assert got[200 + i] == f"own {i}"
+    assert all(got[100 + k] == got[0] for k in range(30))
+
+
+def test_odd_pages_take_linear_time():
+    began = time.time()
+    assert html_extract.text_of("<a " * 350_000) == ("<a " * 350_000).strip()
+    assert html_extract.text_of("<a \"'" * 200_000 + ">x").endswith("x")
+    deep = html_extract.parse("<div>" * 50_000 + "x" + "</span></div>" * 50_000)
+    assert max(d for _, _, d in deep.about.values()) == 50_000
+    assert len(html_extract.page_counts(deep)) >= 100_000
+    assert html_extract.text_of("<div>" * 50_000 + "x" + "</div>" * 50_000) == "x"
+    assert html_extract.text_of("<script>" * 200_000 + "x") == ""
+    assert time.time() - began < 30
+
+
 def test_slot_without_article_loses_no_text_of_its_own(spark):
     made = lambda i: (
         f"<html><body><div class='top'>Shop news</div><div class='content'><div class='lead'>lead {i} opens</div>"
