@@ -21,8 +21,9 @@ never made in full:
   of such a column, all its members stay until the least size is known.
 * The pairs that are left are counted exactly on whole sets, and linked rows are
   merged into components. Only then do long columns give their remaining pairs,
-  those of rows in different components, under the same bounds, in blocks of
-  bounded size. So no link between different components is lost, and no column's
+  those of rows in different components: bit signatures of whole sets bound each
+  one's overlap in place, in blocks of bounded size, and only pairs that pass are
+  made. So no link between different components is lost, and no column's
   pairs are all made.
 
 The order and the dealing of columns never change results, only the work.
@@ -64,6 +65,7 @@ BLOCK = 2048
 FLUSH_ENTRIES = 4_000_000
 BROADCAST_ROWS = 2_000_000
 SLICE_BYTES = 4_000_000
+MOST_PLACES = 1 << 14
 LANES = 8
 
 _MULTIPLIERS = [np.uint64(x) for x in (0x9E3779B97F4A7C15, 0xC2B2AE3D27D4EB4F, 0x165667B19E3779F9, 0xD6E8FEB86659FD93, 0xA0761D6478BD642F)]
@@ -507,54 +509,114 @@ def _members(facts: DataFrame) -> DataFrame:
     return whole.union(dealt.join(F.broadcast(least), "h").where(reaching).select("h", "a", "n", "room"))
 
 
-def _cross_pairs(members: DataFrame, labels: DataFrame, cut: Cuts) -> DataFrame:
-    """Pairs of long columns whose rows are in different components, in blocks."""
+def signature(hashes: np.ndarray) -> np.ndarray:
+    """Which places of a bit table the set's hashes fall on, as 64-bit words; eight
+    places a hash within bounds."""
+    size = min(MOST_PLACES, max(64, 1 << (8 * len(hashes) - 1).bit_length()))
+    places = np.zeros(size, np.uint8)
+    places[(hashes >> np.uint64(16)).astype(np.int64) & (size - 1)] = 1
+    return np.packbits(places, bitorder="little").view("<u8")
+
+
+def most_overlap(x: np.ndarray, y: np.ndarray, size_x: np.ndarray, size_y: np.ndarray) -> np.ndarray:
+    """Bounds of overlaps from rows of signatures: a place that only one set has
+    is a hash that the other one lacks. The wider signatures are folded."""
+    width = min(x.shape[1], y.shape[1])
+    x, y = (np.bitwise_or.reduce(v.reshape(len(v), -1, width), axis=1) for v in (x, y))
+    lacks_y, lacks_x = (np.bitwise_count(v).sum(1, dtype=np.int64) for v in (x & ~y, y & ~x))
+    return np.minimum(size_x - lacks_y, size_y - lacks_x)
+
+
+def _signatures(docs: DataFrame, rows: DataFrame, cut: Cuts) -> DataFrame:
+    """(a, places): signatures of the documents with these row keys."""
+
+    def work(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            own = [(digest(x), signature(x).tobytes()) for x in shingle_sets(batch.column(0))]
+            yield pa.RecordBatch.from_arrays([pa.array([x[0] for x in own], pa.int64()), pa.array([x[1] for x in own], pa.binary())], names=["a", "places"])
+
+    return cut(_texts_of(docs, rows).mapInArrow(work, "a long, places binary").dropDuplicates(["a"]))
+
+
+def _cross_pairs(docs: DataFrame, members: DataFrame, labels: DataFrame, classes: DataFrame, cut: Cuts) -> DataFrame:
+    """Pairs of long columns whose rows are in different components, as far as
+    room and signatures allow a link. A column's largest component meets all other
+    rows, and those meet each other, in blocks; nothing else is compared."""
     rows = members.join(labels.select(F.col("v").alias("a"), "component"), "a", "left").withColumn("component", F.coalesce("component", "a"))
     rows = cut(rows.select("h", "a", "component", "n", "room"))
-    spread = rows.groupBy("h").agg(F.min("component").alias("low"), F.max("component").alias("high"), F.count("*").alias("size"))
-    active = spread_join(rows, spread.where("low < high").select("h", F.ceil(F.col("size") / BLOCK).cast("int").alias("blocks")), "h")
-    own = active.withColumn("own", F.pmod(F.xxhash64("a"), F.col("blocks")).cast("int"))
-    dealt = own.withColumn("other", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)))
-    dealt = dealt.select("h", F.least("own", "other").alias("i"), F.greatest("own", "other").alias("j"), "own", "a", "component", "n", "room")
+    counts = rows.groupBy("h", "component").agg(F.count("*").alias("n"))
+    spread = counts.groupBy("h").agg(F.max(F.struct("n", "component")).alias("major"), F.sum("n").alias("size")).where("size > major.n")
+    blocks = lambda n: F.ceil(n / BLOCK).cast("int")
+    spread = spread.select("h", F.col("major.component").alias("major"), blocks(F.col("size") - F.col("major.n")).alias("others"), blocks(F.col("major.n")).alias("majors"))
+    active = cut(spread_join(rows, spread, "h"))
+    keys = cut(active.select(F.col("a").alias("digest")).distinct().join(classes, "digest").select(F.col("best.row").alias("row")))
+    known = spread_join(active, _signatures(docs, keys, cut), "a")
+    is_major = F.col("component") == F.col("major")
+    own = F.when(is_major, F.col("others") + F.pmod(F.xxhash64("a"), F.col("majors"))).otherwise(F.pmod(F.xxhash64("a"), F.col("others"))).cast("int")
+    every = F.sequence(F.lit(0), F.when(is_major, F.col("others")).otherwise(F.col("others") + F.col("majors")) - 1)
+    dealt = known.withColumn("own", own).withColumn("other", F.explode(every))
+    dealt = dealt.select("h", F.least("own", "other").alias("i"), F.greatest("own", "other").alias("j"), "own", "a", "component", "n", "room", "places")
 
     def work(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         got = [b for b in batches if b.num_rows]
         if not got:
             return
         h, i, j, side, a, component, n, room = (np.concatenate([b.column(k).to_numpy() for b in got]) for k in range(8))
+        places = [x for b in got for x in b.column(8)]
+        width = np.array([len(x.as_buffer()) // 8 for x in places])
         n, room = n.astype(np.int64), room.astype(np.int64)
         order = np.lexsort((j, i, h))
         change = (np.diff(h[order]) != 0) | (np.diff(i[order]) != 0) | (np.diff(j[order]) != 0)
         left_of, right_of, held = [], [], 0
 
-        def flush() -> Iterator[pa.RecordBatch]:
+        def bounded(x: np.ndarray, y: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+            keep = np.zeros(len(x), bool)
+            for shape in {*zip(width[x].tolist(), width[y].tolist())}:
+                at = np.flatnonzero((width[x] == shape[0]) & (width[y] == shape[1]))
+                for some in np.array_split(at, 1 + len(at) * max(shape) // 2_000_000):
+                    tables = []
+                    for rows_of, wide in zip((x[some], y[some]), shape):
+                        unique, back = np.unique(rows_of, return_inverse=True)
+                        tables.append(np.frombuffer(b"".join(places[r].as_py() for r in unique), "<u8").reshape(-1, wide)[back])
+                    most = most_overlap(*tables, n[x[some]], n[y[some]])
+                    keep[some] = most * (100 + THRESHOLD) >= THRESHOLD * (n[x[some]] + n[y[some]])
+            return x[keep], y[keep]
+
+        def flush() -> pa.RecordBatch:
             found = accumulated(np.concatenate(left_of), np.concatenate(right_of), False, a, n, room)
-            yield pa.RecordBatch.from_arrays([pa.array(found["a"]), pa.array(found["b"]), pa.array(found["n_a"].astype(np.int32)), pa.array(found["n_b"].astype(np.int32))], names=["a", "b", "n_a", "n_b"])
+            return pa.RecordBatch.from_arrays([pa.array(found["a"]), pa.array(found["b"]), pa.array(found["n_a"].astype(np.int32)), pa.array(found["n_b"].astype(np.int32))], names=["a", "b", "n_a", "n_b"])
 
         for group in np.split(order, np.flatnonzero(change) + 1):
             left = group[side[group] == i[group]]
             right = left if i[group[0]] == j[group[0]] else group[side[group] == j[group]]
             fits = may_link(room[left][:, None], n[left][:, None], room[right][None], n[right][None]) & (component[left][:, None] != component[right][None])
+            if i[group[0]] == j[group[0]]:
+                fits = np.triu(fits, 1)
             x, y = np.nonzero(fits)
-            left_of.append(left[x])
-            right_of.append(right[y])
+            x, y = bounded(left[x], right[y])
+            left_of.append(x)
+            right_of.append(y)
             held += len(x)
-            if held > 2_000_000:
-                yield from flush()
+            if held > 1_000_000:
+                yield flush()
                 left_of, right_of, held = [], [], 0
         if held:
-            yield from flush()
+            yield flush()
 
     made = dealt.repartition(_partitions(members.sparkSession), "h", "i", "j").mapInArrow(work, "a long, b long, n_a int, n_b int")
     return made.distinct()
 
 
-def _sets_of(docs: DataFrame, rows: DataFrame, cut: Cuts) -> DataFrame:
-    """(digest, hashes): the sets of the documents with these row keys. Beyond
-    ``BROADCAST_ROWS`` of them the texts are joined by key."""
+def _texts_of(docs: DataFrame, rows: DataFrame) -> DataFrame:
+    """(text) of the documents with these row keys. Beyond ``BROADCAST_ROWS`` of
+    them the texts are joined by key."""
     few = rows.count() <= BROADCAST_ROWS
     keyed = docs.select(_row_key().alias("row"), "text")
-    own = keyed.join(F.broadcast(rows) if few else rows, "row", "left_semi").select("text")
+    return keyed.join(F.broadcast(rows) if few else rows, "row", "left_semi").select("text")
+
+
+def _sets_of(docs: DataFrame, rows: DataFrame, cut: Cuts) -> DataFrame:
+    """(digest, hashes): the sets of the documents with these row keys."""
 
     def work(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
@@ -562,7 +624,7 @@ def _sets_of(docs: DataFrame, rows: DataFrame, cut: Cuts) -> DataFrame:
                 own = list(shingle_sets(batch.column(0).slice(at, 500)))
                 yield pa.RecordBatch.from_arrays([pa.array([digest(x) for x in own], pa.int64()), pa.array([x.tobytes() for x in own], pa.binary())], names=["digest", "hashes"])
 
-    return cut(own.mapInArrow(work, "digest long, hashes binary").dropDuplicates(["digest"]))
+    return cut(_texts_of(docs, rows).mapInArrow(work, "digest long, hashes binary").dropDuplicates(["digest"]))
 
 
 def overlap(x: np.ndarray, y: np.ndarray) -> int:
@@ -626,7 +688,7 @@ def linked(docs: DataFrame, cut: Cuts) -> DataFrame:
     classes = cut(rows.groupBy("digest").agg(F.min(F.struct(F.col("doc_id").isNull().alias("no_id"), "doc_id", "row")).alias("best")))
     links = _counted(own, pairs, classes, cut)
     labels = star_components(links.select(F.col("a").alias("src"), F.col("b").alias("dst")), cut)
-    crossing = _cross_pairs(_members(facts), labels, cut).join(pairs, ["a", "b"], "left_anti")
+    crossing = _cross_pairs(own, _members(facts), labels, classes, cut).join(pairs, ["a", "b"], "left_anti")
     crossing = crossing.join(sums.select("a", "b", "count", "low"), ["a", "b"], "left").withColumn("count", F.coalesce("count", F.lit(0)))
     more = cut(_within_bounds(crossing, long))
     if not more.isEmpty():

@@ -538,6 +538,19 @@ def test_products_add_up():
     assert not len(with_pivots)
 
 
+def test_signatures_bound_overlaps():
+    r = np.random.default_rng(6)
+    for _ in range(300):
+        base = r.integers(0, 1 << 63, 400).astype(np.uint64)
+        x, y = (np.unique(r.choice(base, r.integers(1, 400))) for _ in range(2))
+        bound = jaccard.most_overlap(jaccard.signature(x)[None], jaccard.signature(y)[None], np.array([len(x)]), np.array([len(y)]))[0]
+        true = jaccard.overlap(x, y)
+        assert true == len(np.intersect1d(x, y)) <= bound
+    base = r.integers(0, 1 << 63, 500).astype(np.uint64)
+    x, y = np.sort(base[:400]), np.sort(base[100:])
+    assert jaccard.most_overlap(jaccard.signature(x)[None], jaccard.signature(y)[None], np.array([400]), np.array([400]))[0] <= 325
+
+
 def test_sets_are_those_of_the_words():
     r = random.Random(8)
     parts = ["a", "B", "b", "é", "É", "\xa0", " ", " ", "\t", "\n", "\x0b", "\x0c", "\r", "\x1c", "\x00", "日", "x" * 9, "y" * 70]
