@@ -13,13 +13,18 @@ def bucket(v: Column | str) -> Column:
     return F.bitmap_bucket_number(v)
 
 
-def build(vertices: DataFrame) -> DataFrame:
-    """(graph_id, bucket, bits) of the vertices' column v."""
-    return vertices.groupBy("graph_id", bucket("v").alias("bucket")).agg(F.bitmap_construct_agg(F.bitmap_bit_position("v")).alias("bits"))
+def build(vertices: DataFrame, keys: tuple[str, ...] = ("graph_id",)) -> DataFrame:
+    """(keys, bucket, bits) of the vertices' column v."""
+    return vertices.groupBy(*keys, bucket("v").alias("bucket")).agg(F.bitmap_construct_agg(F.bitmap_bit_position("v")).alias("bits"))
+
+
+def merged(rows: DataFrame, keys: tuple[str, ...] = ("graph_id",)) -> DataFrame:
+    """One row for each bucket of the given rows."""
+    return rows.groupBy(*keys, "bucket").agg(F.bitmap_or_agg("bits").alias("bits"))
 
 
 def merge(one: DataFrame, other: DataFrame) -> DataFrame:
-    return one.unionByName(other).groupBy("graph_id", "bucket").agg(F.bitmap_or_agg("bits").alias("bits"))
+    return merged(one.unionByName(other))
 
 
 def bit_at(bits: Column, v: Column) -> Column:
@@ -30,11 +35,14 @@ def bit_at(bits: Column, v: Column) -> Column:
     return byte.bitwiseAND(F.power(F.lit(2), position % 8).cast("int")) != 0
 
 
-def unvisited(candidates: DataFrame, bitmap: DataFrame, broadcast: bool) -> DataFrame:
-    """The candidates (graph_id, v, ...) whose bit isn't set."""
-    table = bitmap.withColumnRenamed("bits", "__bits")
-    joined = candidates.withColumn("bucket", bucket("v")).join(F.broadcast(table) if broadcast else table, ["graph_id", "bucket"], "left")
-    return joined.where(F.col("__bits").isNull() | ~bit_at(F.col("__bits"), F.col("v"))).drop("__bits", "bucket")
+def unvisited(candidates: DataFrame, bitmap: DataFrame, broadcast: bool, keys: tuple[str, ...] = ("graph_id",), place: Column | None = None) -> DataFrame:
+    """The candidates (keys, v, ...) whose bit isn't set; ``place`` is the number
+    under which the bitmap knows v."""
+    place = F.col("v") if place is None else place
+    table = bitmap.withColumnsRenamed({"bits": "bits_", "bucket": "bucket_"})
+    table = F.broadcast(table) if broadcast else table.hint("shuffle_hash")
+    joined = candidates.withColumn("bucket_", bucket(place)).join(table, [*keys, "bucket_"], "left")
+    return joined.where(F.col("bits_").isNull() | ~bit_at(F.col("bits_"), place)).select(*candidates.columns)
 
 
 def set_bits(bitmap: DataFrame) -> DataFrame:

@@ -11,7 +11,7 @@ from frontier.operators.components import star_components
 from frontier.operators.methods import bfs_multi
 from frontier.operators.search import BfsResult, Options, placed, search
 from frontier.plans.session import ensure_checkpoints, loop_settings, partitions
-from frontier.schema import as_edges
+from frontier.schema import BadGraph, as_edges
 
 
 def path_to(tree: DataFrame, target: int) -> list[int]:
@@ -60,8 +60,8 @@ def components(edges: DataFrame, method: str = "minlabel") -> DataFrame:
         tree = search(both, row[0], Options(method="bitmap"), prepared=True).tree
         parts.append(tree.select("v", F.lit(row[0]).cast("long").alias("component")).checkpoint())
         left = left.join(parts[-1], "v", "left_anti").checkpoint()
-    out = parts[0]
-    for part in parts[1:]:
+    out = edges.sparkSession.createDataFrame([], "v long, component long")
+    for part in parts:
         out = out.union(part)
     return out
 
@@ -101,11 +101,15 @@ def uniform_cost(edges: DataFrame, root: int, weight: str = "weight", *, priorit
     every improved vertex relaxes its edges. ``priority(v, cost)`` orders work:
     only the improved vertices of at most the median priority relax in a round,
     as best-first, greedy and goal-directed searches ask for; the costs are the
-    same."""
+    same. Edges with a null end are left out; null, negative or undefined weights
+    raise BadGraph, as does a search that is not done after ``max_rounds``."""
     spark = edges.sparkSession
     own = edges.select(F.col("src").cast("long").alias("src"), F.col("dst").cast("long").alias("dst"), F.col(weight).cast("double").alias("w"))
     with loop_settings(spark):
         parts = partitions(spark)
+        own = own.where("src is not null and dst is not null")
+        if not own.where("w is null or w < 0 or isnan(w)").isEmpty():
+            raise BadGraph("a weight is null, negative or undefined")
         own = own.groupBy("src", "dst").agg(F.min("w").alias("w")).repartition(parts, "src").checkpoint()
         best = spark.createDataFrame([(root, 0.0, True)], "v long, cost double, open boolean").repartition(parts, "v").checkpoint()
         for _ in range(max_rounds):
@@ -125,6 +129,9 @@ def uniform_cost(edges: DataFrame, root: int, weight: str = "weight", *, priorit
                 "v", F.when(better, F.col("offer")).otherwise(F.col("cost")).alias("cost"),
                 F.coalesce(better | (F.col("open") & F.col("worked").isNull()), F.lit(False)).alias("open"),
             ).repartition(parts, "v").checkpoint()
+        else:
+            if not best.where("open").isEmpty():
+                raise BadGraph(f"costs still fall after {max_rounds} rounds")
         return best.select("v", "cost")
 
 

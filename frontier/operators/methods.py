@@ -113,10 +113,11 @@ def bfs_sequential(edges: DataFrame, root: int, *, most_edges: int = KERNEL_EDGE
     return BfsResult(tree, claims, 0.0, "sequential", 0)
 
 
-def choose(n: int, m: int, *, bitmap_bytes: int = bits.BROADCAST_BYTES, kernel_edges: int = KERNEL_EDGES) -> str:
-    """Which method ``bfs_auto`` takes: one task's arrays for a small graph, the
-    broadcast bitmap while n/8 bytes stay small, else owners with channels."""
-    if m <= kernel_edges:
+def choose(n: int, m: int, *, bitmap_bytes: int = bits.BROADCAST_BYTES, kernel_edges: int = 0) -> str:
+    """Which method ``bfs_auto`` takes: the broadcast bitmap while n/8 bytes stay
+    small, else owners with channels. One task's arrays serve graphs of up to
+    ``kernel_edges`` edges where the caller asks for that."""
+    if kernel_edges and m <= kernel_edges:
         return "sequential"
     return "bitmap" if bits.working_set(n)["bitmap_bytes"] < bitmap_bytes else "owner"
 

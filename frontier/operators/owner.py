@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 
@@ -23,16 +23,14 @@ def place(df: DataFrame, owners: int, key: str = "owner") -> DataFrame:
     return df.repartitionById(owners, key)
 
 
-def send(tuples: DataFrame, combine: bool, batch: int | None, parent: Column) -> DataFrame:
-    """What arrives at the receivers of (graph_id, source, owner, v, u, remote).
+def batched(tuples: DataFrame, batch: int) -> DataFrame:
+    """(source, home, batch_no, items): the tuples (source, home, graph_id, v, offer)
+    in batches of at most ``batch`` for each pair of owners. Tuples are numbered
+    and packed where their source's owner is."""
+    between = Window.partitionBy("source", "home").orderBy("graph_id", "v", "offer")
+    numbered = tuples.withColumn("batch_no", F.floor((F.row_number().over(between) - 1) / batch))
+    return numbered.groupBy("source", "home", "batch_no").agg(F.collect_list(F.struct("graph_id", "v", "offer")).alias("items"))
 
-    ``combine`` keeps one tuple per source owner and vertex; ``batch`` packs
-    tuples into arrays of at most so many and unpacks them at the receiver. The
-    batch number counts a task's own rows, so no batch needs more than a task."""
-    if combine:
-        tuples = tuples.groupBy("graph_id", "source", "owner", "v").agg(parent.alias("u"), F.max("remote").alias("remote"))
-    if batch and batch > 1:
-        numbered = tuples.withColumn("batch_no", F.floor(F.monotonically_increasing_id() / batch))
-        packed = numbered.groupBy("source", "owner", "batch_no").agg(F.collect_list(F.struct("graph_id", "v", "u", "remote")).alias("items"))
-        tuples = packed.select("source", "owner", F.inline("items"))
-    return tuples
+
+def unbatched(batches: DataFrame) -> DataFrame:
+    return batches.select("home", F.inline("items"))

@@ -4,37 +4,48 @@ All methods share one loop. A level expands the frontier along the edges, keeps
 targets not seen before, and gives each one parent. Methods differ in what comes
 before the level's exchange of candidates:
 
-* ``plain``: nothing; targets meet at their partition, then miss the visited set.
-* ``bitmap``: a test of the target's bit in the packed visited set, so that only
-  survivors are exchanged (``check_first``), or the test after the exchange.
-* ``owner``: edges inside an owner's block stay local; cut edges travel as
-  (child, parent) tuples through a channel, combined and batched, and are
+* ``plain``: nothing; targets meet at their home, then miss the visited set.
+* ``bitmap``: a test of the target's bit in the packed visited set, before the
+  exchange while the bitmap is small enough to broadcast (``check_first``), else
+  at the target's home; or after the claim.
+* ``owner``: edges inside an owner's block are claimed where they are; cut edges
+  travel as (child, parent) tuples through a channel, combined or batched, and are
   checked by the receiver (or by the sender as well).
 
-The edges stay where ``placed`` put them, by (graph_id, src); a level
-exchanges its combined candidates and places its new vertices by (graph_id, v),
-which is where the edges already are: they are never exchanged again. Every level is checkpointed, so a
-lost executor costs one level and plans keep their size. The loop ends when no
-instance has a frontier left anywhere. With ``min`` parents every method gives
-the same tree; a root's parent is null, since 0 is a vertex.
+Every vertex has a home, a partition number: its owner, or its id modulo the
+number of partitions. Edges are placed once at their source's home, sorted, and
+never move or are sorted again; the frontier, the visited set and the bits are at
+home as well, so joins with them need no exchange. Candidates are combined where
+they arise and exchanged once, which also places the new vertices (``owner``
+exchanges those once more, as they come from two sides). The edges of hubs, sources
+that fill more than half a partition, are placed at their targets' homes instead:
+a hub's frontier row is broadcast, at most two rows a partition, and its candidates
+need no exchange. Every level is checkpointed, so a lost executor costs one level
+and plans keep their size. The loop ends when no instance has a frontier left
+anywhere. With ``min`` parents every method gives the same tree; a root's parent
+is null, since 0 is a vertex.
 """
 
 from __future__ import annotations
 
+import contextlib
+import io
+import re
 import time
 from dataclasses import dataclass, field
 from functools import reduce
+from weakref import WeakKeyDictionary
 
 from pyspark.sql import Column, DataFrame, Observation
 from pyspark.sql import functions as F
 
 from frontier.operators import bitmap as bits
-from frontier.operators.owner import owner_of, send
+from frontier.operators.owner import batched, owner_of, unbatched
 from frontier.plans.session import loop_settings, partitions
 from frontier.schema import BadGraph, as_edges
 
 COMPACT_EVERY = 12
-MERGE_EVERY = 4
+LEAST_HUB = 10_000
 PARENT_RULES = ("min", "max", "any", "local_first")
 METHODS = ("plain", "bitmap", "owner")
 
@@ -55,6 +66,7 @@ class Options:
     check_remote: bool = False
     shared_graph: bool = False
     track_root: bool = False
+    count_exchanges: bool = False
 
     def __post_init__(self) -> None:
         if self.parent_rule not in PARENT_RULES or self.method not in METHODS or self.bitmap not in ("auto", "broadcast", "partitioned"):
@@ -83,126 +95,272 @@ class BfsResult:
         return vertices.select("v").join(own, "v", "left").withColumn("reached", F.col("level").isNotNull())
 
 
-def placed(edges: DataFrame, *, parts: int | None = None, dedup: bool = True) -> DataFrame:
-    """Edges where the loop wants them: partitioned by source, written once."""
+@dataclass(frozen=True)
+class Placing:
+    """How vertices have homes: ``by`` cyclic, block or hash over ``homes`` partitions."""
+
+    n: int
+    homes: int
+    by: str
+
+    def home(self, v: str | Column) -> Column:
+        v = F.col(v) if isinstance(v, str) else v
+        return F.pmod(v, F.lit(self.homes)).cast("int") if self.by == "cyclic" else owner_of(v, self.n, self.homes, self.by)
+
+    def local(self, v: str | Column) -> Column:
+        """The number of a vertex at home, dense for cyclic homes."""
+        v = F.col(v) if isinstance(v, str) else v
+        return F.floor(v / self.homes) if self.by == "cyclic" else v
+
+
+@dataclass(frozen=True)
+class Placed:
+    """Edges at their sources' homes; those of hubs at their targets' homes; and
+    for owners the edges inside blocks apart from those between them."""
+
+    placing: Placing
+    edges: DataFrame
+    cut: DataFrame | None
+    hubs: DataFrame | None
+    hub_list: DataFrame | None
+
+
+_PLACED: WeakKeyDictionary[DataFrame, Placed] = WeakKeyDictionary()
+_SOURCED = ("source", "graph_id", "src", "dst")
+
+
+def _facts(edges: DataFrame) -> tuple[int, int]:
+    """(largest id and one, edges); BadGraph for null or negative ids."""
+    bad = F.col("src").isNull() | F.col("dst").isNull() | (F.col("src") < 0) | (F.col("dst") < 0) | F.col("graph_id").isNull()
+    row = edges.agg(F.max(F.greatest("src", "dst")).alias("top"), F.count("*").alias("m"), F.count_if(bad).alias("bad")).first()
+    if row["bad"]:
+        raise BadGraph(f"{row['bad']} edges have null or negative ids")
+    return (row["top"] or 0) + 1, row["m"]
+
+
+def _at_home(df: DataFrame, placing: Placing, vertex: str, name: str = "home") -> DataFrame:
+    return df.withColumn(name, placing.home(vertex)).repartitionById(placing.homes, name)
+
+
+def _place(own: DataFrame, placing: Placing, m: int, hub_degree: int | None = None, channels_only: bool = False) -> Placed:
+    """``own`` has (graph_id, src, dst); ``channels_only`` counts all edges as cut."""
+    spark = own.sparkSession
+    most = hub_degree or max(LEAST_HUB, m // (2 * placing.homes))
+    busy = own.groupBy("graph_id", "src").agg(F.count("*").alias("degree")).where(F.col("degree") > most)
+    hubs = [(r["graph_id"], r["src"]) for r in busy.select("graph_id", "src").collect()] if m > most else []
+    at_targets = listed = None
+    if hubs:
+        # At most m / most pairs, two a partition.
+        listed = spark.createDataFrame(hubs, "graph_id long, src long")
+        at_targets = _at_home(own.join(F.broadcast(listed), ["graph_id", "src"], "left_semi"), placing, "dst").select("home", "graph_id", "src", "dst").checkpoint()
+        own = own.join(F.broadcast(listed), ["graph_id", "src"], "left_anti")
+    own = _at_home(own, placing, "src", "source").select(*_SOURCED).sortWithinPartitions("source", "graph_id", "src")
+    if placing.by == "cyclic" and not channels_only:
+        return Placed(placing, own.checkpoint(), None, at_targets, listed)
+    inside = F.lit(False) if channels_only else placing.home("dst") == F.col("source")
+    return Placed(placing, own.where(inside).checkpoint(), own.where(~inside).checkpoint(), at_targets, listed)
+
+
+def placed(edges: DataFrame, *, parts: int | None = None, dedup: bool = True, hub_degree: int | None = None) -> DataFrame:
+    """Edges where the loop wants them, written once. BadGraph for null or
+    negative ids. Sources of more than ``hub_degree`` edges are hubs."""
     spark = edges.sparkSession
     with loop_settings(spark):
         own = as_edges(edges)
+        n, m = _facts(own)
         own = own.dropDuplicates(["graph_id", "src", "dst"]) if dedup else own
         # A constant graph number would be folded into the partitioning and hide it.
-        own = own.withColumn("graph_id", F.col("graph_id").bitwiseOR(F.col("src").bitwiseAND(F.lit(0).cast("long"))))
-        return own.repartition(parts or partitions(spark), "graph_id", "src").sortWithinPartitions("src").checkpoint()
+        own = own.select(F.col("graph_id").bitwiseOR(F.col("src").bitwiseAND(F.lit(0).cast("long"))).alias("graph_id"), "src", "dst")
+        found = _place(own, Placing(n, parts or partitions(spark), "cyclic"), m, hub_degree)
+        frame = found.edges.select("graph_id", "src", "dst")
+        frame = frame if found.hubs is None else frame.unionByName(found.hubs.select("graph_id", "src", "dst"))
+    _PLACED[frame] = found
+    return frame
 
 
 def size_of(edges: DataFrame) -> int:
     """One more than the largest id."""
-    return (edges.agg(F.max(F.greatest("src", "dst"))).first()[0] or 0) + 1
+    return _PLACED[edges].placing.n if edges in _PLACED else (edges.agg(F.max(F.greatest("src", "dst"))).first()[0] or 0) + 1
 
 
-def _parent(rule: str, u: str = "u", remote: str = "remote") -> Column:
-    if rule == "min":
-        return F.min(u)
-    if rule == "max":
-        return F.max(u)
-    if rule == "any":
-        return F.any_value(u)
-    return F.min(F.struct(remote, u))[u]
+def exchanges_in(df: DataFrame) -> int:
+    """Exchanges of rows in the physical plan, broadcasts aside."""
+    with contextlib.redirect_stdout(io.StringIO()) as text:
+        df.explain()
+    return len(re.findall(r"(?<!Broadcast)(?<!Reused)Exchange (?:hash|range|round|shuffle|Single)", text.getvalue()))
 
 
 def search(edges: DataFrame, roots: DataFrame | int, options: Options = Options(), *, prepared: bool = False, n: int | None = None) -> BfsResult:
     """Search from each row (graph_id, v) of ``roots``, or from one vertex of
-    graph 0. ``prepared`` edges come from ``placed``. A root that no edge knows
-    is a tree of its own."""
+    graph 0. ``prepared`` edges come from ``placed``; a search by owners places
+    them anew. A root that no edge knows is a tree of its own. Null or negative ids
+    in edges or roots raise BadGraph; empty edges give the roots alone."""
     spark = edges.sparkSession
-    if not prepared:
+    if not prepared or edges not in _PLACED:
         edges = placed(edges)
-    n = n if n is not None else size_of(edges)
+    own = _PLACED[edges]
+    n = max(own.placing.n, n or 0)
     with loop_settings(spark):
-        return _search(edges, roots, options, n)
+        if options.method == "owner" and (options.owners > 1 or options.force_channels):
+            m = edges.count() if own.hubs is not None else 0
+            # One owner has all homes.
+            placing = Placing(n, options.owners, options.owner_fn) if options.owners > 1 else own.placing
+            own = _place(edges.select("graph_id", "src", "dst"), placing, m, channels_only=options.force_channels)
+        return _search(spark, own, roots, options, n)
 
 
-def _search(edges: DataFrame, roots: DataFrame | int, o: Options, n: int) -> BfsResult:
-    spark, began = edges.sparkSession, time.time()
-    parts = partitions(spark)
+class _Rule:
+    """How offers for a vertex are made, compared and read."""
+
+    def __init__(self, o: Options):
+        rule = "min" if o.parent_rule == "local_first" else o.parent_rule
+        self.agg = {"min": F.min, "max": F.max, "any": F.any_value}[rule]
+        self.two = {"min": F.least, "max": F.greatest, "any": F.coalesce}[rule]
+        self.parts = ["remote"] * (o.parent_rule == "local_first") + ["u"] + ["root"] * o.track_root
+        self.track_root = o.track_root
+
+    def offer(self) -> Column:
+        return (F.col("u") if len(self.parts) == 1 else F.struct(*self.parts)).alias("offer")
+
+    def read(self) -> list[Column]:
+        """parent and, where it is tracked, root."""
+        own = (lambda c: F.col("offer")) if len(self.parts) == 1 else (lambda c: F.col(f"offer.{c}"))
+        return [own("u").alias("parent")] + [own("root").alias("root")] * self.track_root
+
+    def best(self, df: DataFrame, place: str) -> DataFrame:
+        return df.groupBy(place, "graph_id", "v").agg(self.agg("offer").alias("offer"))
+
+
+def _search(spark, own: Placed, roots: DataFrame | int, o: Options, n: int) -> BfsResult:
+    began, rule, placing = time.time(), _Rule(o), own.placing
+    owners = Placing(n, o.owners, o.owner_fn)
+    keys = ["home", "graph_id", "v"]
     if isinstance(roots, int):
         roots = spark.createDataFrame([(0, roots)], "graph_id long, v long")
-    keys = ["graph_id", "v"]
     kinds = dict(roots.dtypes)
-    start = roots.select(*(F.col(c) if kinds[c] == "bigint" else F.col(c).cast("long").alias(c) for c in keys))
-    if start.where("v is null or v < 0").limit(1).count():
+    start = roots.select(*(F.col(c) if kinds[c] == "bigint" else F.col(c).cast("long").alias(c) for c in ("graph_id", "v")))
+    if start.where("graph_id is null or v is null or v < 0").limit(1).count():
         raise BadGraph("a root is null or negative")
-    columns = ["graph_id", "v", "parent"] + ["root"] * o.track_root
+    extra = ["root"] * o.track_root
+    columns = [*keys, "parent", *extra]
     frontier = start.distinct().withColumn("parent", F.lit(None).cast("long"))
-    if o.track_root:
-        frontier = frontier.withColumn("root", F.col("v"))
+    frontier = frontier.withColumn("root", F.col("v")) if o.track_root else frontier
     seen = Observation()
-    frontier = frontier.select(*columns).repartition(parts, *keys).observe(seen, F.count("*").alias("n")).checkpoint()
+    frontier = _at_home(frontier.observe(seen, F.count("*").alias("n")), placing, "v").select(*columns).checkpoint()
     claims = [int(seen.get["n"])]
     levels = [frontier.withColumn("level", F.lit(0))]
     visited = [frontier.select(*keys)]
     packed, wide = None, False
+
+    def pack(before: DataFrame | None) -> tuple[DataFrame, bool]:
+        """The bits of all visited vertices, and whether they may be broadcast."""
+        all_bits = bits.build(frontier.withColumn("v", placing.local("v")), ("home", "graph_id"))
+        if before is not None:
+            both = before.unionByName(all_bits).repartitionById(placing.homes, "home")
+            all_bits = bits.merged(both, ("home", "graph_id"))
+        all_bits = all_bits.checkpoint()
+        return all_bits, o.bitmap == "broadcast" or o.bitmap == "auto" and all_bits.count() * bits.BYTES <= bits.BROADCAST_BYTES
+
+    def check(df: DataFrame, broadcast: bool) -> DataFrame:
+        return bits.unvisited(df, packed, broadcast, ("home", "graph_id"), placing.local("v"))
+
+    def expand(edges: DataFrame, place: str) -> DataFrame:
+        """(place, graph_id, v, offer) of the frontier's edges. Edges of hubs are
+        at their targets' homes and meet broadcast rows."""
+        mine = frontier.select(F.col("home").alias("home_"), F.col("graph_id").alias("graph_"), F.col("v").alias("u"), *extra)
+        on = [] if o.shared_graph else [F.col("graph_") == F.col("graph_id")]
+        on.append(F.col("u") == F.col("src"))
+        if place == "home":
+            listed = own.hub_list.select(F.col("graph_id").alias("graph_"), F.col("src").alias("u"))
+            listed = listed.drop("graph_").distinct() if o.shared_graph else listed
+            mine = F.broadcast(mine.join(F.broadcast(listed), listed.columns, "left_semi"))
+        else:
+            on, mine = [F.col("home_") == F.col("source"), *on], mine.hint("merge")
+        graph = F.col("graph_").alias("graph_id") if o.shared_graph else F.col("graph_id")
+        both = mine.join(edges, reduce(Column.__and__, on)).select(place, graph, F.col("dst").alias("v"), "u", *extra)
+        return both.withColumn("remote", owners.home("u") != owners.home("v")) if "remote" in rule.parts else both
+
     if o.method != "plain":
-        wide = o.bitmap == "broadcast" or o.bitmap == "auto" and bits.working_set(n)["bitmap_bytes"] < bits.BROADCAST_BYTES
-        packed = bits.build(frontier)
+        packed, wide = pack(None)
     observed = []
     while claims[-1] and (o.max_level is None or len(claims) <= o.max_level):
         if o.target is not None and len(levels) > 1 and levels[-1].where(F.col("v") == o.target).limit(1).count():
             break
-        reads, survivors, found = Observation(), Observation(), Observation()
-        own = frontier.select("graph_id", F.col("v").alias("u"), *(["root"] if o.track_root else []))
-        if o.shared_graph:
-            candidates = own.join(edges.drop("graph_id"), own["u"] == edges["src"])
-        else:
-            candidates = own.join(edges, (own["u"] == edges["src"]) & (own["graph_id"] == edges["graph_id"])).drop(edges["graph_id"])
-        candidates = candidates.select("graph_id", F.col("dst").alias("v"), "u", *(["root"] if o.track_root else []))
-        candidates = candidates.observe(reads, F.count("*").alias("n"))
-        check = lambda df: bits.unvisited(df, packed, wide)
-        if o.method == "owner":
-            of = lambda c: owner_of(c, n, o.owners, o.owner_fn)
-            both = candidates.withColumns({"source": of("u"), "owner": of("v")})
-            both = both.withColumn("remote", F.col("source") != F.col("owner"))
-            if o.owners == 1 and not o.force_channels:
-                arrived = check(both)
+        counts: dict[str, list[Observation]] = {}
+
+        def count(df: DataFrame, name: str, counts: dict = counts) -> DataFrame:
+            counts.setdefault(name, []).append(Observation())
+            return df.observe(counts[name][-1], F.count("*").alias("n"))
+
+        def offers(edges: DataFrame, place: str) -> DataFrame:
+            return count(expand(edges, place), "reads").select(place, "graph_id", "v", rule.offer())
+
+        def at_home(df: DataFrame) -> DataFrame:
+            return _at_home(df, placing, "v").select("home", "graph_id", "v", "offer")
+
+        before = o.method == "owner" or o.method == "bitmap" and o.check_first
+        sides = []
+        if own.cut is not None:
+            if not o.force_channels:
+                near = offers(own.edges, "source").withColumnRenamed("source", "home")
+                sides.append(rule.best(count(check(near, False), "survivors"), "home"))
+            far = offers(own.cut, "source")
+            if o.check_remote and wide:
+                far = check(far.withColumn("home", placing.home("v")), True).select("source", "graph_id", "v", "offer")
+            far = count(far, "tuples")
+            far = rule.best(far, "source") if o.combine else far
+            if o.batch and o.batch > 1:
+                packets = count(batched(far.withColumn("home", placing.home("v")), o.batch), "packets")
+                far = unbatched(packets.repartitionById(placing.homes, "home"))
             else:
-                through = F.lit(True) if o.force_channels else F.col("remote")
-                cut_edges = both.where(through).select("graph_id", "source", "owner", "v", "u", "remote")
-                cut_edges = check(cut_edges) if o.check_remote else cut_edges
-                arrived = check(send(cut_edges, o.combine, o.batch, _parent(o.parent_rule)).select("graph_id", "v", "u", "remote"))
-                if not o.force_channels:
-                    arrived = check(both.where(~F.col("remote"))).select("graph_id", "v", "u", "remote").unionByName(arrived)
-            candidates = arrived
+                far = at_home(count(far, "packets"))
+            sides.append(rule.best(count(check(far, False), "survivors"), "home"))
         else:
-            candidates = candidates.withColumn("remote", owner_of("u", n, o.owners, o.owner_fn) != owner_of("v", n, o.owners, o.owner_fn)) if o.parent_rule == "local_first" else candidates.withColumn("remote", F.lit(False))
-            if o.method == "bitmap" and o.check_first:
-                candidates = check(candidates)
-        candidates = candidates.observe(survivors, F.count("*").alias("n"))
-        if o.track_root:
-            best = F.max(F.struct("u", "root")) if o.parent_rule == "max" else F.min(F.struct("u", "root"))
-            claimed = candidates.groupBy(*keys).agg(best.alias("best")).select(*keys, F.col("best.u").alias("parent"), F.col("best.root").alias("root"))
-        else:
-            claimed = candidates.groupBy(*keys).agg(_parent(o.parent_rule).alias("parent"))
+            found = offers(own.edges, "source")
+            if before and wide:
+                found = count(check(found.withColumn("home", placing.home("v")), True), "survivors").select("source", "graph_id", "v", "offer")
+            if before and not wide:
+                found = count(check(at_home(found), False), "survivors")
+            else:
+                found = at_home(rule.best(found, "source"))
+            sides.append(rule.best(found, "home"))
+        if own.hubs is not None:
+            found = offers(own.hubs, "home")
+            found = count(check(found, False), "survivors") if before else found
+            sides.append(rule.best(found, "home"))
+        claimed = sides[0]
+        for side in sides[1:]:
+            other = side.withColumnRenamed("offer", "offer_")
+            claimed = claimed.hint("merge").join(other, keys, "full").select(*keys, rule.two("offer", "offer_").alias("offer"))
+        claimed = claimed.select(*keys, *rule.read())
+        if len(sides) > 1:
+            claimed = claimed.repartitionById(placing.homes, "home")
         if o.method == "plain":
-            claimed = claimed.join(reduce(DataFrame.unionByName, visited), keys, "left_anti")
-        elif o.method == "bitmap" and not o.check_first:
-            claimed = check(claimed)
-        frontier = claimed.select(*columns).repartition(parts, *keys)
-        exchanges = frontier._jdf.queryExecution().executedPlan().toString().count("Exchange hashpartitioning")
-        frontier = frontier.observe(found, F.count("*").alias("n")).checkpoint()
-        claims.append(int(found.get["n"]))
-        observed.append({"level": len(claims) - 2, "reads": int(reads.get.get("n", 0)), "survivors": int(survivors.get.get("n", 0)), "claims": claims[-1], "exchanges": exchanges})
+            # The counted rows keep the optimizer from testing candidates before they are combined.
+            claimed = count(claimed, "offered")
+            for old in visited:
+                claimed = claimed.hint("merge").join(old, keys, "left_anti")
+        elif not before:
+            claimed = check(claimed, False)
+        claimed = count(claimed.select(*columns), "claims")
+        exchanges = exchanges_in(claimed) if o.count_exchanges else None
+        frontier = claimed.checkpoint()
+        row = {"level": len(claims) - 1} | {name: sum(int(x.get["n"]) for x in own_counts) for name, own_counts in counts.items()}
+        row = {"survivors": row["reads"]} | row | ({"exchanges": exchanges} if o.count_exchanges else {})
+        claims.append(row["claims"])
+        observed.append(row)
         if not claims[-1]:
             break
         levels.append(frontier.withColumn("level", F.lit(len(claims) - 1)))
         visited.append(frontier.select(*keys))
         if len(visited) > COMPACT_EVERY:
-            visited = [reduce(DataFrame.unionByName, visited).repartition(parts, *keys).checkpoint()]
+            visited = [reduce(DataFrame.unionByName, visited).repartitionById(placing.homes, "home").checkpoint()]
         if len(levels) > COMPACT_EVERY:
             levels = [reduce(DataFrame.unionByName, levels).checkpoint()]
         if packed is not None:
-            packed = bits.merge(packed, bits.build(frontier))
-            packed = packed.checkpoint() if len(claims) % MERGE_EVERY == 0 else packed
+            packed, wide = pack(packed)
     claims = claims if claims[-1] else claims[:-1]
     tree = reduce(DataFrame.unionByName, levels)
-    tree = tree.select("graph_id", "v", F.col("level").cast("int").alias("level"), "parent", *(["root"] if o.track_root else []))
+    tree = tree.select("graph_id", "v", F.col("level").cast("int").alias("level"), "parent", *extra)
     name = o.method + ("" if o.method != "bitmap" or o.check_first else "_unchecked")
     return BfsResult(tree, claims, time.time() - began, name, n, observed)

@@ -10,7 +10,7 @@ from pyspark.sql import functions as F
 
 from frontier.functions import catalogue as fn
 from frontier.operators import bitmap as bits
-from frontier.operators.owner import owner_of, send
+from frontier.operators.owner import batched, owner_of
 from frontier.operators.search import placed, size_of
 from frontier.plans import oracle
 from frontier.plans.searches import GRAPHS, _n, bfs, level_metrics
@@ -236,8 +236,9 @@ add(
 def _batches(s: SparkSession, d: str) -> DataFrame:
     """Tuples of a channel, batched and unpacked again, as they arrive."""
     n = _n(s, d)
-    tuples = _expand(s, d, True).select(F.lit(0).cast("long").alias("graph_id"), owner_of("u", n, 3).alias("source"), owner_of("v", n, 3).alias("owner"), "v", "u", F.lit(True).alias("remote"))
-    return send(tuples.where("source <> owner"), False, 16, F.min("u")).groupBy("source", "owner").agg(F.count("*").alias("tuples"), F.sum("v").alias("total"))
+    tuples = _expand(s, d, True).select(F.lit(0).cast("long").alias("graph_id"), owner_of("u", n, 3).alias("source"), owner_of("v", n, 3).alias("home"), "v", F.col("u").alias("offer"))
+    packets = batched(tuples.where("source <> home"), 16)
+    return packets.select("source", "home", F.inline("items")).groupBy("source", F.col("home").alias("owner")).agg(F.count("*").alias("tuples"), F.sum("v").alias("total"))
 
 
 add(

@@ -16,10 +16,15 @@ LOOP = {"spark.sql.adaptive.enabled": "false", "spark.sql.requireAllClusterKeysF
 
 
 def ensure_checkpoints(spark: SparkSession) -> None:
-    """The cluster's folder counts; a local one is set only where none is."""
+    """The cluster's folder counts; a folder of this machine is set only where
+    none is and the master is local. On a cluster that raises."""
     context = spark.sparkContext
-    if not context.getCheckpointDir():
-        context.setCheckpointDir(spark.conf.get("spark.checkpoint.dir", None) or LOCAL_CHECKPOINTS)
+    if context.getCheckpointDir():
+        return
+    shared = spark.conf.get("spark.checkpoint.dir", None)
+    if not shared and not context.master.startswith("local"):
+        raise RuntimeError("spark.checkpoint.dir must name a folder that driver and executors share")
+    context.setCheckpointDir(shared or LOCAL_CHECKPOINTS)
 
 
 @contextmanager

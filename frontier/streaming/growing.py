@@ -3,12 +3,13 @@
 from __future__ import annotations
 
 import pandas as pd
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.errors import AnalysisException
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.streaming import StatefulProcessor, StatefulProcessorHandle, StreamingQuery
 
 from frontier.operators.search import Options, search
-from frontier.plans.session import ensure_checkpoints, loop_settings, partitions
+from frontier.plans.session import ensure_checkpoints
 from frontier.schema import as_edges
 from frontier.streaming.windows import LATENESS
 
@@ -31,52 +32,74 @@ def new_edges(stream: DataFrame, lateness: str = LATENESS) -> DataFrame:
 class GrowingSearch:
     """A search over edges that only ever get more.
 
-    Each batch of edges is appended to the edge table. Levels can only fall, so
-    the new edges' ends whose level improves are the seeds of a relaxation that
-    touches nothing else. Edges and levels live as tables under ``path``; the
-    number of the last batch taken is part of the levels' folder name, so a
-    batch that is replayed after a failure is written over, not counted twice.
+    Levels can only fall, so a batch's new edges whose target improves are the
+    seeds of a relaxation that reads only the blocks of edges and levels that it
+    reaches. Both live as tables under ``path``, a folder for each batch, parted by
+    vertex modulo ``blocks``: all edges of the batch, and the levels that it changed.
+    What is known of a vertex is the least of its stored levels. Which batches are done
+    is read from storage, so a search goes on after a restart; a batch that is replayed
+    is written over, and whatever came from it or later batches doesn't count. Edges
+    with a null end are left out; empty batches change nothing.
     """
 
-    def __init__(self, spark: SparkSession, path: str, root: int):
-        self.spark, self.path, self.root = spark, path.rstrip("/"), root
+    def __init__(self, spark: SparkSession, path: str, root: int, blocks: int = 64):
+        self.spark, self.path, self.root, self.blocks = spark, path.rstrip("/"), root, blocks
         ensure_checkpoints(spark)
-        self.batches: list[int] = []
 
-    def edges(self) -> DataFrame:
-        frames = [self.spark.read.parquet(f"{self.path}/edges/batch={b}") for b in self.batches]
-        out = frames[0]
-        for frame in frames[1:]:
-            out = out.union(frame)
-        return out.distinct()
+    def _block(self, column: str) -> Column:
+        return F.pmod(F.col(column), F.lit(self.blocks)).cast("int")
+
+    def _stored(self, kind: str, columns: str, before: int | None) -> DataFrame:
+        """A table's rows of the batches before the given one."""
+        schema = f"{columns}, batch long, block int"
+        try:
+            rows = self.spark.read.schema(schema).parquet(f"{self.path}/{kind}")
+            rows.schema  # noqa: B018
+        except AnalysisException as missing:
+            if missing.getCondition() != "PATH_NOT_FOUND":
+                raise
+            rows = self.spark.createDataFrame([], schema)
+        return rows if before is None else rows.where(F.col("batch") < before)
+
+    def _write(self, rows: DataFrame, vertex: str, kind: str, number: int) -> None:
+        rows.withColumn("block", self._block(vertex)).write.mode("overwrite").partitionBy("block").parquet(f"{self.path}/{kind}/batch={number}")
+
+    def edges(self, before: int | None = None) -> DataFrame:
+        return self._stored("edges", "src long, dst long", before).select("src", "dst", "block")
+
+    def _levels(self, before: int | None, blocks: list[int] | None = None) -> DataFrame:
+        rows = self._stored("levels", "v long, level int", before)
+        rows = rows if blocks is None else rows.where(F.col("block").isin(blocks))
+        rows = rows.select("v", "level")
+        if blocks is None or self.root % self.blocks in blocks:
+            rows = rows.union(self.spark.createDataFrame([(self.root, 0)], "v long, level int"))
+        return rows.groupBy("v").agg(F.min("level").alias("level"))
 
     def levels(self) -> DataFrame:
         """(v, level) after the last batch."""
-        if not self.batches:
-            return self.spark.createDataFrame([(self.root, 0)], "v long, level int")
-        return self.spark.read.parquet(f"{self.path}/levels/batch={self.batches[-1]}")
+        return self._levels(None)
+
+    def _touched(self, rows: DataFrame, column: str) -> list[int]:
+        return sorted(r[0] for r in rows.select(self._block(column)).distinct().collect())
 
     def take(self, batch: DataFrame, number: int) -> None:
         """Fold one micro-batch in; usable as a foreachBatch function."""
-        self.batches = [b for b in self.batches if b < number]
-        before = self.levels()
-        batch.select("src", "dst").distinct().write.mode("overwrite").parquet(f"{self.path}/edges/batch={number}")
-        self.batches.append(number)
-        edges, levels = self.edges(), before
-        with loop_settings(self.spark):
-            parts = partitions(self.spark)
-            edges = edges.repartition(parts, "src").checkpoint()
-            levels = levels.repartition(parts, "v").checkpoint()
-            new = self.spark.read.parquet(f"{self.path}/edges/batch={number}")
-            sources = new
-            while True:
-                offers = sources.join(levels, F.col("src") == F.col("v")).groupBy("dst").agg((F.min("level") + 1).cast("int").alias("offer"))
-                better = offers.join(levels.select(F.col("v").alias("dst"), "level"), "dst", "left").where("level is null or offer < level").select(F.col("dst").alias("v"), "offer").checkpoint()
-                if better.isEmpty():
-                    break
-                levels = levels.join(better, "v", "full").select("v", F.coalesce("offer", "level").alias("level")).repartition(parts, "v").checkpoint()
-                sources = edges.join(better.select(F.col("v").alias("src")), "src", "left_semi")
-            levels.write.mode("overwrite").parquet(f"{self.path}/levels/batch={number}")
+        self._write(batch.select(F.col("src").cast("long"), F.col("dst").cast("long")).where("src is not null and dst is not null").distinct(), "src", "edges", number)
+        new = self._stored("edges", "src long, dst long", number + 1).where(F.col("batch") == number).select("src", "dst").checkpoint()
+        changed = self.spark.createDataFrame([], "v long, level int")
+        sources = self._levels(number, self._touched(new, "src"))
+        steps = new
+        while True:
+            offers = steps.join(sources, F.col("src") == F.col("v")).groupBy("dst").agg((F.min("level") + 1).cast("int").alias("offer")).checkpoint()
+            near = self._levels(number, self._touched(offers, "dst")).union(changed).groupBy("v").agg(F.min("level").alias("known"))
+            better = offers.join(near, F.col("dst") == F.col("v"), "left").where("known is null or offer < known")
+            better = better.select(F.col("dst").alias("v"), F.col("offer").alias("level")).checkpoint()
+            if better.isEmpty():
+                break
+            changed = changed.union(better).groupBy("v").agg(F.min("level").alias("level")).checkpoint()
+            sources = better
+            steps = self.edges(number + 1).where(F.col("block").isin(self._touched(better, "v"))).select("src", "dst")
+        self._write(changed, "v", "levels", number)
 
     def start(self, stream: DataFrame, checkpoint: str) -> StreamingQuery:
         return stream.writeStream.foreachBatch(self.take).option("checkpointLocation", checkpoint).trigger(availableNow=True).start()
@@ -89,19 +112,19 @@ class GrowingSearch:
 class NextEvent(StatefulProcessor):
     """Keeps each user's last event and emits the edge to the next one. Events
     must reach it in the order of their times, as they do from ordered batches;
-    inside a batch they are sorted here."""
+    inside a batch they are sorted here, all frames of a user together."""
 
     def init(self, handle: StatefulProcessorHandle) -> None:
         self.last = handle.getValueState("last", "event_id long")
 
     def handleInputRows(self, key, rows, timers):
-        for frame in rows:
-            frame = frame.sort_values(["at", "event_id"])
-            ids = frame["event_id"].tolist()
-            before = [self.last.get()[0]] if self.last.exists() else []
-            chain = before + ids
-            self.last.update((chain[-1],))
-            yield pd.DataFrame({"src": chain[:-1], "dst": chain[1:]}, dtype="int64")
+        frames = [frame[["at", "event_id"]] for frame in rows if len(frame)]
+        if not frames:
+            return
+        ids = pd.concat(frames).sort_values(["at", "event_id"])["event_id"].tolist()
+        chain = ([self.last.get()[0]] if self.last.exists() else []) + ids
+        self.last.update((chain[-1],))
+        yield pd.DataFrame({"src": chain[:-1], "dst": chain[1:]}, dtype="int64")
 
     def close(self) -> None:
         pass

@@ -139,13 +139,13 @@ def test_many_searches(spark):
 
 
 def test_choice_of_method():
-    assert methods.choose(1000, 5000) == "sequential"
+    assert methods.choose(1000, 5000) == "bitmap" and methods.choose(1000, 5000, kernel_edges=5000) == "sequential"
     assert methods.choose(10**6, 10**9) == "bitmap"
     assert methods.choose(10**11, 10**12) == "owner"
 
 
 def test_auto_takes_every_way(spark, example):
-    for limits in ({}, {"kernel_edges": 1}, {"kernel_edges": 1, "bitmap_bytes": 0}):
+    for limits in ({}, {"kernel_edges": 100}, {"bitmap_bytes": 0}):
         assert rows(methods.bfs_auto(example, 0, owners=2, **limits).tree) == TREE
 
 
@@ -174,13 +174,52 @@ def test_settings_come_back(spark):
     assert {k: spark.conf.get(k, None) for k in LOOP} == before
 
 
-def test_edges_are_not_exchanged_again(spark, sf):
-    edges = placed(GRAPHS["part_supp"][0](spark, sf))
-    with loop_settings(spark):
-        front = spark.range(3).selectExpr("id % 2 as graph_id", "id as v").repartition(partitions(spark), "graph_id", "v").checkpoint()
-        own = front.hint("merge").join(edges, (F.col("v") == F.col("src")) & (front["graph_id"] == edges["graph_id"]))
-        plan = own.groupBy("dst").agg(F.min("src"))._jdf.queryExecution().executedPlan().toString()
-    assert plan.count("Exchange hashpartitioning") == 1
+@pytest.mark.parametrize("name", VARIANTS)
+def test_a_level_exchanges_once_and_owners_twice(spark, name):
+    own = placed(generators.uniform(spark, 300, 4))
+    found = search(own, 0, Options(count_exchanges=True, max_level=3, **VARIANTS[name]), prepared=True)
+    most = 2 if VARIANTS[name].get("owners", 1) > 1 else 1
+    assert len(found.observed) >= 3 and max(o["exchanges"] for o in found.observed) <= most
+
+
+def test_batches_are_sent_between_owners(spark):
+    """As many packets as the pairs of owners need for batches of k."""
+    edges = placed(generators.uniform(spark, 400, 6))
+    plain = search(edges, 0, Options(method="owner", owners=4, combine=False), prepared=True).observed
+    packed = search(edges, 0, Options(method="owner", owners=4, combine=False, batch=16), prepared=True).observed
+    for one, many in zip(plain, packed):
+        assert one["tuples"] == one["packets"] == many["tuples"]
+        assert many["tuples"] / 16 <= many["packets"] <= many["tuples"] / 16 + 12
+    combined = search(edges, 0, Options(method="owner", owners=4), prepared=True).observed
+    assert sum(o["packets"] for o in combined) < sum(o["tuples"] for o in combined)
+
+
+@pytest.mark.parametrize("options", [{}, {"method": "bitmap"}, {"method": "owner", "owners": 3}])
+def test_null_and_negative_ids_are_refused(spark, options):
+    for bad in ([(1, None)], [(None, 2)], [(2, -5)]):
+        with pytest.raises(BadGraph):
+            search(spark.createDataFrame([(0, 1), *bad], "src long, dst long"), 0, Options(**options))
+
+
+def test_hubs_are_split_over_their_targets(spark):
+    """A star whose centre has most edges: no task holds more than twice another."""
+    star = spark.range(1, 40_001).select(F.lit(0).cast("long").alias("src"), F.col("id").alias("dst")).union(spark.range(1, 500).selectExpr("id AS src", "id + 1 AS dst"))
+    own = placed(star, hub_degree=1000)
+    held = [r["count"] for r in own.groupBy(F.spark_partition_id()).count().collect()]
+    assert max(held) <= 2 * 40_000 / partitions(spark)
+    for name in ("plain", "bitmap", "bitmap_partitioned", "unchecked", "owners_2", "forced"):
+        found = search(own, 0, Options(**VARIANTS[name]), prepared=True)
+        assert found.claims == [1, 40_000] and found.observed[0]["reads"] == 40_000
+
+
+def test_odd_weights(spark):
+    chain = spark.createDataFrame([(i, i + 1, 1.0) for i in range(8)], "src long, dst long, weight double")
+    with pytest.raises(BadGraph):
+        derived.uniform_cost(chain, 0, max_rounds=3)
+    for w in (None, -1.0, float("nan")):
+        with pytest.raises(BadGraph):
+            derived.uniform_cost(spark.createDataFrame([(0, 1, w)], "src long, dst long, weight double"), 0)
+    assert derived.components(chain.limit(0), "bfs").count() == 0
 
 
 def test_stored_graphs(spark, sf, tmp_path):

@@ -1,5 +1,6 @@
 """Streams, table functions, the data source and the registry."""
 
+import pandas as pd
 import pytest
 from pyspark.sql import functions as F
 
@@ -71,6 +72,30 @@ def test_growing_search_equals_a_fresh_one(spark, feed, tmp_path):
     for number in (0, 1, 1, 2):  # batch 1 comes twice, as after a failure
         grown.take(parts.where(F.col("part") == number), number)
         assert grown.levels().exceptAll(grown.again()).isEmpty() and grown.again().exceptAll(grown.levels()).isEmpty()
+    # A restart knows all batches; an empty batch and null ends change nothing.
+    anew = growing.GrowingSearch(spark, f"{tmp_path}/grown", root)
+    assert anew.levels().count() == grown.levels().count() > 1
+    anew.take(parts.where("part < 0"), 3)
+    anew.take(spark.createDataFrame([(None, 1), (1, None)], "src long, dst long"), 4)
+    assert anew.levels().exceptAll(grown.again()).isEmpty() and grown.again().exceptAll(anew.levels()).isEmpty()
+
+
+def test_next_event_sorts_all_frames_of_a_user():
+    class Value:
+        kept = None
+        exists = lambda self: self.kept is not None
+        get = lambda self: self.kept
+
+        def update(self, value):
+            self.kept = value
+
+    processor = growing.NextEvent()
+    processor.last = Value()
+    frames = [pd.DataFrame({"at": [5, 1], "event_id": [50, 10]}), pd.DataFrame({"at": [3], "event_id": [30]})]
+    got = pd.concat(processor.handleInputRows((1,), iter(frames), None))
+    assert got.values.tolist() == [[10, 30], [30, 50]]
+    got = pd.concat(processor.handleInputRows((1,), iter([pd.DataFrame({"at": [9], "event_id": [90]})]), None))
+    assert got.values.tolist() == [[50, 90]]
 
 
 def test_deduplicated_edges(spark, feed, tmp_path):
