@@ -1,8 +1,9 @@
 """The corpus pipeline: five stages from documents to packed sequences.
 
 Every stage takes all rows that its predecessor kept, and all but the last
-return the columns of ``documents``. No SQL can express the trained stages, so
-the pipeline is tested against brute force instead.
+return the columns of ``documents``. No SQL can express the trained stages; each
+stage's operator is tested against brute force or held-out rows, the whole for its
+effects and on odd rows.
 """
 
 from __future__ import annotations

@@ -16,7 +16,7 @@ from pyspark.sql.pandas.types import to_arrow_schema
 from pyspark.sql.types import StructType
 
 #: ASCII white space: 0x20 and 0x09-0x0D, which is what bytes.split() splits at.
-LOCAL_CHECKPOINTS = "/tmp/checkpoints/frontier"
+LOCAL_CHECKPOINTS = "/tmp/checkpoints/frontier"  # local masters only
 
 
 def read(spark: SparkSession, sf_dir: str, table: str, *columns: str) -> DataFrame:
@@ -28,12 +28,14 @@ def read(spark: SparkSession, sf_dir: str, table: str, *columns: str) -> DataFra
 def shared_dir(spark: SparkSession) -> str:
     """A fresh path in the folder that driver and executors share.
 
-    The session's ``spark.checkpoint.dir`` counts; only where it is unset (tests
-    on one machine) a local folder is set as checkpoint folder.
+    The session's ``spark.checkpoint.dir`` counts; only where it is unset and the
+    master is local a folder of this machine is set. On a cluster that raises.
     """
     context = spark.sparkContext
     base = spark.conf.get("spark.checkpoint.dir", None) or context.getCheckpointDir()
     if not base:
+        if not context.master.startswith("local"):
+            raise RuntimeError("spark.checkpoint.dir must name a folder that driver and executors share")
         context.setCheckpointDir(LOCAL_CHECKPOINTS)
         base = context.getCheckpointDir()
     return f"{base.rstrip('/')}/frontier-{uuid.uuid4().hex}"
@@ -93,6 +95,20 @@ def map_columns(df: DataFrame, ddl: str | StructType, work: Callable[[dict[str,
     return df.mapInArrow(each, schema)
 
 
+def kept_rows(df: DataFrame, decide: Callable[[list], list[bool]]) -> DataFrame:
+    """The rows whose text ``decide`` keeps, with all columns as they were."""
+    at, names = df.columns.index("text"), df.columns
+    # Places instead of names on the way: a name may hold a dot.
+    own = df.toDF(*(f"c{i}" for i in range(len(names))))
+
+    def each(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            if batch.num_rows:
+                yield batch.filter(pa.array(decide(batch.column(at).to_pylist()), pa.bool_()))
+
+    return own.mapInArrow(each, own.schema).toDF(*names)
+
+
 def crc_text(column) -> F.Column:
     """crc32 of an id written as text, as the hold-out rules use it."""
     return F.crc32(column.cast("string").cast("binary"))

@@ -26,7 +26,7 @@ import numpy as np
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from frontier.llm.common import crc_text, map_columns
+from frontier.llm.common import crc_text, kept_rows, map_columns
 
 SAMPLE = 16_000
 FEATURES = (
@@ -226,4 +226,5 @@ def classify(docs: DataFrame, labels: DataFrame) -> DataFrame:
 
 def keep_good(docs: DataFrame, labels: DataFrame) -> DataFrame:
     """The rows that the classifier does not reject, columns as they were."""
-    return score(docs, train(docs, labels), tuple(docs.columns)).where("predicted = 1").select(*docs.columns)
+    model = train(docs, labels)
+    return kept_rows(docs, lambda texts: (model.score(np.array([features(t) for t in texts]).reshape(-1, len(FEATURES))) >= THRESHOLD).tolist())

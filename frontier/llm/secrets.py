@@ -230,9 +230,13 @@ def mask_secrets(docs: DataFrame, mark: str = "[SECRET]") -> DataFrame:
     """The table with its secrets replaced in ``text``, ``n_chars`` following
     where the table has it. Texts without secrets stay as they are."""
 
+    names = docs.columns
+    at = f"c{names.index('text')}"
+    # Places instead of names on the way: a name may hold a dot.
+    own = docs.toDF(*(f"c{i}" for i in range(len(names))))
+
     def work(batch: dict[str, list]) -> dict[str, list]:
-        batch["text"] = [masked(text, mark) for text in batch["text"]]
-        return batch
+        return batch | {at: [masked(text, mark) for text in batch[at]]}
 
-    out = map_columns(docs, docs.schema, work)
+    out = map_columns(own, own.schema, work).toDF(*names)
     return out.withColumn("n_chars", F.char_length("text").cast(docs.schema["n_chars"].dataType)) if "n_chars" in docs.columns else out

@@ -30,7 +30,7 @@ import numpy as np
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from frontier.llm.common import crc_text, cut, map_columns
+from frontier.llm.common import crc_text, cut, kept_rows, map_columns
 from frontier.llm.quality import labelled_sample
 
 SAMPLE = 12_000
@@ -38,7 +38,6 @@ THRESHOLD = 0.3
 WINDOW = 4
 LEAST_ODDS = 3.5
 LEAST_TEXTS = 3
-TERMS = 3_000
 
 # Verbs of reporting and forms of address in the four languages.
 REPORTING = frozenset("said says called quoted quote wrote reported word term sagte schrieb nannte wort dit disait appelait mot dijo llamó palabra".split())
@@ -221,7 +220,7 @@ def choose_terms(toxic: dict[str, int], clean: dict[str, int], n_toxic: int, n_c
         while more := [x for x in longer.get(g, []) if toxic[x] >= 0.9 * toxic[g]]:
             g = max(more, key=toxic.__getitem__)
         chosen.append((g.strip(), not g.endswith(" ")))
-    return sorted(set(chosen), key=lambda t: (-toxic.get(t[0] + " " * (not t[1]), 0), t))[:TERMS]
+    return sorted(set(chosen), key=lambda t: (-toxic.get(t[0] + " " * (not t[1]), 0), t))
 
 
 def fit_logistic(x: np.ndarray, y: np.ndarray, ridge: float = 1.0, steps: int = 30) -> np.ndarray:
@@ -245,23 +244,20 @@ def train(docs: DataFrame, labels: DataFrame, label: str = "toxic", sample: int
     if not n_toxic or not n_clean:
         return model
 
-    def counted(among: set[str] | None):
-        def work(batch: dict[str, list]) -> dict[str, list]:
-            total: Counter = Counter()
-            for text in batch["text"]:
-                own = grams(text or "")
-                total.update(own if among is None else own & among)
-            return {"gram": list(total), "n": list(total.values())}
-
-        return work
-
-    def counts(which: int, among: set[str] | None, least: int) -> dict[str, int]:
-        parts = map_columns(rows.where(F.col("label") == which).select("text"), "gram string, n long", counted(among))
-        total = parts.groupBy("gram").agg(F.sum("n").alias("n")).where(F.col("n") >= least).orderBy(F.desc("n"), "gram")
-        return {r["gram"]: r["n"] for r in total.limit(60_000).toArrow().to_pylist()}
-
-    toxic = counts(1, None, LEAST_TEXTS)
-    clean = counts(0, set(toxic), 1)
+    def counted(batch: dict[str, list]) -> dict[str, list]:
+        total: Counter = Counter()
+        for text, label in zip(batch["text"], batch["label"]):
+            total.update((g, label) for g in grams(text or ""))
+        return {"gram": [g for g, _ in total], "label": [y for _, y in total], "n": list(total.values())}
+
+    # Odds are taken where the grams are counted, so only strong ones are gathered:
+    # at most those of the sample's toxic texts, and none is cut off.
+    parts = map_columns(rows.select("text", "label"), "gram string, label int, n long", counted)
+    of = lambda which: F.sum(F.when(F.col("label") == which, F.col("n")).otherwise(0))
+    both = parts.groupBy("gram").agg(of(1).alias("toxic"), of(0).alias("clean")).where(F.col("toxic") >= LEAST_TEXTS)
+    odds = F.log((F.col("toxic") + 0.5) / (n_toxic + 1)) - F.log((F.col("clean") + 0.5) / (n_clean + 1))
+    strong = both.where(odds >= LEAST_ODDS - 1e-9).toArrow().to_pylist()
+    toxic, clean = ({r["gram"]: r[which] for r in strong} for which in ("toxic", "clean"))
     model.terms = [(letters, wide, edits_allowed(letters, wide)) for letters, wide in choose_terms(toxic, clean, n_toxic, n_clean)]
     model.weights = [(1.0, 1.0)] * len(model.terms)
 
@@ -310,5 +306,9 @@ def classify(docs: DataFrame, labels: DataFrame) -> DataFrame:
 
 
 def drop_toxic(docs: DataFrame, labels: DataFrame) -> DataFrame:
-    """The rows that the model does not call toxic, columns as they were."""
-    return score(docs, train(docs, labels), tuple(docs.columns)).where("predicted = 0").select(*docs.columns)
+    """The rows that the model does not call toxic, columns as they were. Without
+    labelled rows of both kinds nothing is known to be toxic, and all rows stay."""
+    model = train(docs, labels)
+    if len(model.coefficients) == 1:
+        return docs
+    return kept_rows(docs, lambda texts: [p < THRESHOLD for p in model.score(texts)])

@@ -26,6 +26,29 @@ def test_stages_take_effect(spark, sf):
     assert {r["doc_id"] for r in packed} == kept["secret scan"]
 
 
+def test_stages_take_odd_rows_in_sequence(spark, sf):
+    """Nulls, empty and long texts, repeated rows, more columns with clashing and
+    dotted names; then no rows at all."""
+    rows = [(1, None), (None, "a b c d e f g"), (2, ""), (3, " \n\t "), (4, "one two three"), (5, "one two three"), (4, "one two three"), (6, "word " * 30_000)]
+    odd = spark.createDataFrame([(i, t, "en", "s", 1, 0.5, "x", 7, "y") for i, t in rows], "doc_id long, text string, lang string, source string, n_chars long, score double, predicted string, row int, `a.b` string")
+    for docs in (odd, odd.limit(0)):
+        now = docs
+        for name, stage in corpus_pipeline.STAGES[:4]:
+            after = stage(spark, now, sf)
+            assert after.columns == docs.columns, name
+            now = spark.createDataFrame(after.collect(), docs.schema)
+        packed = corpus_pipeline.STAGES[4][1](spark, now, sf)
+        assert packed.select("doc_id", "start").distinct().count() == packed.count() and (now.count() == 0) == (packed.count() == 0)
+
+
+def test_nothing_is_rejected_without_labels(spark, sf):
+    from frontier.llm import quality, toxicity
+
+    docs = spark.createDataFrame([(1, "you idiot"), (2, None)], "doc_id long, text string")
+    none = spark.read.parquet(f"{sf}/labels.parquet").limit(0)
+    assert toxicity.drop_toxic(docs, none).count() == quality.keep_good(docs, none).count() == 2
+
+
 def test_registered_names():
     found = queries.queries()
     assert [n for n in range(1, 11) if not any(name.startswith(f"op{n}_") for name in found)] == []
