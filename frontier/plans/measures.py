@@ -106,6 +106,23 @@ PUBLISHED = (
 )
 
 
+# Rates reported of the methods themselves, or implied by reported ratios
+# to published systems (2.4 and 5 times), as (method, class of graph, n, m, degree, edges
+# traversed, seconds); and the range of speedups by 64 threads over one.
+REPORTED = (
+    ("owners_64_threads", "uniform", 64_000_000, 512_000_000, 8, 504_000_000, 1.0),
+    ("owners_64_threads", "rmat", 200_000_000, 1_000_000_000, 5, 550_000_000, 1.0),
+    ("owners_64_threads_degree_50", "uniform", None, None, 50, 1_160_000_000, 1.0),
+)
+REPORTED_SPEEDUPS = (("least", 14), ("most", 24))
+
+
+def reported_runs(spark: SparkSession, sweep: bool = False) -> DataFrame:
+    """The reported figures in the shape of measured runs."""
+    rows = [[m, "any", t, None, 10**6, 10**6, 1.0 / x] for m, most in REPORTED_SPEEDUPS for t, x in ((1, 1), (64, most))] if sweep else [[m, w, 64, n, e, m_a, sec] for m, w, n, e, _, m_a, sec in REPORTED]
+    return spark.createDataFrame(rows, RUNS)
+
+
 def published_rates(spark: SparkSession) -> DataFrame:
     return spark.createDataFrame([list(r) for r in PUBLISHED], "system string, workload string, n long, m long, degree int, mes int")
 

@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+import math
+import time
 from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
@@ -36,14 +38,29 @@ def _scale(n: int) -> int:
     return max(1, (n - 1).bit_length())
 
 
+SCALE = "(SELECT greatest(1, ceil(log2(count(*))))::BIGINT FROM part)"
+SIDE = "(SELECT floor(sqrt(count(*)))::BIGINT FROM part)"
+CLIQUES = "(SELECT greatest(1, count(*) // 160) FROM part)"
+
+
+def _m(scale: str, per_vertex: int = 8) -> str:
+    return f"({per_vertex} * (1 << {scale}))"
+
+
+def _rmat(s: SparkSession, d: str, less: int = 0, **options) -> DataFrame:
+    """2**scale vertices, fewer by ``less`` powers of two, at the same number of edges."""
+    scale = _scale(_n(s, d))
+    return g.rmat(s, max(1, scale - less), 8 << scale, **options)
+
+
 #: Synthetic graphs sized by the part table at hand, as DataFrame code and SQL.
 SYNTHETIC: dict[str, tuple[Callable[[SparkSession, str], DataFrame], str]] = {
     **{f"uniform_d{k}": ((lambda k: lambda s, d: g.uniform(s, _n(s, d), k))(k), g.uniform_sql(PARTS, k)) for k in (8, 10, 16, 32, 50, 100)},
-    "rmat": (lambda s, d: g.rmat(s, 11, 8 << 11), g.rmat_sql(11, 8 << 11)),
-    "rmat_two_way": (lambda s, d: g.rmat(s, 11, 8 << 11, symmetric=True), g.rmat_sql(11, 8 << 11, symmetric=True)),
-    "grid8": (lambda s, d: g.grid(s, 40, 8), g.grid_sql(40, 8)),
-    "grid16": (lambda s, d: g.grid(s, 40, 16), g.grid_sql(40, 16)),
-    "clique": (lambda s, d: g.clique_chain(s, 12, 20), g.clique_chain_sql(12, 20)),
+    "rmat": (_rmat, g.rmat_sql(SCALE, _m(SCALE))),
+    "rmat_two_way": (lambda s, d: _rmat(s, d, symmetric=True), g.rmat_sql(SCALE, _m(SCALE), symmetric=True)),
+    "grid8": (lambda s, d: g.grid(s, math.isqrt(_n(s, d)), 8), g.grid_sql(SIDE, 8)),
+    "grid16": (lambda s, d: g.grid(s, math.isqrt(_n(s, d)), 16), g.grid_sql(SIDE, 16)),
+    "clique": (lambda s, d: g.clique_chain(s, max(1, _n(s, d) // 160), 20), g.clique_chain_sql(CLIQUES, 20)),
 }
 ALL = GRAPHS | SYNTHETIC
 
@@ -100,8 +117,9 @@ add(
 _ROOTS3 = "SELECT 0::BIGINT AS graph_id, unnest([0, 5, 9])::BIGINT AS v"
 add(
     "m7_multi_source",
-    lambda s, d: methods.bfs_multi(GRAPHS["knn8"][0](s, d), [0, 5, 9]).tree.select("graph_id", "v", "level", "parent"),
-    oracle.tree(GRAPHS["knn8"][1], _ROOTS3),
+    lambda s, d: methods.bfs_multi(GRAPHS["knn8"][0](s, d), [0, 5, 9]).tree,
+    f"""WITH RECURSIVE t AS MATERIALIZED ({oracle.tree(GRAPHS["knn8"][1], _ROOTS3)}), p(v, level, root) AS (SELECT v, level, v FROM t WHERE level = 0
+      UNION ALL SELECT t.v, t.level, p.root FROM t JOIN p ON t.parent = p.v AND t.level = p.level + 1) SELECT t.graph_id, t.v, t.level, t.parent, p.root FROM t JOIN p ON p.v = t.v""",
 )
 
 
@@ -165,7 +183,7 @@ def _many_roots(s: SparkSession, d: str) -> DataFrame:
 _COPIES = f"SELECT r.v AS graph_id, x.src, x.dst FROM ({GRAPHS['part_supp'][1]}) x, ({SQL['pick_roots']}) r"
 add("many_roots", _many_roots, oracle.levels(_COPIES, f"SELECT v AS graph_id, v FROM ({SQL['pick_roots']})"))
 add(
-    "concurrent_throughput",
+    "concurrent_coverage",
     lambda s, d: measures.coverage(_many_conv(s, d, "lockstep"), GRAPHS["conv_chain"][0](s, d)),
     oracle.coverage(GRAPHS["conv_chain"][1], _CONV_ROOTS),
 )
@@ -229,21 +247,71 @@ def _sweep_sql(parts: list[tuple[int | str, str]]) -> str:
     return " UNION ALL ".join(f"SELECT ({key})::BIGINT AS parameter, reached, depth, m, m_a FROM ({oracle.coverage(sql)})" for key, sql in parts)
 
 
-add("degree_sweep", lambda s, d: _sweep(s, [(k, g.uniform(s, 500, k)) for k in (10, 50, 100, 200)]), _sweep_sql([(k, g.uniform_sql(500, k)) for k in (10, 50, 100, 200)]))
-add("sens_n_uniform", lambda s, d: _sweep(s, [(n, g.uniform(s, n, 16_000 // n)) for n in (125, 500, 2000)]), _sweep_sql([(n, g.uniform_sql(n, 16_000 // n)) for n in (125, 500, 2000)]))
-add("sens_n_rmat", lambda s, d: _sweep(s, [(k, g.rmat(s, k, 16_384)) for k in (7, 9, 11)]), _sweep_sql([(k, g.rmat_sql(k, 16_384)) for k in (7, 9, 11)]))
+DEGREES, FEWER = (10, 50, 100, 200), (16, 4, 1)
+
+
+def _by_degree(s: SparkSession, d: str) -> list[tuple[int, DataFrame]]:
+    return [(k, g.uniform(s, _n(s, d) // 4, k)) for k in DEGREES]
+
+
+def _by_n(s: SparkSession, d: str) -> list[tuple[int, DataFrame]]:
+    """The same number of edges over fewer or more vertices."""
+    return [(_n(s, d) // f, g.uniform(s, _n(s, d) // f, 8 * f)) for f in FEWER]
+
+
+def _by_scale(s: SparkSession, d: str) -> list[tuple[int, DataFrame]]:
+    return [(_scale(_n(s, d)) - less, _rmat(s, d, less)) for less in (4, 2, 0)]
+
+
+add("degree_sweep", lambda s, d: _sweep(s, _by_degree(s, d)), _sweep_sql([(k, g.uniform_sql(f"({PARTS} // 4)", k)) for k in DEGREES]))
+add("sens_n_uniform", lambda s, d: _sweep(s, _by_n(s, d)), _sweep_sql([(f"{PARTS} // {f}", g.uniform_sql(f"({PARTS} // {f})", 8 * f)) for f in FEWER]))
+add("sens_n_rmat", lambda s, d: _sweep(s, _by_scale(s, d)), _sweep_sql([(f"{SCALE} - {less}", g.rmat_sql(f"({SCALE} - {less})", _m(SCALE))) for less in (4, 2, 0)]))
 add(
     "working_sets",
     lambda s, d: measures.working_sets(s, [1_000_000, 32_000_000], [1, 4]),
     """SELECT n, owners, ceil(ceil(n / owners) / 8)::BIGINT AS bitmap_bytes, (8 * ceil(n / owners))::BIGINT AS parent_bytes
        FROM (SELECT unnest([1000000, 32000000])::BIGINT AS n), (SELECT unnest([1, 4])::BIGINT AS owners)""",
 )
-add("published_rates", lambda s, d: measures.published_rates(s))
+_SYSTEMS = "(VALUES " + ", ".join("(" + ", ".join("NULL" if x is None else repr(x) for x in row) + ")" for row in measures.PUBLISHED) + ") p(system, workload, n, m, degree, mes)"
+add("published_rates", lambda s, d: measures.published_rates(s), f"SELECT system, workload, n::BIGINT AS n, m::BIGINT AS m, degree::INTEGER AS degree, mes::INTEGER AS mes FROM {_SYSTEMS}")
+_REPORTED = "(VALUES " + ", ".join(f"('{row[0]}', '{row[1]}', {row[5]}, {row[6]})" for row in measures.REPORTED) + ") r(method, workload, m_a, seconds)"
+add(
+    "reported_ratios",
+    lambda s, d: measures.compared(measures.reported_runs(s), s).select("method", "workload", "system", "own_mes", "mes", "ratio"),
+    f"SELECT method, workload, system, own_mes, mes::INTEGER AS mes, own_mes / mes AS ratio FROM (SELECT method, workload, m_a::BIGINT / seconds::DOUBLE / 1e6 AS own_mes FROM {_REPORTED}) JOIN {_SYSTEMS} USING (workload)",
+)
+add(
+    "scalability_labels",
+    lambda s, d: measures.speedup(measures.reported_runs(s, sweep=True)).groupBy("method").agg(F.avg("slope").alias("mean_slope")).select("method", "mean_slope", measures.scalability_label(F.col("mean_slope")).alias("label")),
+    """SELECT method, avg(slope) AS mean_slope, CASE WHEN avg(slope) >= 0.5 THEN 'good' WHEN avg(slope) >= 0.2 THEN 'moderate' ELSE 'poor' END AS label FROM (
+         SELECT method, (rate / first(rate) OVER w - lag(rate / one) OVER w) / (threads - lag(threads) OVER w) AS slope
+         FROM (SELECT method, threads, 1e6::DOUBLE / (1.0::DOUBLE / x) AS rate, 1e6::DOUBLE AS one FROM (VALUES """
+    + ", ".join(f"('{m}', {t}, {x}::DOUBLE)" for m, most in measures.REPORTED_SPEEDUPS for t, x in ((1, 1), (64, most)))
+    + """) v(method, threads, x)) WINDOW w AS (PARTITION BY method ORDER BY threads)) GROUP BY method""",
+)
 add(
     "probe_reads",
     lambda s, d: load(s, d, "lineitem", "l_partkey").join(load(s, d, "part", "p_partkey", "p_size"), F.col("l_partkey") == F.col("p_partkey")).agg(F.count("*").alias("reads"), F.sum("p_size").alias("total")),
     "SELECT count(*) AS reads, sum(p_size)::BIGINT AS total FROM lineitem JOIN part ON l_partkey = p_partkey",
 )
+_LOOKUPS = {"supplier": ("l_suppkey", "s_suppkey"), "part": ("l_partkey", "p_partkey"), "orders": ("l_orderkey", "o_orderkey")}
+
+
+def _lookups(s: SparkSession, d: str) -> DataFrame:
+    """The same reads against tables of rising size."""
+    out = []
+    for table, (ask, key) in _LOOKUPS.items():
+        held = load(s, d, table, key).withColumnRenamed(key, "k")
+        asked = load(s, d, "lineitem", ask).withColumnRenamed(ask, "k").join(held, "k").agg(F.count("*").alias("reads"), F.sum("k").alias("total"))
+        out.append(asked.crossJoin(held.agg(F.count("*").alias("rows"))).select(F.lit(table).alias("read"), "rows", "reads", "total"))
+    return out[0].union(out[1]).union(out[2])
+
+
+add(
+    "probe_reads_sweep",
+    _lookups,
+    " UNION ALL ".join(f"SELECT '{t}' AS read, (SELECT count(*) FROM {t}) AS rows, count(*) AS reads, sum({a})::BIGINT AS total FROM lineitem JOIN {t} ON {a} = {k}" for t, (a, k) in _LOOKUPS.items()),
+)
 for partial in (True, False):
     add(
         f"probe_counters_{'partial' if partial else 'raw'}",
@@ -274,6 +342,21 @@ add(
     f"""WITH RECURSIVE t AS MATERIALIZED ({oracle.tree(GRAPHS["knn8"][1])}), p(v, parent, level) AS (SELECT v, parent, level FROM t WHERE v = 400 UNION ALL SELECT t.v, t.parent, t.level FROM t JOIN p ON t.v = p.parent)
       SELECT count(*) AS vertices, min(v) AS least, max(level) AS steps FROM p""",
 )
+_PATH_SQL = f"""WITH RECURSIVE t AS MATERIALIZED ({oracle.tree(GRAPHS["knn8"][1])}), p(v, parent, level) AS (SELECT v, parent, level FROM t WHERE v = 400 UNION ALL SELECT t.v, t.parent, t.level FROM t JOIN p ON t.v = p.parent)"""
+add("shortest_path_0_to_400", lambda s, d: derived.shortest_path(GRAPHS["knn8"][0](s, d), 0, 400), f"{_PATH_SQL} SELECT level AS step, v FROM p")
+
+
+def _distances(s: SparkSession, d: str) -> DataFrame:
+    edges = placed(GRAPHS["part_supp"][0](s, d))
+    rows = [(t, derived.distance(edges, 0, t), derived.reachable(edges, 0, t)) for t in (0, 1, 7, 10**9)]
+    return s.createDataFrame(rows, "target long, distance int, reachable boolean")
+
+
+add(
+    "distances_from_0",
+    _distances,
+    f"SELECT target, level AS distance, level IS NOT NULL AS reachable FROM (SELECT unnest([0, 1, 7, 1000000000])::BIGINT AS target) LEFT JOIN ({oracle.tree(GRAPHS['part_supp'][1])}) ON v = target",
+)
 for name in ("cust_order", "doc_line", "page_href"):
     add(
         f"components_{name}",
@@ -330,3 +413,82 @@ add(
     f"""SELECT level, count(*) AS lines, sum(l_quantity::BIGINT)::BIGINT AS quantity FROM ({oracle.tree(GRAPHS["geo_tree"][1])}) t
       JOIN lineitem ON l_orderkey = t.v - 30 - (SELECT count(*) FROM customer) WHERE level = 3 GROUP BY level""",
 )
+
+
+# What the channel did send, and measured rates: the latter depend on the clock, so
+# they have no SQL.
+def _observed(s: SparkSession, d: str, **options) -> DataFrame:
+    edges = placed(GRAPHS["part_supp"][0](s, d))
+    found = search(edges, 0, Options(method="owner", owners=4, **options), prepared=True)
+    rows = [(r["level"], r["reads"], r["tuples"], r["packets"]) for r in found.observed]
+    return s.createDataFrame(rows, "level int, reads long, tuples long, packets long")
+
+
+for name, options, packets in (("batched", {"combine": False, "batch": 16}, "channel_batches"), ("unbatched", {"combine": False}, "remote_reads"), ("combined", {}, "channel_rows")):
+    add(
+        f"channel_observed_{name}",
+        lambda s, d, o=options: _observed(s, d, **o),
+        f"SELECT level, reads, remote_reads AS tuples, {packets} AS packets FROM ({oracle.level_metrics(ALL['part_supp'][1], SIZE)})",
+    )
+
+
+def timed(edges: DataFrame, method: str, graph: str, threads: int, options: Options = Options(method="bitmap"), parts: int | None = None) -> tuple:
+    """A row of RUNS: one search from a random root over edges placed before."""
+    own = placed(edges, parts=parts)
+    root = methods.pick_roots(own, 1).first()[0]
+    found = search(own, root, options, prepared=True)
+    row = measures.coverage(found.tree, own).first()
+    return method, graph, threads, found.n, row["m"], row["m_a"], found.seconds
+
+
+THREADS = (1, 2, 4, 8)
+
+
+def _thread_runs(s: SparkSession, d: str) -> DataFrame:
+    """One search by 1, 2, 4, 8 tasks at a time, on both classes of graph."""
+    made = {"uniform": g.uniform(s, _n(s, d), 8), "rmat": _rmat(s, d)}
+    return s.createDataFrame([timed(e, "bitmap", name, t, parts=t) for name, e in made.items() for t in THREADS], measures.RUNS)
+
+
+def _owner_runs(s: SparkSession, d: str) -> DataFrame:
+    return s.createDataFrame([timed(g.uniform(s, _n(s, d), 8), "owner", "uniform", k, Options(method="owner", owners=k)) for k in OWNERS], measures.RUNS)
+
+
+def _series(s: SparkSession, name: str, graphs: list[tuple[int, DataFrame]]) -> DataFrame:
+    return s.createDataFrame([timed(e, "bitmap", name, 0) for _, e in graphs], measures.RUNS)
+
+
+def _concurrent(s: SparkSession, d: str) -> DataFrame:
+    """Edges a second of 1, 2, 4, 8 searches at a time, from random roots."""
+    edges = placed(GRAPHS["part_supp"][0](s, d))
+    degrees = edges.groupBy(F.col("src").alias("v")).agg(F.count("*").alias("degree")).checkpoint()
+    out = []
+    for k in THREADS:
+        roots = methods.pick_roots(edges, k).select(F.col("v").alias("graph_id"), "v")
+        began = time.time()
+        tree = methods.bfs_many(edges, roots, shared_graph=True).tree
+        wall = time.time() - began
+        m_a = tree.join(degrees, "v").agg(F.sum("degree")).first()[0]
+        out.append((k, m_a, wall, m_a / wall))
+    return s.createDataFrame(out, "searches int, m_a long, seconds double, edges_per_s double")
+
+
+def _channel_cost(s: SparkSession, d: str) -> DataFrame:
+    """Seconds and nanoseconds a tuple of the ways to send over a channel."""
+    edges = placed(GRAPHS["part_supp"][0](s, d))
+    out = []
+    for name, options in (("unbatched", {"combine": False}), ("batched", {"combine": False, "batch": 16}), ("combined", {})):
+        found = search(edges, 0, Options(method="owner", owners=4, **options), prepared=True)
+        tuples = sum(r["tuples"] for r in found.observed)
+        out.append((name, tuples, sum(r["packets"] for r in found.observed), found.seconds, 1e9 * found.seconds / max(1, tuples)))
+    return s.createDataFrame(out, "channel string, tuples long, packets long, seconds double, ns_a_tuple double")
+
+
+add("rates_by_threads", lambda s, d: measures.speedup(_thread_runs(s, d)))
+add("rates_by_owners", lambda s, d: measures.speedup(_owner_runs(s, d)))
+add("rates_by_degree", lambda s, d: measures.sensitivity(_series(s, "uniform", _by_degree(s, d)), "m"))
+add("rates_by_n_uniform", lambda s, d: measures.sensitivity(_series(s, "uniform", _by_n(s, d)), "n"))
+add("rates_by_n_rmat", lambda s, d: measures.sensitivity(_series(s, "rmat", _by_scale(s, d)), "n"))
+add("rates_against_published", lambda s, d: measures.compared(_thread_runs(s, d).where("threads = 8"), s))
+add("concurrent_throughput", _concurrent)
+add("channel_cost", _channel_cost)

@@ -48,10 +48,10 @@ def rmat(spark: SparkSession, scale: int, m: int, seed: int = 42, shares: tuple[
     return edges.union(edges.select("graph_id", "dst", "src")) if symmetric else edges
 
 
-def rmat_sql(scale: int, m: int | str, seed: int = 42, shares: tuple[int, int, int, int] = RMAT, symmetric: bool = False) -> str:
+def rmat_sql(scale: int | str, m: int | str, seed: int = 42, shares: tuple[int, int, int, int] = RMAT, symmetric: bool = False) -> str:
     a, b, c, _ = shares
     one = f"""SELECT e, sum((r >= {a + b})::BIGINT << i)::BIGINT AS src, sum(((r >= {a} AND r < {a + b}) OR r >= {a + b + c})::BIGINT << i)::BIGINT AS dst
-              FROM (SELECT e, i, {_digits_sql(seed, 'e', 'i')} % 1000 AS r FROM (SELECT range AS e FROM range({m})), (SELECT range AS i FROM range({scale}))) GROUP BY e"""
+              FROM (SELECT e, i, {_digits_sql(seed, 'e', 'i')} % 1000 AS r FROM (SELECT range AS e FROM range({m})), (SELECT range AS i FROM range(({scale})::BIGINT))) GROUP BY e"""
     mirror = " UNION ALL SELECT 0::BIGINT, dst, src FROM q" if symmetric else ""
     return f"WITH q AS ({one}) SELECT 0::BIGINT AS graph_id, src, dst FROM q{mirror}"
 
@@ -64,10 +64,11 @@ def grid(spark: SparkSession, side: int, k: int = 8) -> DataFrame:
     return _edges(moved.where(f"r between 0 and {side - 1} and c between 0 and {side - 1}").select("src", (F.col("r") * side + F.col("c")).alias("dst")))
 
 
-def grid_sql(side: int, k: int = 8) -> str:
+def grid_sql(side: int | str, k: int = 8) -> str:
     values = ", ".join(f"({x}, {y})" for x, y in (OFFSETS_8 if k == 8 else OFFSETS_16))
-    return f"""SELECT 0::BIGINT AS graph_id, src, (r + x) * {side} + c + y AS dst FROM (SELECT range AS src, range // {side} AS r, range % {side} AS c FROM range({side * side})), (VALUES {values}) o(x, y)
-               WHERE r + x BETWEEN 0 AND {side - 1} AND c + y BETWEEN 0 AND {side - 1}"""
+    return f"""SELECT 0::BIGINT AS graph_id, src, (r + x) * s + c + y AS dst FROM (SELECT range AS src, range // s AS r, range % s AS c, s
+                 FROM range((({side}) * ({side}))::BIGINT), (SELECT ({side})::BIGINT AS s)), (VALUES {values}) o(x, y)
+               WHERE r + x BETWEEN 0 AND s - 1 AND c + y BETWEEN 0 AND s - 1"""
 
 
 def clique_chain(spark: SparkSession, cliques: int, size: int) -> DataFrame:
@@ -79,7 +80,7 @@ def clique_chain(spark: SparkSession, cliques: int, size: int) -> DataFrame:
     return _edges(inner.union(tie).union(tie.select("dst", "src")))
 
 
-def clique_chain_sql(cliques: int, size: int) -> str:
-    return f"""WITH t AS (SELECT range * {size} + {size - 1} AS src, (range + 1) * {size} AS dst FROM range({cliques - 1}))
-      SELECT 0::BIGINT AS graph_id, src, dst FROM (SELECT a.range AS src, a.range // {size} * {size} + i.range AS dst FROM range({cliques * size}) a, range({size}) i
+def clique_chain_sql(cliques: int | str, size: int) -> str:
+    return f"""WITH t AS (SELECT range * {size} + {size - 1} AS src, (range + 1) * {size} AS dst FROM range((({cliques}) - 1)::BIGINT))
+      SELECT 0::BIGINT AS graph_id, src, dst FROM (SELECT a.range AS src, a.range // {size} * {size} + i.range AS dst FROM range((({cliques}) * {size})::BIGINT) a, range({size}) i
         UNION ALL SELECT src, dst FROM t UNION ALL SELECT dst, src FROM t) WHERE src <> dst"""
