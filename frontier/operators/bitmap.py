@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+from functools import reduce
+
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
@@ -39,10 +41,10 @@ def unvisited(candidates: DataFrame, bitmap: DataFrame, broadcast: bool, keys: t
     """The candidates (keys, v, ...) whose bit isn't set; ``place`` is the number
     under which the bitmap knows v."""
     place = F.col("v") if place is None else place
-    table = bitmap.withColumnsRenamed({"bits": "bits_", "bucket": "bucket_"})
+    table = bitmap.select(*(F.col(k).alias(f"{k}_") for k in keys), F.col("bucket").alias("bucket_"), F.col("bits").alias("bits_"))
     table = F.broadcast(table) if broadcast else table.hint("shuffle_hash")
-    joined = candidates.withColumn("bucket_", bucket(place)).join(table, [*keys, "bucket_"], "left")
-    return joined.where(F.col("bits_").isNull() | ~bit_at(F.col("bits_"), place)).select(*candidates.columns)
+    on = [F.col(k) == F.col(f"{k}_") for k in keys] + [bucket(place) == F.col("bucket_"), bit_at(F.col("bits_"), place)]
+    return candidates.join(table, reduce(Column.__and__, on), "left_anti")
 
 
 def set_bits(bitmap: DataFrame) -> DataFrame:

@@ -215,7 +215,6 @@ class _Rule:
     def __init__(self, o: Options):
         rule = "min" if o.parent_rule == "local_first" else o.parent_rule
         self.agg = {"min": F.min, "max": F.max, "any": F.any_value}[rule]
-        self.two = {"min": F.least, "max": F.greatest, "any": F.coalesce}[rule]
         self.parts = ["remote"] * (o.parent_rule == "local_first") + ["u"] + ["root"] * o.track_root
         self.track_root = o.track_root
 
@@ -258,8 +257,11 @@ def _search(spark, own: Placed, roots: DataFrame | int, o: Options, n: int) -> B
         if before is not None:
             both = before.unionByName(all_bits).repartitionById(placing.homes, "home")
             all_bits = bits.merged(both, ("home", "graph_id"))
-        all_bits = all_bits.checkpoint()
-        return all_bits, o.bitmap == "broadcast" or o.bitmap == "auto" and all_bits.count() * bits.BYTES <= bits.BROADCAST_BYTES
+        rows = Observation()
+        all_bits = all_bits.observe(rows, F.count("*").alias("n")).checkpoint()
+        # A broadcast that was asked for is still refused beyond ten times the limit.
+        held = int(rows.get["n"]) * bits.BYTES
+        return all_bits, o.bitmap == "auto" and held <= bits.BROADCAST_BYTES or o.bitmap == "broadcast" and held <= 10 * bits.BROADCAST_BYTES
 
     def check(df: DataFrame, broadcast: bool) -> DataFrame:
         return bits.unvisited(df, packed, broadcast, ("home", "graph_id"), placing.local("v"))
@@ -314,13 +316,13 @@ def _search(spark, own: Placed, roots: DataFrame | int, o: Options, n: int) -> B
                 far = unbatched(packets.repartitionById(placing.homes, "home"))
             else:
                 far = at_home(count(far, "packets"))
-            sides.append(rule.best(count(check(far, False), "survivors"), "home"))
+            sides.append(rule.best(count(check(count(far, "arrived"), False), "survivors"), "home"))
         else:
             found = offers(own.edges, "source")
             if before and wide:
                 found = count(check(found.withColumn("home", placing.home("v")), True), "survivors").select("source", "graph_id", "v", "offer")
             if before and not wide:
-                found = count(check(at_home(found), False), "survivors")
+                found = count(check(count(at_home(found), "arrived"), False), "survivors")
             else:
                 found = at_home(rule.best(found, "source"))
             sides.append(rule.best(found, "home"))
@@ -329,19 +331,17 @@ def _search(spark, own: Placed, roots: DataFrame | int, o: Options, n: int) -> B
             found = count(check(found, False), "survivors") if before else found
             sides.append(rule.best(found, "home"))
         claimed = sides[0]
-        for side in sides[1:]:
-            other = side.withColumnRenamed("offer", "offer_")
-            claimed = claimed.hint("merge").join(other, keys, "full").select(*keys, rule.two("offer", "offer_").alias("offer"))
-        claimed = claimed.select(*keys, *rule.read())
         if len(sides) > 1:
-            claimed = claimed.repartitionById(placing.homes, "home")
+            # Not a join of the sides: its estimated size, a product, would square from level to level.
+            claimed = rule.best(reduce(DataFrame.unionByName, sides).repartitionById(placing.homes, "home"), "home")
+        claimed = claimed.select(*keys, *rule.read())
+        # Where rows are counted before a check, the optimizer can't move the check to before the exchange.
         if o.method == "plain":
-            # The counted rows keep the optimizer from testing candidates before they are combined.
             claimed = count(claimed, "offered")
             for old in visited:
                 claimed = claimed.hint("merge").join(old, keys, "left_anti")
         elif not before:
-            claimed = check(claimed, False)
+            claimed = check(count(claimed, "offered"), False)
         claimed = count(claimed.select(*columns), "claims")
         exchanges = exchanges_in(claimed) if o.count_exchanges else None
         frontier = claimed.checkpoint()

@@ -11,8 +11,9 @@ LOCAL_CHECKPOINTS = "/tmp/checkpoints/frontier"
 
 #: A checkpointed frame keeps its known partitioning only without adaptive
 #: execution, and joins on more columns than the partitioning's own count as
-#: co-partitioned only without the second setting.
-LOOP = {"spark.sql.adaptive.enabled": "false", "spark.sql.requireAllClusterKeysForCoPartition": "false"}
+#: co-partitioned only without the second setting. Constraints of a checkpointed
+#: frame live on in the next level's; inferring more of them only costs planning.
+LOOP = {"spark.sql.adaptive.enabled": "false", "spark.sql.requireAllClusterKeysForCoPartition": "false", "spark.sql.constraintPropagation.enabled": "false"}
 
 
 def ensure_checkpoints(spark: SparkSession) -> None:
