@@ -62,7 +62,7 @@ BITS_A_KEY = 16
 DEAL_ROWS = 65_536
 HOT_MOST = 100_000
 BLOCK = 2048
-FLUSH_ENTRIES = 4_000_000
+FLUSH_ENTRIES = 1_000_000
 BROADCAST_ROWS = 2_000_000
 SLICE_BYTES = 4_000_000
 MOST_PLACES = 1 << 14
