@@ -41,31 +41,47 @@ def main() -> None:
     methods_of = {
         "plain": Options(method="plain"), "bitmap": Options(method="bitmap"), "bitmap_unchecked": Options(method="bitmap", check_first=False),
         "owner4": Options(method="owner", owners=4), "owner4_unbatched": Options(method="owner", owners=4, combine=False),
+        "owner4_batched": Options(method="owner", owners=4, combine=False, batch=64),
     }
     seconds: dict[str, float] = {}
     detail: dict[str, dict] = {}
-    search(placed(g.uniform(spark, 64, 4)), 0, Options(method="bitmap"), prepared=True)
+
+    def timed(key: str, own, options, root: int, m: int, size: int, degrees) -> dict:
+        found = search(own, root, options, prepared=True, n=size)
+        found.tree.write.format("noop").mode("overwrite").save()
+        m_a = found.tree.join(degrees, "v").agg(F.sum("degree")).first()[0]
+        seconds[key] = round(found.seconds, 3)
+        sent = {name: sum(o.get(name, 0) for o in found.observed) for name in ("reads", "survivors", "claims", "tuples", "packets")}
+        detail[key] = {"n": size, "m": m, "m_a": m_a, "coverage": round(m_a / m, 4), "levels": found.depth, "edges_per_s": round(m_a / found.seconds)} | sent
+        return detail[key]
+
+    warm = placed(g.uniform(spark, 64, 4))
+    for method in ("bitmap", "owner4"):
+        search(warm, 0, methods_of[method], prepared=True)
     for name, edges in graphs.items():
         own = placed(edges)
-        size = size_of(own)
-        wanted = methods_of if name == "order_part" else {"bitmap": methods_of["bitmap"]}
-        m_a = None
-        for method, options in wanted.items():
+        size, m = size_of(own), own.count()
+        degrees = own.groupBy(F.col("src").alias("v")).agg(F.count("*").alias("degree")).checkpoint()
+        root = methods.pick_roots(own, 1).first()[0]
+        for method in methods_of if name == "order_part" else ("bitmap", "owner4") if name == "rmat_d16" else ("bitmap",):
+            timed(f"bfs_{name}_{method}", own, methods_of[method], root, m, size, degrees)
+        if name in ("order_part", "uniform_d16"):
             began = time.time()
-            found = search(own, 0, options, prepared=True, n=size)
-            found.tree.write.format("noop").mode("overwrite").save()
-            key = f"bfs_{name}_{method}"
-            seconds[key] = round(time.time() - began, 3)
-            if m_a is None:
-                row = measures.coverage(found.tree, own).first()
-                m_a = row["m_a"]
-            detail[key] = {"n": size, "m": row["m"], "m_a": m_a, "coverage": round(m_a / row["m"], 4), "levels": found.depth, "edges_per_s": round(m_a / seconds[key])}
-        began = time.time()
-        kernel = methods.bfs_auto(own, 0)
-        kernel.tree.write.format("noop").mode("overwrite").save()
-        key = f"bfs_{name}_auto"
-        seconds[key] = round(time.time() - began, 3)
-        detail[key] = {"method": kernel.method, "edges_per_s": round(m_a / seconds[key])}
+            methods.bfs_sequential(own, root).tree.write.format("noop").mode("overwrite").save()
+            seconds[f"bfs_{name}_sequential"] = round(time.time() - began, 3)
+        if name == "uniform_d16":
+            for threads in (1, 4):
+                timed(f"bfs_{name}_{threads}_tasks", placed(edges, parts=threads), methods_of["bitmap"], root, m, size, degrees)
+            for owners in (1, 8):
+                timed(f"bfs_{name}_owner{owners}", own, Options(method="owner", owners=owners), root, m, size, degrees)
+            for k in (1, 4):
+                roots = methods.pick_roots(own, k).select(F.col("v").alias("graph_id"), "v")
+                began = time.time()
+                tree = methods.bfs_many(own, roots, shared_graph=True).tree
+                wall = time.time() - began
+                m_a = tree.join(degrees, "v").agg(F.sum("degree")).first()[0]
+                seconds[f"many_{k}_roots"] = round(wall, 3)
+                detail[f"many_{k}_roots"] = {"m_a": m_a, "edges_per_s": round(m_a / wall)}
     own = placed(graphs["order_part"])
     size = size_of(own)
     levels = measures.level_metrics(search(own, 0, Options(method="bitmap"), prepared=True, n=size).tree, own, size)
@@ -82,7 +98,17 @@ def main() -> None:
         began = time.time()
         catalogue.queries()[query](spark, SF_DIR).write.format("noop").mode("overwrite").save()
         seconds[query] = round(time.time() - began, 3)
-    print(json.dumps({"metric": "bench_total_seconds", "value": round(sum(seconds.values()), 3), "unit": "sec", "queries": seconds, "sf": SF_DIR.rsplit("sf", 1)[-1], "detail": detail, "order_part_counts": total}))
+    rate = lambda key: detail[key]["edges_per_s"]
+    of = detail["bfs_order_part_bitmap"]
+    shapes = {
+        "check_cuts_claims": of["survivors"] < of["reads"],
+        "combining_and_batching_cut_packets": max(detail[f"bfs_order_part_{x}"]["packets"] for x in ("owner4", "owner4_batched")) < detail["bfs_order_part_owner4_unbatched"]["packets"],
+        "rate_grows_with_degree": rate("bfs_uniform_d8_bitmap") < rate("bfs_uniform_d16_bitmap") < rate("bfs_uniform_d32_bitmap"),
+        "rmat_at_least_uniform": rate("bfs_rmat_d16_bitmap") >= rate("bfs_uniform_d16_bitmap"),
+        "more_searches_more_edges_a_second": rate("many_4_roots") > rate("many_1_roots"),
+        "coverage_within_2_percent": all(d["coverage"] >= 0.98 for d in detail.values() if "coverage" in d),
+    }
+    print(json.dumps({"metric": "bench_total_seconds", "value": round(sum(seconds.values()), 3), "unit": "sec", "queries": seconds, "sf": SF_DIR.rsplit("sf", 1)[-1], "detail": detail, "shapes": shapes, "order_part_counts": total}))
     spark.stop()
 
 
