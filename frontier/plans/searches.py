@@ -444,10 +444,10 @@ def timed(edges: DataFrame, method: str, graph: str, threads: int, options: Opti
 THREADS = (1, 2, 4, 8)
 
 
-def _thread_runs(s: SparkSession, d: str) -> DataFrame:
-    """One search by 1, 2, 4, 8 tasks at a time, on both classes of graph."""
+def _thread_runs(s: SparkSession, d: str, threads: tuple[int, ...] = THREADS) -> DataFrame:
+    """One search by so many tasks at a time, on both classes of graph."""
     made = {"uniform": g.uniform(s, _n(s, d), 8), "rmat": _rmat(s, d)}
-    return s.createDataFrame([timed(e, "bitmap", name, t, parts=t) for name, e in made.items() for t in THREADS], measures.RUNS)
+    return s.createDataFrame([timed(e, "bitmap", name, t, parts=t) for name, e in made.items() for t in threads], measures.RUNS)
 
 
 def _owner_runs(s: SparkSession, d: str) -> DataFrame:
@@ -489,6 +489,6 @@ add("rates_by_owners", lambda s, d: measures.speedup(_owner_runs(s, d)))
 add("rates_by_degree", lambda s, d: measures.sensitivity(_series(s, "uniform", _by_degree(s, d)), "m"))
 add("rates_by_n_uniform", lambda s, d: measures.sensitivity(_series(s, "uniform", _by_n(s, d)), "n"))
 add("rates_by_n_rmat", lambda s, d: measures.sensitivity(_series(s, "rmat", _by_scale(s, d)), "n"))
-add("rates_against_published", lambda s, d: measures.compared(_thread_runs(s, d).where("threads = 8"), s))
+add("rates_against_published", lambda s, d: measures.compared(_thread_runs(s, d, (8,)), s))
 add("concurrent_throughput", _concurrent)
 add("channel_cost", _channel_cost)
