@@ -46,7 +46,7 @@ from pyspark.sql import functions as F
 from pyspark.sql.pandas.types import to_arrow_schema
 from pyspark.sql.types import StructType
 
-from frontier.llm.common import Cuts, fresh_name
+from frontier.llm.common import Cuts, arrow_rows, fresh_name
 from frontier.operators.components import star_components
 from frontier.operators.joins import spread_join
 
@@ -62,9 +62,11 @@ BITS_A_KEY = 16
 DEAL_ROWS = 65_536
 HOT_MOST = 100_000
 BLOCK = 2048
-FLUSH_ENTRIES = 1_000_000
+FLUSH_ENTRIES = 500_000
 BROADCAST_ROWS = 2_000_000
-SLICE_BYTES = 4_000_000
+SLICE_BYTES = 1_000_000
+#: Rows of texts, or of pairs with their sets, that a task holds at once.
+AT_ONCE = 1000
 MOST_PLACES = 1 << 14
 LANES = 8
 
@@ -706,7 +708,7 @@ def linked(docs: DataFrame, cut: Cuts) -> DataFrame:
 
 def components(docs: DataFrame) -> DataFrame:
     """(doc_id, n_shingles, component_id) per row of ``docs``."""
-    with Cuts(docs.sparkSession) as cut:
+    with arrow_rows(docs.sparkSession, AT_ONCE), Cuts(docs.sparkSession) as cut:
         found = linked(docs, cut)
     return found.select("doc_id", F.col("n").cast("long").alias("n_shingles"), F.when(F.col("best").isNull(), F.col("doc_id")).otherwise(F.col("best.doc_id")).alias("component_id"))
 
@@ -716,7 +718,7 @@ def one_of_each(docs: DataFrame) -> DataFrame:
     first by row key among equals; null ids come last. Empty texts all stay.
     Columns stay as they were, whatever their names."""
     key = fresh_name(docs, "row")
-    with Cuts(docs.sparkSession) as cut:
+    with arrow_rows(docs.sparkSession, AT_ONCE), Cuts(docs.sparkSession) as cut:
         found = linked(docs, cut)
         gone = cut(found.where(F.col("row") != F.col("best.row")).select(F.col("row").alias(key)).distinct(), keep=True)
         twice = cut(found.where("n > 0").groupBy("row").count().where("count > 1").select(F.col("row").alias(key)), keep=True)
