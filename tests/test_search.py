@@ -14,7 +14,7 @@ from frontier.plans.session import LOOP, loop_settings, partitions
 from frontier.plans.validate import validate_tree
 from frontier.schema import BadGraph, check_edges, densify
 from frontier.sources import files, generators
-from frontier.sources.tables import GRAPHS
+from frontier.sources.tables import GRAPHS, _nearest_in
 
 PAIRS = [(0, 1), (0, 4), (1, 2), (1, 5), (4, 5), (5, 6), (2, 6), (3, 7)]
 TREE = {(0, 0, None), (1, 1, 0), (4, 1, 0), (2, 2, 1), (5, 2, 1), (6, 3, 2)}
@@ -258,3 +258,20 @@ def test_speedup_and_labels(spark):
     assert measures.compared(runs.withColumn("graph", F.lit("uniform")), spark).count() > 0
     labels = spark.createDataFrame([(0.9,), (0.3,), (0.0,)], "s double").select(measures.scalability_label(F.col("s")).alias("l"))
     assert [r["l"] for r in labels.collect()] == ["good", "moderate", "poor"]
+
+
+def test_vectors_nearest_are_found_as_by_sums_in_order():
+    """Copies, ties, ids out of order and vectors without a norm among them."""
+    r = np.random.default_rng(2)
+    for n, copies in ((5, 1), (9, 1), (900, 300), (900, 1)):
+        ids, table = r.permutation(n) + 7, np.tile(r.normal(size=(-(-n // copies), 16)), (copies, 1))[:n]
+        if (n, copies) == (900, 1):
+            table[3], table[5], table[6, 0] = np.nan, 1e30, np.inf
+        with np.errstate(invalid="ignore"):
+            row, dst, score = _nearest_in(ids, table, ids[:40], table[:40], 8)
+            for i in range(min(40, n)):
+                want = np.zeros(n)
+                for j in range(16):
+                    want += table[i, j] * table[:, j]
+                best = [k for k in np.lexsort((ids, -want)) if ids[k] != ids[i] and want[k] > -np.inf][:8]
+                assert dst[row == i].tolist() == ids[best].tolist() and score[row == i].tolist() == want[best].tolist()
