@@ -275,3 +275,19 @@ def test_vectors_nearest_are_found_as_by_sums_in_order():
                     want += table[i, j] * table[:, j]
                 best = [k for k in np.lexsort((ids, -want)) if ids[k] != ids[i] and want[k] > -np.inf][:8]
                 assert dst[row == i].tolist() == ids[best].tolist() and score[row == i].tolist() == want[best].tolist()
+
+
+@pytest.mark.parametrize("rule", ["min", "max"])
+def test_deep_graphs_are_finished_in_one_task(spark, monkeypatch, rule):
+    """Of 700 levels only the first are jobs; the tree, counts and limits stay."""
+    pairs = [(i, j) for a in range(0, 1400, 2) for i in (a, a + 1) for j in (a + 2, a + 3) if j < 1400]
+    edges = placed(two_way(spark, [*pairs, (10**9, 10**9 + 1)]))
+    monkeypatch.setattr("frontier.operators.search.TASK_VERTICES", 2 * 10**9)
+    found = search(edges, 0, Options(method="bitmap", parent_rule=rule), prepared=True)
+    assert found.claims == [1, 2, 3, *[2] * 697] and len(found.observed) == 700 and found.observed[-1]["claims"] == 0
+    want = {v: (level, {"min": 0, "max": 1}[rule]) for level in range(2, 700) for v in (2 * level, 2 * level + 1)}
+    tree = {r["v"]: r for r in found.tree.collect()}
+    assert len(tree) == 1400 and all(tree[v]["level"] == level and tree[v]["parent"] == 2 * level - 2 + side for v, (level, side) in want.items())
+    assert {(o["reads"], o["survivors"], o["claims"]) for o in found.observed[20:600]} == {(8, 4, 2)}
+    assert search(edges, 0, Options(method="bitmap", max_level=40), prepared=True).depth == 40
+    assert search(edges, 0, Options(method="bitmap", target=100), prepared=True).depth == 50
