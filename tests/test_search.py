@@ -3,10 +3,11 @@
 import collections
 
 import numpy as np
+import pyarrow as pa
 import pytest
 from pyspark.sql import functions as F
 
-from frontier.operators import bitmap, derived, methods
+from frontier.operators import bitmap, derived, methods, spooled
 from frontier.operators.components import star_components
 from frontier.operators.search import Options, placed, search, size_of
 from frontier.plans import measures
@@ -291,3 +292,22 @@ def test_deep_graphs_are_finished_in_one_task(spark, monkeypatch, rule):
     assert {(o["reads"], o["survivors"], o["claims"]) for o in found.observed[20:600]} == {(8, 4, 2)}
     assert search(edges, 0, Options(method="bitmap", max_level=40), prepared=True).depth == 40
     assert search(edges, 0, Options(method="bitmap", target=100), prepared=True).depth == 50
+
+
+def test_a_search_in_one_task_has_no_limit_of_edges(spark, monkeypatch):
+    """Runs read a few at a time, several to a source, ids with large gaps."""
+    monkeypatch.setattr("frontier.operators.spooled.AT_ONCE", 3)
+    r = np.random.default_rng(3)
+    for gap in (1, 10**7):
+        pairs = (r.integers(0, 60, (200, 2)) * gap).tolist()
+        src, dst = np.array(pairs).T
+        batches = [pa.RecordBatch.from_arrays([pa.array(src[a : a + 50]), pa.array(dst[a : a + 50])], names=["src", "dst"]) for a in range(0, 200, 50)]
+        batches.append(pa.RecordBatch.from_arrays([pa.array([pairs[0][0]]), pa.array([spooled.START])], names=["src", "dst"]))
+        got = pa.Table.from_batches(list(spooled.Spool(iter(batches)).search(0, None, None, False))).to_pylist()
+        assert {(x["v"], x["level"], x["parent"]) for x in got} == brute([tuple(p) for p in pairs], pairs[0][0])
+    assert methods.bfs_sequential(generators.uniform(spark, 300_000, 16), 0).claims[0] == 1  # 4.8 million edges
+
+
+def test_recursion_has_no_limit_of_rows(spark):
+    wide = spark.range(1, 1_100_001).select(F.lit(0).cast("long").alias("src"), F.col("id").alias("dst"))
+    assert methods.bfs_recursive_sql(wide, 0, 1).count() == 1_100_001
