@@ -10,7 +10,7 @@ from pyspark.sql import functions as F
 from frontier.operators import bitmap, derived, methods, spooled
 from frontier.operators.components import star_components
 from frontier.operators.search import Options, placed, search, size_of
-from frontier.plans import measures
+from frontier.plans import measures, oracle, searches
 from frontier.plans.session import LOOP, loop_settings, partitions
 from frontier.plans.validate import validate_tree
 from frontier.schema import BadGraph, check_edges, densify
@@ -311,3 +311,18 @@ def test_a_search_in_one_task_has_no_limit_of_edges(spark, monkeypatch):
 def test_recursion_has_no_limit_of_rows(spark):
     wide = spark.range(1, 1_100_001).select(F.lit(0).cast("long").alias("src"), F.col("id").alias("dst"))
     assert methods.bfs_recursive_sql(wide, 0, 1).count() == 1_100_001
+
+
+@pytest.mark.parametrize("name", ["uniform_d8", "uniform_d100", "rmat", "rmat_two_way"])
+def test_searched_graphs_are_made_of_rows(spark, sf, name):
+    """Every row of lineitem is an edge, as in SQL; Spark reads that table."""
+    import duckdb
+
+    build, sql = searches.DRAWN[name]
+    for table in ("lineitem", "supplier"):
+        duckdb.sql(f"CREATE OR REPLACE VIEW {table} AS FROM '{sf}/{table}.parquet'")
+    edges = build(spark, sf)
+    assert any("lineitem" in file for file in edges.inputFiles())
+    got = collections.Counter(tuple(r) for r in edges.collect())
+    assert got == collections.Counter(duckdb.sql(sql).fetchall()) and sum(got.values()) == 6000 * (1 + (name == "rmat_two_way"))
+    assert searches.SQL[f"bfs_{name}"] == oracle.tree(sql)
