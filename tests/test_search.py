@@ -326,3 +326,15 @@ def test_searched_graphs_are_made_of_rows(spark, sf, name):
     got = collections.Counter(tuple(r) for r in edges.collect())
     assert got == collections.Counter(duckdb.sql(sql).fetchall()) and sum(got.values()) == 6000 * (1 + (name == "rmat_two_way"))
     assert searches.SQL[f"bfs_{name}"] == oracle.tree(sql)
+
+
+def test_runs_by_threads_make_a_graph_once(spark, sf, monkeypatch):
+    made = []
+    own = generators.uniform
+    monkeypatch.setattr(searches.g, "uniform", lambda *a: made.append(own(*a).withColumn("src", F.col("src") + F.lit(0))) or made[-1])
+    picked = []
+    pick = methods.pick_roots
+    monkeypatch.setattr(searches.methods, "pick_roots", lambda *a: picked.append(1) or pick(*a))
+    runs = searches._thread_runs(spark, sf, (1, 2)).collect()
+    assert len(made) == 1 and len(picked) == 2 and [r["threads"] for r in runs] == [1, 2, 1, 2]
+    assert runs[0]["m"] == runs[1]["m"] == made[0].distinct().count() and runs[0]["m_a"] == runs[1]["m_a"] > 0
