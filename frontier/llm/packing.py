@@ -92,7 +92,7 @@ def pieces(docs: DataFrame, vocabulary: str, window: int = WINDOW) -> DataFrame:
                 continue
             encode = encoder(vocabulary)
             rows = []
-            for doc_id, ids in zip(batch.column(0).to_pylist(), encode.encode_ended(batch.column(1).to_pylist())):
+            for doc_id, ids in zip(batch.column(0).to_pylist(), encode.encode_ended(batch.column(1))):
                 numbers = encode.numbers(ids).astype("<u4")
                 for start in range(0, len(numbers), window):
                     own = numbers[start : start + window]

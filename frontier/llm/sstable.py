@@ -235,7 +235,7 @@ def write_shards(docs: DataFrame, path: str, vocabulary: str, partitions: int |
                 draft = f"{folder}/.{name}.{uuid.uuid4().hex}"
                 sink = system.open_output_stream(draft)
                 writer = ShardWriter(sink, encode.width)
-            for doc_id, ids in zip(batch.column(0).to_pylist(), encode.encode_ended(batch.column(1).to_pylist())):
+            for doc_id, ids in zip(batch.column(0).to_pylist(), encode.encode_ended(batch.column(1))):
                 writer.add(key_of(doc_id), ids)
         if writer is not None:
             writer.close()

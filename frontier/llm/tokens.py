@@ -4,7 +4,9 @@ The byte-level vocabulary splits a text at every single line end between
 characters that aren't white space, and before every single blank between such.
 So a text is the concatenation of its lines' blank-separated chunks, each encoded
 with its leading blank, and each worker keeps the ids of chunks it has met: two
-generations of up to ``MEMORY`` of them. New chunks go to the library many at a
+generations of up to ``MEMORY`` of them. Arrow splits many texts at a time and tells
+their chunks apart; each different one is looked up once, and the texts' ids are
+gathered from those of the chunks. New chunks go to the library many at a
 time, joined by what separates them; the ids of the joined text are cut again
 where a token begins with a blank, or is a line end. A word of letters with a
 full stop or comma is the word's ids and the mark's. Texts with white space of
@@ -15,10 +17,15 @@ vocabulary's added tokens: the library finds those before it splits.
 from __future__ import annotations
 
 import os
+from collections.abc import Callable
 
 import numpy as np
+import pyarrow as pa
+import pyarrow.compute as pc
 
 MEMORY = 300_000
+#: Bytes of texts whose chunks are told apart together.
+AT_ONCE = 4_000_000
 JOINED = 1_000
 END = 0
 
@@ -29,6 +36,12 @@ def vocabulary_path(name: str = "byte_bpe_50k.json") -> str:
     return _tokenizer_assets.path(name)
 
 
+def _words(chunks: set[str]) -> list[str]:
+    """The chunks that hold something, and no white space."""
+    own = list(chunks)
+    return own if " ".join(own).split() == own else [c for c in own if c.split() == [c]]
+
+
 class Generations:
     """Chunk to bytes of ids; the older half goes when the younger is full."""
 
@@ -71,7 +84,7 @@ class Encoder:
         return [np.array(e.ids, self.type) for e in found]
 
     def _learn_later(self, chunks: set[str]) -> None:
-        new = [c for c in self.later.missing(chunks) if c.split() == [c]]
+        new = _words(self.later.missing(chunks))
         marked = [c for c in new if c[-1] in ".," and c[:-1].isalpha()]
         stems = self.later.missing({c[:-1] for c in marked} - set(new))
         plain = [*(set(new) - set(marked)), *stems]
@@ -89,7 +102,7 @@ class Encoder:
             known[c] = stem + self.marks[c[-1]] if stem is not None else self._library([" " + c])[0].tobytes()
 
     def _learn_first(self, chunks: set[str]) -> None:
-        new = [c for c in self.first.missing(chunks) if c.split() == [c]]
+        new = _words(self.first.missing(chunks))
         groups = [new[a : a + JOINED] for a in range(0, len(new), JOINED)]
         known = self.first.young
         for group, ids in zip(groups, self._library(["\n".join(g) for g in groups])):
@@ -100,45 +113,60 @@ class Encoder:
             else:
                 known.update(zip(group, (x.tobytes() for x in self._library(group))))
 
-    def encode(self, texts: list[str | None]) -> list[bytes]:
+    def _pool(self, chunks: pa.Array, memory: Generations, learn: Callable[[set[str]], None]) -> tuple[list[bytes], list[bool]]:
+        """The ids of each of these different chunks, and which have none."""
+        own = chunks.to_numpy(zero_copy_only=False).tolist()
+        learn(set(own))
+        found = list(map(memory.young.get, own))
+        return [x or b"" for x in found], [x is None for x in found]
+
+    def encode(self, texts: list[str | None] | pa.Array) -> list[bytes]:
         """The ids of each text; a null text is empty."""
-        special = [any(token in text for token in self.added) if text else False for text in texts]
-        split = [[] if whole else [line.split(" ") for line in (text or "").split("\n")] for text, whole in zip(texts, special)]
-        later: set[str] = set()
-        first: set[str] = set()
-        for lines in split:
-            for chunks in lines:
-                first.add(chunks[0])
-                later.update(chunks[1:])
-        self._learn_later(later)
-        self._learn_first(first)
-        out, whole = [], []
-        of_first, of_later, end = self.first.young, self.later.young.__getitem__, self.line_end.tobytes()
-        for i, lines in enumerate(split):
-            if special[i]:
-                out.append(b"")
-                whole.append(i)
-                continue
-            try:
-                parts: list[bytes] = []
-                for chunks in lines:
-                    parts.append(of_first[chunks[0]])
-                    parts += map(of_later, chunks[1:])
-                    parts.append(end)
-                parts.pop()
-                out.append(b"".join(parts))
-            except KeyError:
-                out.append(b"")
-                if texts[i]:
-                    whole.append(i)
-        for i, ids in zip(whole, self._library([texts[i] for i in whole])):
+        texts = pc.fill_null(pa.array(texts, pa.large_string()) if isinstance(texts, list) else texts.cast(pa.large_string()), "")
+        if not len(texts):
+            return []
+        lines = pc.split_pattern(texts, "\n")
+        chunks = pc.split_pattern(lines.flatten(), " ")
+        line_of, chunk_of = lines.offsets.to_numpy(), chunks.offsets.to_numpy()
+        line_of, chunk_of = line_of - line_of[0], chunk_of - chunk_of[0]
+        flat = chunks.flatten()
+        is_first = np.zeros(len(flat), bool)
+        is_first[chunk_of[:-1]] = True
+        later, first = (flat.filter(pa.array(which)).dictionary_encode() for which in (~is_first, is_first))
+        of_later, none_later = self._pool(later.dictionary, self.later, self._learn_later)
+        of_first, none_first = self._pool(first.dictionary, self.first, self._learn_first)
+        # Three pools: chunks behind a blank, those that begin a text, those behind a line end.
+        end = self.line_end.tobytes()
+        pools = [*of_later, *of_first, *(end + x for x in of_first)]
+        begins = first.indices.to_numpy() + len(of_later) + len(of_first)
+        begins[line_of[:-1]] -= len(of_first)
+        place = np.empty(len(flat), np.int64)
+        place[~is_first], place[is_first] = later.indices.to_numpy(), begins
+        sizes = np.fromiter(map(len, pools), np.int64, len(pools)) // self.width
+        starts, size = (np.cumsum(sizes) - sizes)[place], sizes[place]
+        upto = np.append(0, np.cumsum(size))
+        data = self.numbers(b"".join(pools))[np.repeat(starts - upto[:-1], size) + np.arange(upto[-1])].tobytes()
+        of_text = chunk_of[line_of]
+        bounds = (self.width * upto[of_text]).tolist()
+        out = [data[a:b] for a, b in zip(bounds, bounds[1:])]
+        unknown = np.logical_or.reduceat(np.array([*none_later, *none_first, *none_first])[place], of_text[:-1])
+        for token in self.added:
+            unknown |= pc.match_substring(texts, token).to_numpy(zero_copy_only=False)
+        whole = np.flatnonzero(unknown)
+        for i, ids in zip(whole, self._library(texts.take(pa.array(whole)).to_pylist())):
             out[i] = ids.tobytes()
         return out
 
-    def encode_ended(self, texts: list[str | None], at_once: int = 1024) -> list[bytes]:
-        """With the end id behind each text."""
-        end = np.array([END], self.type).tobytes()
-        return [ids + end for a in range(0, len(texts), at_once) for ids in self.encode(texts[a : a + at_once])]
+    def encode_ended(self, texts: list[str | None] | pa.Array, at_once: int = AT_ONCE) -> list[bytes]:
+        """With the end id behind each text; so many bytes of texts at a time, or one text."""
+        texts = pa.array(texts, pa.string()) if isinstance(texts, list) else texts
+        upto = np.cumsum(pc.fill_null(pc.binary_length(texts), 0).to_numpy(zero_copy_only=False).astype(np.int64))
+        end, out = np.array([END], self.type).tobytes(), []
+        while len(out) < len(texts):
+            a = len(out)
+            b = max(a + 1, int(np.searchsorted(upto, (upto[a - 1] if a else 0) + at_once, side="right")))
+            out += [ids + end for ids in self.encode(texts.slice(a, b - a))]
+        return out
 
     def numbers(self, ids: bytes) -> np.ndarray:
         return np.frombuffer(ids, self.type)

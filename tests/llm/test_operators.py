@@ -308,6 +308,20 @@ def test_chunks_give_the_library_ids():
     assert [np.frombuffer(x, "<u2").tolist() for x in got] == library(made)
 
 
+def test_columns_of_texts_give_the_library_ids():
+    """Arrow columns, slices too, cut at any number of bytes; new chunks are learnt
+    once however often they stand."""
+    made = ["", None, " ", "\n", "a\n\nb", "a  b", "x\u00a0y z", "é è.\n\ttab", " lead", "trail ", "don't I'm 12.5,", "日本語 テスト", "a\r\nb", "the cat\nthe cat, the cat.\n"] * 3
+    plain = library(made)
+    own = tokens.Encoder(tokens.vocabulary_path())
+    end = np.array([tokens.END], own.type).tobytes()
+    for column in (pa.array(made), pa.array(made, pa.large_string()), pa.array([None, "x", *made, "y"]).slice(2, len(made))):
+        for at_once in (1, 50, 10**6):
+            got = own.encode_ended(column, at_once)
+            assert [own.numbers(ids).tolist() for ids in got] == [[*ids, tokens.END] for ids in plain]
+    assert own.encode_ended(pa.array([], pa.string())) == [] and own.encode_ended(pa.array([None], pa.string())) == [end]
+
+
 def test_added_tokens_are_what_the_library_makes_of_them():
     made = ["a<|endoftext|>b", "<|endoftext|>", " <|endoftext|> <|endoftext|>\n", "plain text, no token", "<|endoftext|", "x\n<|endoftext|>\n\ny" * 50]
     got = tokens.Encoder(tokens.vocabulary_path()).encode(made)
