@@ -6,6 +6,7 @@ name, clashing or not, never reach the Python side.
 
 from __future__ import annotations
 
+import ctypes
 import uuid
 from collections.abc import Callable, Iterator
 from contextlib import contextmanager
@@ -18,6 +19,8 @@ from pyspark.sql.types import StructType
 
 #: ASCII white space: 0x20 and 0x09-0x0D, which is what bytes.split() splits at.
 LOCAL_CHECKPOINTS = "/tmp/checkpoints/frontier"  # local masters only
+#: Whole rows that a worker holds as Python objects at once.
+ROWS_AT_ONCE = 1000
 
 
 def read(spark: SparkSession, sf_dir: str, table: str, *columns: str) -> DataFrame:
@@ -93,19 +96,47 @@ def cut(df: DataFrame) -> DataFrame:
     return df.sparkSession.read.schema(df.schema).parquet(path)
 
 
-def map_columns(df: DataFrame, ddl: str | StructType, work: Callable[[dict[str, list]], dict[str, list]]) -> DataFrame:
+def give_back() -> None:
+    """Free memory goes back to the system. Workers live on between tasks and
+    stages, and Arrow and the C library would keep what they once had."""
+    pa.default_memory_pool().release_unused()
+    trim = getattr(ctypes.CDLL(None), "malloc_trim", None)
+    if trim is not None:
+        trim(0)
+
+
+def lean(work: Callable[[Iterator[pa.RecordBatch]], Iterator[pa.RecordBatch]]) -> Callable[[Iterator[pa.RecordBatch]], Iterator[pa.RecordBatch]]:
+    """``work`` over a task's batches, whose memory is given back at the task's end."""
+
+    def task(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        try:
+            yield from work(batches)
+        finally:
+            give_back()
+
+    return task
+
+
+def parts_of(batch: pa.RecordBatch, at_once: int) -> Iterator[pa.RecordBatch]:
+    """All rows of a batch, at most so many at a time."""
+    for at in range(0, batch.num_rows, at_once):
+        yield batch.slice(at, at_once)
+
+
+def map_columns(df: DataFrame, ddl: str | StructType, work: Callable[[dict[str, list]], dict[str, list]], at_once: int | None = None) -> DataFrame:
     """Arrow batches in and out: ``work`` gets the batch's columns as lists and
-    returns the new columns. Batches are bounded by Spark's Arrow settings."""
+    returns the new columns. Batches are bounded by Spark's Arrow settings, and by
+    ``at_once`` rows where it is given."""
     schema = StructType.fromDDL(ddl) if isinstance(ddl, str) else ddl
 
     def each(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         arrow = to_arrow_schema(schema)
         for batch in batches:
-            if batch.num_rows:
-                out = work({name: batch.column(i).to_pylist() for i, name in enumerate(batch.schema.names)})
+            for part in parts_of(batch, at_once or max(1, batch.num_rows)):
+                out = work({name: part.column(i).to_pylist() for i, name in enumerate(part.schema.names)})
                 yield pa.RecordBatch.from_pydict({name: out[name] for name in arrow.names}, schema=arrow)
 
-    return df.mapInArrow(each, schema)
+    return df.mapInArrow(lean(each), schema)
 
 
 def kept_rows(df: DataFrame, decide: Callable[[list], list[bool]]) -> DataFrame:
@@ -116,10 +147,10 @@ def kept_rows(df: DataFrame, decide: Callable[[list], list[bool]]) -> DataFrame:
 
     def each(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            if batch.num_rows:
-                yield batch.filter(pa.array(decide(batch.column(at).to_pylist()), pa.bool_()))
+            for part in parts_of(batch, ROWS_AT_ONCE):
+                yield part.filter(pa.array(decide(part.column(at).to_pylist()), pa.bool_()))
 
-    return own.mapInArrow(each, own.schema).toDF(*names)
+    return own.mapInArrow(lean(each), own.schema).toDF(*names)
 
 
 def crc_text(column) -> F.Column:

@@ -46,7 +46,7 @@ from pyspark.sql import functions as F
 from pyspark.sql.pandas.types import to_arrow_schema
 from pyspark.sql.types import StructType
 
-from frontier.llm.common import Cuts, arrow_rows, fresh_name
+from frontier.llm.common import Cuts, arrow_rows, fresh_name, lean
 from frontier.operators.components import star_components
 from frontier.operators.joins import spread_join
 
@@ -249,8 +249,8 @@ def frequent_columns(docs: DataFrame, bits: int) -> DataFrame:
             many = sizes > SHORT_COLUMN
             yield pa.RecordBatch.from_arrays([pa.array(own[starts[many]].astype(np.int64)), pa.array(sizes[many].astype(np.int64))], names=["key", "n"])
 
-    packed = docs.select("text").mapInArrow(pack, "block int, highs binary")
-    return packed.repartition(_partitions(docs.sparkSession), "block").mapInArrow(count, "key long, n long")
+    packed = docs.select("text").mapInArrow(lean(pack), "block int, highs binary")
+    return packed.repartition(_partitions(docs.sparkSession), "block").mapInArrow(lean(count), "key long, n long")
 
 
 class Order:
@@ -293,7 +293,7 @@ def _order(frequent: DataFrame, bits: int) -> Order:
             place = _mixed(batch.column(0).to_numpy().view(np.uint64)) & np.uint64(size - 1)
             yield pa.RecordBatch.from_arrays([pa.array((place >> np.uint64(15)).astype(np.int64)), pa.array((place & np.uint64(32767)).astype(np.int64))], names=["page", "bit"])
 
-    pages = keys.mapInArrow(bit_places, "page long, bit long").groupBy("page").agg(F.bitmap_construct_agg("bit").alias("bits"))
+    pages = keys.mapInArrow(lean(bit_places), "page long, bit long").groupBy("page").agg(F.bitmap_construct_agg("bit").alias("bits"))
     table = np.zeros(size // 8, np.uint8)
     for page in pages.collect():
         table[page["page"] * 4096 : page["page"] * 4096 + 4096] = np.frombuffer(bytes(page["bits"]), np.uint8)
@@ -366,7 +366,7 @@ def _pack(docs: DataFrame, order) -> DataFrame:
             yield facts([[r % blocks for r in rows], [None] * len(rows), rows, ids, sizes, digests])
         yield from flush()
 
-    return docs.select(_row_key().alias("row"), "doc_id", "text").mapInArrow(work, schema)
+    return docs.select(_row_key().alias("row"), "doc_id", "text").mapInArrow(lean(work), schema)
 
 
 def column_pairs(h: np.ndarray, a: np.ndarray, n: np.ndarray, room: np.ndarray, dealt: np.ndarray) -> tuple[np.ndarray, ...]:
@@ -462,7 +462,7 @@ def _multiply(packed: DataFrame, order) -> DataFrame:
         rows, counts = np.unique(a[long], return_counts=True)
         yield from _fact_batches(5, a=rows, count=counts)
 
-    return packed.repartition(_partitions(packed.sparkSession), "block").select(*(x.split()[0] for x in PACKED.split(", "))).mapInArrow(work, FACTS)
+    return packed.repartition(_partitions(packed.sparkSession), "block").select(*(x.split()[0] for x in PACKED.split(", "))).mapInArrow(lean(work), FACTS)
 
 
 def _pivot_pairs(pivots: DataFrame) -> DataFrame:
@@ -479,7 +479,7 @@ def _pivot_pairs(pivots: DataFrame) -> DataFrame:
         yield from _fact_batches(1, **accumulated(both[:, 0], both[:, 1], False, a, n, room))
 
     own = pivots.select("h", "a", "n_a", "top").distinct()
-    return own.repartition(_partitions(pivots.sparkSession), "h").mapInArrow(work, FACTS)
+    return own.repartition(_partitions(pivots.sparkSession), "h").mapInArrow(lean(work), FACTS)
 
 
 def _asked() -> Column:
@@ -537,7 +537,7 @@ def _signatures(docs: DataFrame, rows: DataFrame, cut: Cuts) -> DataFrame:
             own = [(digest(x), signature(x).tobytes()) for x in shingle_sets(batch.column(0))]
             yield pa.RecordBatch.from_arrays([pa.array([x[0] for x in own], pa.int64()), pa.array([x[1] for x in own], pa.binary())], names=["a", "places"])
 
-    return cut(_texts_of(docs, rows).mapInArrow(work, "a long, places binary").dropDuplicates(["a"]))
+    return cut(_texts_of(docs, rows).mapInArrow(lean(work), "a long, places binary").dropDuplicates(["a"]))
 
 
 def _cross_pairs(docs: DataFrame, members: DataFrame, labels: DataFrame, classes: DataFrame, cut: Cuts) -> DataFrame:
@@ -605,7 +605,7 @@ def _cross_pairs(docs: DataFrame, members: DataFrame, labels: DataFrame, classes
         if held:
             yield flush()
 
-    made = dealt.repartition(_partitions(members.sparkSession), "h", "i", "j").mapInArrow(work, "a long, b long, n_a int, n_b int")
+    made = dealt.repartition(_partitions(members.sparkSession), "h", "i", "j").mapInArrow(lean(work), "a long, b long, n_a int, n_b int")
     return made.distinct()
 
 
@@ -626,7 +626,7 @@ def _sets_of(docs: DataFrame, rows: DataFrame, cut: Cuts) -> DataFrame:
                 own = list(shingle_sets(batch.column(0).slice(at, 500)))
                 yield pa.RecordBatch.from_arrays([pa.array([digest(x) for x in own], pa.int64()), pa.array([x.tobytes() for x in own], pa.binary())], names=["digest", "hashes"])
 
-    return cut(_texts_of(docs, rows).mapInArrow(work, "digest long, hashes binary").dropDuplicates(["digest"]))
+    return cut(_texts_of(docs, rows).mapInArrow(lean(work), "digest long, hashes binary").dropDuplicates(["digest"]))
 
 
 def overlap(x: np.ndarray, y: np.ndarray) -> int:
@@ -662,7 +662,7 @@ def _links(pairs: DataFrame, sets: DataFrame, cut: Cuts) -> DataFrame:
             chosen = pa.array(good, pa.int64())
             yield pa.RecordBatch.from_arrays([batch.column(0).take(chosen), batch.column(1).take(chosen)], names=["a", "b"])
 
-    return both.mapInArrow(work, "a long, b long")
+    return both.mapInArrow(lean(work), "a long, b long")
 
 
 def _counted(docs: DataFrame, pairs: DataFrame, classes: DataFrame, cut: Cuts) -> DataFrame:
@@ -680,6 +680,7 @@ def linked(docs: DataFrame, cut: Cuts) -> DataFrame:
     bits = _block_bits(spark)
     order = spark.sparkContext.broadcast(_order(cut(frequent_columns(own, bits)), bits))
     facts = cut(_multiply(_pack(own, order), order))
+    order.unpersist()
     documents = facts.where("kind = 0").select(F.col("h").alias("row"), F.col("b").alias("doc_id"), F.col("n_a").alias("n"), F.col("a").alias("digest"))
     long = cut(facts.where("kind = 5").groupBy("a").agg(F.sum("count").alias("long")))
     products = facts.where("kind = 1").unionByName(_pivot_pairs(facts.where("kind = 3")))

@@ -23,6 +23,7 @@ from pyspark.sql import functions as F
 from pyspark.sql.pandas.types import to_arrow_schema
 from pyspark.sql.types import StructType
 
+from frontier.llm.common import lean
 from frontier.llm.tokens import encoder, vocabulary_path
 
 WINDOW = 1024
@@ -99,7 +100,7 @@ def pieces(docs: DataFrame, vocabulary: str, window: int = WINDOW) -> DataFrame:
                     rows.append((doc_id, start, len(own), zlib.crc32(own.tobytes()), len(numbers)))
             yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*rows), arrow.types)], schema=arrow)
 
-    return docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").mapInArrow(work, schema)
+    return docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").mapInArrow(lean(work), schema)
 
 
 def pack(docs: DataFrame, vocabulary: str | None = None, window: int = WINDOW) -> DataFrame:
@@ -120,4 +121,4 @@ def pack(docs: DataFrame, vocabulary: str | None = None, window: int = WINDOW) -
         out = out.append_column("sequence_id", pa.array(np.array(windows, np.int64) + base)).append_column("offset", pa.array(np.array(offsets, np.int64)))
         yield from out.cast(to_arrow_schema(schema)).to_batches(max_chunksize=20_000)
 
-    return dealt.mapInArrow(place, schema)
+    return dealt.mapInArrow(lean(place), schema)

@@ -33,7 +33,7 @@ from collections import Counter
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from frontier.llm.common import map_columns
+from frontier.llm.common import ROWS_AT_ONCE, map_columns
 
 # The base rules, their kinds in order, and least lengths.
 ASSIGN = re.compile(r"""((?ai:password|passwd|secret|token|api_?key))["']?\x20*[:=]\x20*["']?([A-Za-z0-9+/_.=-]+)""")
@@ -238,5 +238,5 @@ def mask_secrets(docs: DataFrame, mark: str = "[SECRET]") -> DataFrame:
     def work(batch: dict[str, list]) -> dict[str, list]:
         return batch | {at: [masked(text, mark) for text in batch[at]]}
 
-    out = map_columns(own, own.schema, work).toDF(*names)
+    out = map_columns(own, own.schema, work, ROWS_AT_ONCE).toDF(*names)
     return out.withColumn("n_chars", F.char_length("text").cast(docs.schema["n_chars"].dataType)) if "n_chars" in docs.columns else out

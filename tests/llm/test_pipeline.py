@@ -1,8 +1,11 @@
 """The pipeline's stages, and every registered query on the smallest tables."""
 
+import resource
+
 import corpus_pipeline
+import pyarrow as pa
 
-from frontier.llm import queries
+from frontier.llm import common, queries
 
 
 def test_stages_take_effect(spark, sf):
@@ -52,3 +55,33 @@ def test_nothing_is_rejected_without_labels(spark, sf):
 def test_registered_names():
     found = queries.queries()
     assert [n for n in range(1, 11) if not any(name.startswith(f"op{n}_") for name in found)] == []
+
+
+def test_tasks_give_their_memory_back():
+    """A worker that lives on holds little of what a task took, whatever lies behind it."""
+    behind = []
+
+    def resident():
+        return int(open("/proc/self/statm").read().split()[1]) * resource.getpagesize()
+
+    def work(batches):
+        own = [bytes(1000) for _ in range(300_000)]
+        behind.append(bytes(1000))
+        yield from batches
+        assert resident() - before > 250_000_000 and own
+
+    before = resident()
+    batch = pa.RecordBatch.from_pydict({"x": [1]})
+    assert list(common.lean(work)(iter([batch]))) == [batch] and behind
+    assert resident() - before < 100_000_000
+
+
+def test_whole_rows_are_taken_a_few_at_a_time(spark):
+    rows = spark.range(2500).selectExpr("id AS doc_id", "cast(id AS string) AS text", "1 AS `a.b`").coalesce(1)
+
+    def decide(texts):
+        assert len(texts) <= common.ROWS_AT_ONCE
+        return [int(x) % 2 == 0 for x in texts]
+
+    kept = common.kept_rows(rows, decide)
+    assert kept.columns == rows.columns and sorted(r[0] for r in kept.collect()) == list(range(0, 2500, 2))
