@@ -23,11 +23,13 @@ from pyspark.sql import functions as F
 from pyspark.sql.pandas.types import to_arrow_schema
 from pyspark.sql.types import StructType
 
-from frontier.llm.common import lean
+from frontier.llm.common import arrow_rows, cut, lean
 from frontier.llm.tokens import encoder, vocabulary_path
 
 WINDOW = 1024
 DOCS_A_PARTITION = 20_000
+#: Texts that a worker encodes at once.
+TEXTS_AT_ONCE = 500
 PIECES = "doc_id long, start long, length long, ids_crc32 long, doc_tokens long"
 
 
@@ -87,26 +89,30 @@ def pieces(docs: DataFrame, vocabulary: str, window: int = WINDOW) -> DataFrame:
     schema = StructType.fromDDL(PIECES)
 
     def work(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        arrow = to_arrow_schema(schema)
-        for batch in batches:
-            if not batch.num_rows:
-                continue
-            encode = encoder(vocabulary)
-            rows = []
-            for doc_id, ids in zip(batch.column(0).to_pylist(), encode.encode_ended(batch.column(1))):
-                numbers = encode.numbers(ids).astype("<u4")
-                for start in range(0, len(numbers), window):
-                    own = numbers[start : start + window]
-                    rows.append((doc_id, start, len(own), zlib.crc32(own.tobytes()), len(numbers)))
-            yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*rows), arrow.types)], schema=arrow)
+        arrow, encode = to_arrow_schema(schema), encoder(vocabulary)
+        try:
+            for batch in batches:
+                if not batch.num_rows:
+                    continue
+                rows = []
+                for doc_id, ids in zip(batch.column(0).to_pylist(), encode.encode_ended(batch.column(1))):
+                    numbers = encode.numbers(ids).astype("<u4")
+                    for start in range(0, len(numbers), window):
+                        own = numbers[start : start + window]
+                        rows.append((doc_id, start, len(own), zlib.crc32(own.tobytes()), len(numbers)))
+                yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*rows), arrow.types)], schema=arrow)
+        finally:
+            encode.forget()
 
     return docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").mapInArrow(lean(work), schema)
 
 
 def pack(docs: DataFrame, vocabulary: str | None = None, window: int = WINDOW) -> DataFrame:
-    """The pieces with sequence_id and offset."""
-    cut = pieces(docs, vocabulary or vocabulary_path(), window)
-    dealt = cut.repartition(max(1, -(-docs.count() // DOCS_A_PARTITION))).withColumn("part", F.spark_partition_id())
+    """The pieces with sequence_id and offset. They are made here, of a few texts
+    at a time, and written to the shared folder."""
+    with arrow_rows(docs.sparkSession, TEXTS_AT_ONCE):
+        own = cut(pieces(docs, vocabulary or vocabulary_path(), window))
+    dealt = own.repartition(max(1, -(-docs.count() // DOCS_A_PARTITION))).withColumn("part", F.spark_partition_id())
     schema = StructType.fromDDL(f"{PIECES}, sequence_id long, offset long")
 
     def place(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:

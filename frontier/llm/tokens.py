@@ -77,6 +77,10 @@ class Encoder:
             self.blank_first[i] = token.startswith("Ġ")
         self.line_end = self._library(["\n"])[0]
         self.marks = {mark: self._library([mark])[0].tobytes() for mark in ".,"}
+        self.forget()
+
+    def forget(self) -> None:
+        """No chunk is known any more: workers live on, and so would their memory of chunks."""
         self.first, self.later = Generations(), Generations()
 
     def _library(self, texts: list[str]) -> list[np.ndarray]:

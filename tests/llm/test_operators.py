@@ -386,6 +386,33 @@ def test_best_fit_tree_matches_a_plain_search():
         assert max(used) <= 1024
 
 
+def test_packing_encodes_few_texts_at_once_and_forgets_their_chunks(spark, monkeypatch):
+    key, seen, write = "spark.sql.execution.arrow.maxRecordsPerBatch", [], packing.cut
+    monkeypatch.setattr(packing, "cut", lambda df: seen.append(int(spark.conf.get(key))) or write(df))
+    before = spark.conf.get(key)
+    made = [(i, f"word{i} other{i}\nline{i}") for i in range(1200)]
+    got = packing.pack(spark.createDataFrame(made, "doc_id long, text string").coalesce(1)).collect()
+    assert seen == [packing.TEXTS_AT_ONCE] and packing.TEXTS_AT_ONCE <= 500 and spark.conf.get(key) == before
+    assert sorted((r["doc_id"], r["length"]) for r in got) == [(i, len(ids) + 1) for (i, _), ids in zip(made, library([t for _, t in made]))]
+
+    class Tasks:
+        def select(self, *_):
+            return self
+
+        def mapInArrow(self, work, _):
+            return work
+
+    path = tokens.vocabulary_path()
+    work = packing.pieces(Tasks(), path)
+    batch = pa.RecordBatch.from_pydict({"doc_id": [1, 2], "text": ["some words here", "more\nwords"]})
+    task = work(iter([batch, batch]))
+    first = next(task)
+    own = tokens.encoder(path)
+    assert own.later.young and own.first.young
+    assert list(task) == [first]
+    assert not any((own.later.young, own.later.old, own.first.young, own.first.old))
+
+
 def test_packing_is_whole(docs, odd):
     for df in (docs, odd):
         ids = collections.Counter()
